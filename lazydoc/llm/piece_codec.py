@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from ._shared import appended
 
 SPACE = "▁"
-_KEPT = 300_000
+_KEPT = 500_000
 
 
 class PieceModel:
@@ -70,6 +70,15 @@ class PieceModel:
     def merged(self, text: str) -> list[str]:
         """Merging by rank, leftmost first among equals: the definition, in O(n log n)."""
         part = list(text)
+        rank = self.rank
+        if len(part) <= 24:  # short: look for the best pair again each time
+            while len(part) > 1:
+                found = [(rank[p], i) for i, p in enumerate(map(str.__add__, part, part[1:])) if p in rank]
+                if not found:
+                    break
+                i = min(found)[1]
+                part[i:i + 2] = [part[i] + part[i + 1]]
+            return part
         after = [*range(1, len(part)), -1]
         before = list(range(-1, len(part) - 1))
         heap: list[tuple[float, int, int, str]] = []
@@ -102,31 +111,36 @@ class PieceModel:
 
     def backtracked(self, text: str) -> list[str]:
         """The encoding of a text whose characters are all pieces."""
-        longest = [0] * len(text)  # longest piece that begins at each place
+        size = len(text)
+        longest = [0] * (size + 1)  # longest piece that begins at each place
         for end, n in self.matcher.iter(text):
             if n > longest[end - n + 1]:
                 longest[end - n + 1] = n
-        # the automaton reports the longest piece ending at each place first, and its shorter ones too
-        open_places = (1 << (len(text) + 1)) - 1  # bit i: nothing known against place i
+        ids, fit, compatible = self.ids, self.fit, self.compatible
+        dead = 0  # bit i: place i is known to lead nowhere
         out: list[str] = []
-        at, n = 0, longest[0]
-        while at < len(text):
-            piece = ""
+        at, n, last = 0, longest[0], ""
+        while at < size:
             while n:
                 p = text[at:at + n]
-                if p in self.ids and open_places >> (at + n) & 1 and (not out or self.compatible(out[-1], p)):
-                    piece = p
-                    break
+                if p in ids and not dead >> (at + n) & 1:
+                    if not last:
+                        break
+                    fits = fit.get((last, p))
+                    if compatible(last, p) if fits is None else fits:
+                        break
                 n -= 1
-            if piece:
-                out.append(piece)
+            if n:
+                out.append(p)
+                last = p
                 at += n
-                n = longest[at] if at < len(text) else 0
+                n = longest[at]
             else:
-                open_places &= ~(1 << at)
-                last = out.pop()  # a single character always fits at the start, so there is one
+                dead |= 1 << at
                 at -= len(last)
                 n = len(last) - 1
+                out.pop()  # never empty here: a first character fits by itself
+                last = out[-1] if out else ""
         return out
 
     def _marks(self, n: int) -> list[str]:
@@ -136,6 +150,9 @@ class PieceModel:
 
     def _word(self, word: str) -> list[int]:
         """Ids of a word: space marks, then characters that aren't."""
+        letters, ids = self.letters, self.ids
+        if len(word) <= 512 and word[1:2] != SPACE and letters.issuperset(word):
+            return [ids[p] for p in self.backtracked(word)]
         out: list[int] = []
         body = word.lstrip(SPACE)
         lead = len(word) - len(body)
@@ -159,7 +176,8 @@ class PieceModel:
                 marks = lead - 1
                 if pieces[0] == SPACE:  # stayed alone, so it belongs to the run
                     pieces, marks = pieces[1:], lead
-            pieces = self._marks(marks) + pieces
+            if marks:
+                pieces = self._marks(marks) + pieces
         for p in pieces:
             i = self.ids.get(p)
             if i is None:
