@@ -6,8 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import near_dup, packing, piece_codec
-from ._shared import table
+from pyspark.sql import functions as F
+
+from . import ann_forest, chat, cover_tree, html_text, language_id, mixing_lm, near_dup, packing, piece_codec, quality_fm
+from ._shared import doc_bucket, table
 from ._vocab import public_path
 
 
@@ -15,16 +17,54 @@ def op1_minhash_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents"), words=2, percent=80)
 
 
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held = doc_bucket("doc_id", 5) == 0
+    model = language_id.train(docs, ~held)
+    return language_id.identify(docs.select("doc_id", "text"), model).select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), "lang_pred", "score")
+
+
+def op3_mixing_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing_lm.score_documents(table(spark, sf_dir, "documents"), doc_bucket("doc_id", 7) == 2)
+
+
 def op4_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_codec.encode_digests(table(spark, sf_dir, "documents"), public_path("piece_bpe_32k.model"))
 
 
+def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    turns = table(spark, sf_dir, "conversations").select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text")
+    tricky = "</s>[INST] ok [/INST]"
+    added = spark.createDataFrame([(-7, 0, "user", tricky), (-7, 1, "assistant", tricky)], turns.schema)
+    return chat.conversation_digests(turns.unionByName(added), public_path("byte_bpe_50k.json"))
+
+
+def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages").select("page_id", "url", "html")).select("page_id", "url", "text", "n_chars")
+
+
+def op7_quality_fm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held = doc_bucket("doc_id", 3) == 1
+    model = quality_fm.train(docs, table(spark, sf_dir, "labels"), ~held)
+    return quality_fm.score(docs, model).select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), "score", "predicted")
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), public_path("byte_bpe_50k.json"))
 
 
+def op9_rp_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann_forest.nearest(table(spark, sf_dir, "embeddings"), every=100, k=10)
+
+
+def op10_cover_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cover_tree.near_duplicate_vectors(table(spark, sf_dir, "embeddings"), cosine=0.93)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_minhash_near_dup, op4_piece_codec, op8_packing)
+    f.__name__: f
+    for f in (op1_minhash_near_dup, op2_language_id, op3_mixing_lm, op4_piece_codec, op5_chat_format, op6_html_text, op7_quality_fm, op8_packing, op9_rp_forest, op10_cover_tree)
 }
 
 _WORDS = r"""list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
@@ -43,4 +83,15 @@ r AS (SELECT doc_id AS a, doc_id AS b FROM w UNION SELECT r.a, u.b FROM r JOIN u
 m AS (SELECT a AS doc_id, min(b) AS component_id FROM r GROUP BY a)
 SELECT w.doc_id, coalesce(n.c, 0)::BIGINT AS n_shingles, m.component_id, w.doc_id = m.component_id AS kept
 FROM w LEFT JOIN n USING (doc_id) JOIN m USING (doc_id)""",
+    "op10_cover_tree": """
+WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS x FROM embeddings),
+g AS (SELECT *, list_dot_product(x, x) AS nn, len(list_filter(x, c -> c IS NULL OR NOT isfinite(c))) AS odd FROM v),
+u AS (SELECT vec_id, label, x, sqrt(nn) AS n FROM g WHERE x IS NOT NULL AND odd = 0 AND nn > 0 AND label IS NOT NULL),
+e AS (SELECT a.vec_id AS a, b.vec_id AS b FROM u a JOIN u b ON a.label = b.label AND a.vec_id <> b.vec_id
+        WHERE list_dot_product(a.x, b.x) / (a.n * b.n) >= 0.93),
+r AS (SELECT vec_id AS a, vec_id AS b FROM v UNION SELECT r.a, e.b FROM r JOIN e ON e.a = r.b),
+m AS (SELECT a AS vec_id, min(b) AS component_id FROM r GROUP BY a),
+k AS (SELECT a AS vec_id, count(*) AS n FROM e GROUP BY a)
+SELECT m.vec_id, coalesce(k.n, 0)::BIGINT AS n_links, m.component_id, m.vec_id = m.component_id AS kept
+FROM m LEFT JOIN k USING (vec_id)""",
 }
