@@ -42,10 +42,10 @@ def shingles(texts: list[bytes | None], words: int) -> tuple[np.ndarray, np.ndar
     keep = left >= words
     for i in np.flatnonzero((counts > 0) & (counts < words)):
         a, b = offsets[i], offsets[i + 1]
-        whole = _U(int(counts[i]))
-        for h in hashes[a:b]:
-            whole = mix(np.array([whole * _U(0x9E3779B97F4A7C15) + h], np.uint64))[0]
-        rolled[a], keep[a] = whole, True
+        whole = counts[i:i + 1].astype(np.uint64)
+        for k in range(a, b):
+            whole = mix(whole * _U(0x9E3779B97F4A7C15) + hashes[k:k + 1])
+        rolled[a], keep[a] = whole[0], True
     sizes = np.where(counts >= words, counts - words + 1, np.minimum(counts, 1))
     return rolled[keep], np.concatenate(([0], np.cumsum(sizes)))
 

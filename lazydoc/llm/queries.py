@@ -68,13 +68,13 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 _WORDS = r"""list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'),
-        '[\x20\x09-\x0D]+'), x -> x <> '')"""
+        '[\x20\x09-\x0D]+'), lambda x: x <> '')"""
 
 ORACLE_SQL: dict[str, str] = {
     "op1_minhash_near_dup": rf"""
 WITH RECURSIVE w AS (SELECT doc_id, {_WORDS} AS ws FROM documents),
 s AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) = 1 THEN ws
-        ELSE list_transform(range(1, len(ws)), i -> ws[i] || ' ' || ws[i + 1]) END) AS sh FROM w),
+        ELSE list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1]) END) AS sh FROM w),
 n AS (SELECT doc_id, count(*) AS c FROM s GROUP BY doc_id),
 p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS k FROM s x JOIN s y ON x.sh = y.sh AND x.doc_id < y.doc_id GROUP BY ALL),
 e AS (SELECT a, b FROM p JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b WHERE 100 * k >= 80 * (na.c + nb.c - k)),
@@ -85,7 +85,7 @@ SELECT w.doc_id, coalesce(n.c, 0)::BIGINT AS n_shingles, m.component_id, w.doc_i
 FROM w LEFT JOIN n USING (doc_id) JOIN m USING (doc_id)""",
     "op10_cover_tree": """
 WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS x FROM embeddings),
-g AS (SELECT *, list_dot_product(x, x) AS nn, len(list_filter(x, c -> c IS NULL OR NOT isfinite(c))) AS odd FROM v),
+g AS (SELECT *, list_dot_product(x, x) AS nn, len(list_filter(x, lambda c: c IS NULL OR NOT isfinite(c))) AS odd FROM v),
 u AS (SELECT vec_id, label, x, sqrt(nn) AS n FROM g WHERE x IS NOT NULL AND odd = 0 AND nn > 0 AND label IS NOT NULL),
 e AS (SELECT a.vec_id AS a, b.vec_id AS b FROM u a JOIN u b ON a.label = b.label AND a.vec_id <> b.vec_id
         WHERE list_dot_product(a.x, b.x) / (a.n * b.n) >= 0.93),
