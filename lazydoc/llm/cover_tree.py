@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 from ._components import components
 from ._shared import staged
 
+_BLOCK = 512
 _SLACK = 1e-9  # bounds are compared loosely; the last word is the cosine itself
 
 
@@ -53,14 +54,21 @@ class Tree:
                 continue
             while cover / 2 >= self.radius[node]:
                 cover /= 2  # levels that would hold this node alone
-            left, c = rows, centre
+            # greedy net of the next level; blocks of cosines with all rows serve many centres at once
+            points = self.unit[rows]
+            left = np.concatenate((np.flatnonzero(rows == centre), np.flatnonzero(rows != centre)))
+            least = 1 - cover * cover / 8  # the cosine at half of the cover's distance
             while len(left):
-                near = np.linalg.norm(self.unit[left] - self.unit[c], axis=1) <= cover / 2
-                near |= left == c
-                pending.append((c, left[near], cover / 2, node))
-                left = left[~near]
-                if len(left):
-                    c = int(left[0])
+                block = left[:_BLOCK]
+                close = points[block] @ points[left].T >= least
+                free = np.ones(len(left), bool)
+                for k in range(len(block)):
+                    if free[k]:
+                        near = close[k] & free
+                        near[k] = True
+                        free &= ~near
+                        pending.append((int(rows[block[k]]), rows[left[near]], cover / 2, node))
+                left = left[free]
         for parent, nodes in kids.items():
             if parent >= 0:
                 self.children[parent] = np.array(nodes)
