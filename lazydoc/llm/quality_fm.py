@@ -131,7 +131,7 @@ def train(docs: DataFrame, labels: DataFrame, allowed=None, sample: int = 3000,
         return None
     h = F.pmod(F.xxhash64("labelled", F.lit(3)), F.lit(1 << 30))
     chosen = marked.withColumn("h", h).filter(" OR ".join(f"(label = {k} AND h < {int(min(1.0, 1.1 * sample / n) * (1 << 30))})" for k, n in sizes.items()))
-    texts = docs.select(F.col("doc_id").cast("long").alias("labelled"), F.col("text").cast("binary").alias("text")).join(chosen, "labelled")
+    texts = docs.select(F.col("doc_id").cast("long").alias("labelled"), F.col("text").cast("binary").alias("text")).join(F.broadcast(chosen), "labelled")  # its size is bounded by ``sample``
     found = texts.select("text", "label", "h").mapInArrow(_rows, "x binary, label int, h long")
     found = found.withColumn("r", F.expr("row_number() OVER (PARTITION BY label ORDER BY h)")).filter(F.col("r") <= sample)
     got = sorted((r["label"], r["h"], bytes(r["x"])) for r in found.select("x", "label", "h").collect())
