@@ -71,11 +71,12 @@ def call_bits(elig: dict[str, int] | None, q: Flat, finished: int = 0) -> Column
 
 
 def _kept(df: DataFrame, scratch: list[DataFrame] | None) -> DataFrame:
-    """Each level is read twice by the next: kept once, it is neither planned nor computed again."""
-    if scratch is None:
-        return df
-    scratch.append(df.persist())
-    return scratch[-1]
+    """Each level is read twice by the next: kept once, it is neither planned nor computed again. Who passes
+    ``scratch`` may free what is in it; otherwise it stays until the session's cache is cleared."""
+    kept = df.persist()
+    if scratch is not None:
+        scratch.append(kept)
+    return kept
 
 
 def up_masks(nodes: DataFrame, q: Flat, calls: Column | None = None, scratch: list[DataFrame] | None = None) -> DataFrame:
