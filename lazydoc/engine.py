@@ -76,7 +76,7 @@ def fire(docs: IntensionalDocs, provider, chosen: DataFrame) -> tuple[Intensiona
     return IntensionalDocs([*docs.parts, made.filter("kind <> 'call'")], left, docs.labels, number, [*docs.trace, _trace(batch, number)]), fired
 
 
-def _chosen(docs: IntensionalDocs, q, how: str, elig: Eligibility, types: bool, typed: bool, on_guide: bool, targets: list[int], finished: int, scratch: list[DataFrame]) -> DataFrame:
+def _chosen(docs: IntensionalDocs, q, how: str, elig: Eligibility, types: bool, typed: bool, on_guide: bool, targets: list[int], finished: int) -> DataFrame:
     """Candidates of the probes of ``targets`` on the documents as they are."""
     table = elig.table if types else None
     probes = [p for p in path_probes(q, merge=False) if p.target in targets]
@@ -89,7 +89,7 @@ def _chosen(docs: IntensionalDocs, q, how: str, elig: Eligibility, types: bool,
         spots = docs.calls.select("doc_id", "node_id", F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.col("label").alias("fn"), F.array("node_id").alias("extent"))
         return guides.candidates(spots, probes, table)
     able = table if typed else None
-    found = focused_candidates(docs.nodes, docs.calls, q, able, finished, scratch).filter(F.col("mask").bitwiseAND(F.lit(mask)) != 0)
+    found = focused_candidates(docs.nodes, docs.calls, q, able, finished).filter(F.col("mask").bitwiseAND(F.lit(mask)) != 0)
     if on_guide:
         placed = guides.candidates(guides.build(docs.calls), probes, table).groupBy("doc_id", "node_id").agg(F.bit_or("mask").alias("placed"))
         found = found.join(placed, ["doc_id", "node_id"]).filter(F.col("mask").bitwiseAND(F.col("placed")).bitwiseAND(F.lit(mask)) != 0)
@@ -138,10 +138,7 @@ def rewrite(docs: IntensionalDocs, pattern: P, provider, strategy: str = "typed"
                 dry = True
                 for turn in turns:
                     t0 = time.time()
-                    scratch: list[DataFrame] = []
-                    found = staged(_chosen(docs, q, how, elig, types, typed, on_guide, turn, finished, scratch), "candidates")
-                    for kept in scratch:
-                        kept.unpersist()
+                    found = staged(_chosen(docs, q, how, elig, types, typed, on_guide, turn, finished), "candidates")
                     evals += 1
                     single = strategy == "probe_loop" or strategy == "layered" and not independent(q, turn[0], group, elig.table if types else None)
                     if single:

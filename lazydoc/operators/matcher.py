@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.pattern import CHILD, DESC, Flat, P, flatten
+from ..storage import staged
 
 KEY = ["doc_id", "node_id"]
 
@@ -70,33 +71,29 @@ def call_bits(elig: dict[str, int] | None, q: Flat, finished: int = 0) -> Column
     return out.cast("bigint")
 
 
-def _kept(df: DataFrame, scratch: list[DataFrame] | None) -> DataFrame:
-    """Each level is read twice by the next: kept once, it is neither planned nor computed again. Who passes
-    ``scratch`` may free what is in it; otherwise it stays until the session's cache is cleared."""
-    kept = df.persist()
-    if scratch is not None:
-        scratch.append(kept)
-    return kept
+def _kept(df: DataFrame) -> DataFrame:
+    """Each level is read twice by the next, so its lineage is cut: otherwise plans double with every level."""
+    return staged(df, "masks")
 
 
-def up_masks(nodes: DataFrame, q: Flat, calls: Column | None = None, scratch: list[DataFrame] | None = None) -> DataFrame:
+def up_masks(nodes: DataFrame, q: Flat, calls: Column | None = None) -> DataFrame:
     """``doc_id, node_id, parent_id, anc, kind, label, mask, near, far``: mask has bit i if the sub-pattern of node i can be met at the row;
     with ``calls``, a call row has that mask, so side conditions may be met by what it might return."""
     height = q.height
     base = nodes.select("doc_id", "node_id", "parent_id", "anc", "kind", "label")
     own = _bits(q, [i for i in range(len(q.nodes)) if not q.kids[i] and not q.nodes[i].options])
     sat = base.withColumn("mask", F.when(F.col("kind") == "call", own.bitwiseOR(calls if calls is not None else F.lit(0).cast("bigint"))).otherwise(own))
-    sat = _kept(sat, scratch)
+    sat = _kept(sat)
     for level in range(1, max(height) + 1):
         here = [i for i in range(len(q.nodes)) if height[i] == level]
         below = _gathered(sat, q)
         joined = sat.drop("near", "far").join(below, KEY, "left").fillna(0, ["near", "far"])
         more = reduce(lambda a, b: a.bitwiseOR(b), [F.when(label_test(q.nodes[i]) & _needs(q, i), F.lit(1 << i)).otherwise(F.lit(0)) for i in here], F.lit(0).cast("bigint"))
-        sat = _kept(joined.withColumn("mask", F.col("mask").bitwiseOR(more.cast("bigint"))), scratch)
+        sat = _kept(joined.withColumn("mask", F.col("mask").bitwiseOR(more.cast("bigint"))))
     return sat if max(height) else sat.withColumn("near", F.lit(0).cast("bigint")).withColumn("far", F.lit(0).cast("bigint"))
 
 
-def down_masks(up: DataFrame, q: Flat, scratch: list[DataFrame] | None = None) -> DataFrame:
+def down_masks(up: DataFrame, q: Flat) -> DataFrame:
     """``doc_id, node_id, near_open, far_open``: bit c is set where a child (``near``) or any node below (``far``) may
     be the image of pattern node c: the node is the image of c's parent, all other branches of which hold."""
     depth = q.depth
@@ -113,7 +110,7 @@ def down_masks(up: DataFrame, q: Flat, scratch: list[DataFrame] | None = None) -
         near = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == CHILD] or [F.lit(0)], F.lit(0).cast("bigint"))
         far = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == DESC] or [F.lit(0)], F.lit(0).cast("bigint"))
         step = at.select("doc_id", "node_id", near.cast("bigint").alias("near_open"), far.cast("bigint").alias("far_open")).filter("near_open <> 0 OR far_open <> 0")
-        step = _kept(step, scratch)
+        step = _kept(step)
         opened = step if opened is None else opened.unionByName(step)
         following = [i for i in inner if depth[i] == level + 1]
         if not following:
@@ -131,15 +128,15 @@ def down_masks(up: DataFrame, q: Flat, scratch: list[DataFrame] | None = None) -
         if len(grants) > 1:
             first = [c for c in got.columns if c not in (*KEY, "image", "own", "grant")]
             got = got.groupBy(*KEY).agg(F.bit_or("image").alias("image"), *[F.first(c).alias(c) for c in first])
-        current = got.drop("own", "grant")
+        current = _kept(got.drop("own", "grant"))
     return opened.groupBy("doc_id", "node_id").agg(F.bit_or("near_open").alias("near_open"), F.bit_or("far_open").alias("far_open"))
 
 
-def candidates(nodes: DataFrame, calls: DataFrame, q: Flat, elig: dict[str, int] | None, finished: int = 0, scratch: list[DataFrame] | None = None) -> DataFrame:
+def candidates(nodes: DataFrame, calls: DataFrame, q: Flat, elig: dict[str, int] | None, finished: int = 0) -> DataFrame:
     """Focused probes of all pattern nodes in one pass: ``doc_id, node_id, label, mask``, a row a call that some probe
     finds; bit i of mask: by the probe of node i. With ``elig``, typed probes."""
     able = call_bits(elig, q, finished)
-    opened = down_masks(up_masks(nodes, q, able, scratch), q, scratch)
+    opened = down_masks(up_masks(nodes, q, able), q)
     asked = calls.select("doc_id", "node_id", "label", "parent_id", "anc", able.alias("able")).filter("able <> 0")
     near = asked.join(opened.select("doc_id", F.col("node_id").alias("parent_id"), F.col("near_open").alias("open")).filter("open <> 0"), ["doc_id", "parent_id"])
     out = near.select("doc_id", "node_id", "label", F.col("able").bitwiseAND(F.col("open")).alias("mask"))
