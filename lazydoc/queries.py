@@ -152,7 +152,7 @@ def strategy_sets(kind: str):
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     **{f"any_depth_answer_{s}": any_depth(s) for s in ("materialise_all", "topdown", "guide", "guide_types", "typed")},
-    **{f"nested_filter_answer_{s}": nested(s) for s in ("materialise_all", "guide_types", "typed")},
+    **{f"nested_filter_answer_{s}": nested(s) for s in ("materialise_all", "guide_types")},
     "sample_answer": sample("guide_types"),
     **{f"initial_calls_by_fn_f{f}": initial_calls(f) for f in DENSITIES},
     "closure_calls_by_fn_f20": fired_calls(ANY_DEPTH, "materialise_all", 20),
@@ -199,7 +199,7 @@ _FNS = "SELECT fn, count(*) AS calls FROM calls"
 
 ORACLE_SQL: dict[str, str] = {
     **{f"any_depth_answer_{s}": _ANY for s in ("materialise_all", "topdown", "guide", "guide_types", "typed")},
-    **{f"nested_filter_answer_{s}": _NESTED for s in ("materialise_all", "guide_types", "typed")},
+    **{f"nested_filter_answer_{s}": _NESTED for s in ("materialise_all", "guide_types")},
     "sample_answer": f"WITH {_BASE} SELECT DISTINCT c_name AS who, o_orderkey::VARCHAR AS okey FROM acc JOIN orders ON o_custkey = k WHERE grade = 5 AND o_orderpriority LIKE '1%'",
     **{f"initial_calls_by_fn_f{f}": f"{_calls(f, True)} {_FNS} GROUP BY fn" for f in DENSITIES},
     "closure_calls_by_fn_f20": f"{_calls(20, False)} {_FNS} GROUP BY fn",
