@@ -5,7 +5,7 @@ places are cut into CHUNKS chunks. If two signatures differ in at most CHUNKS *
 chunk of theirs differs in at most ERRORS places (pigeonhole), so with one error enumerated for each chunk (a key
 for every place left out) both share a key: all pairs within MAX_DISTANCE are found, whatever else they share.
 At a similarity of 0.8 a place differs with probability 0.2, and more than 15 of 32 do with about 1 in 10,000;
-the found pairs are then confirmed on the full shingle sets.
+what is found is then confirmed on the full shingle sets.
 """
 
 from __future__ import annotations
@@ -23,6 +23,10 @@ from ._shared import chunks, drop_staged, mix, staged, word_hashes
 PLACES, CHUNKS, WIDTH = 32, 8, 4
 MAX_DISTANCE = CHUNKS * 2 - 1
 LOOSE_DISTANCE = MAX_DISTANCE + 3  # pairs found beyond the guarantee are kept up to here
+DIGEST = [f"d{i}" for i in range(PLACES // 8)]  # the low bytes of the places, eight to a long
+STAR_ROUNDS = 4
+BLOCK_DOCS, BLOCK_SHINGLES = 4096, 1 << 20  # a block of full sets
+DENSE = 16  # a shingle of so many sets of a unit is counted by matrix products
 _U = np.uint64
 _FACTORS = mix(np.arange(1, PLACES + 1, dtype=np.uint64) * _U(0xA24BAED4963EE407)) | _U(1)
 
@@ -50,14 +54,27 @@ def shingles(texts: list[bytes | None], words: int) -> tuple[np.ndarray, np.ndar
     return rolled[keep], np.concatenate(([0], np.cumsum(sizes)))
 
 
-def _keys(signature: np.ndarray) -> np.ndarray:
+def _bucket_keys():
     """For every chunk and place of it that is left out: number of the key, then the other places' values."""
-    s = signature.astype(np.int64).reshape(-1, CHUNKS, WIDTH)
-    out = np.empty((len(s), CHUNKS, WIDTH), np.int64)
-    for drop in range(WIDTH):
-        a, b, c = (s[:, :, i] for i in range(WIDTH) if i != drop)
-        out[:, :, drop] = (a << 32 | b << 16 | c) | ((np.arange(CHUNKS) * WIDTH + drop).astype(np.int64) << 48)
-    return out.reshape(-1, CHUNKS * WIDTH)
+    out = []
+    for chunk in range(CHUNKS):
+        for drop in range(WIDTH):
+            bits = 16 * drop
+            low = F.element_at("chunks", chunk + 1).bitwiseAND(F.lit((1 << bits) - 1))
+            high = F.lit(0).cast("long") if drop == WIDTH - 1 else F.shiftleft(F.shiftrightunsigned(F.element_at("chunks", chunk + 1), bits + 16), bits)
+            out.append(low.bitwiseOR(high).bitwiseOR(F.lit((chunk * WIDTH + drop) << 48)))
+    return F.explode(F.array(*out))
+
+
+def _distance(left: str, right: str):
+    """Places whose low bytes differ: never more than the places that differ."""
+    total = F.lit(0)
+    for d in DIGEST:
+        x = F.col(left + d).bitwiseXOR(F.col(right + d))
+        for shift in (4, 2, 1):  # the lowest bit of a byte becomes the OR of its bits
+            x = x.bitwiseOR(F.shiftrightunsigned(x, shift))
+        total = total + F.bit_count(x.bitwiseAND(F.lit(0x0101010101010101)))
+    return total
 
 
 def _fixed(rows: np.ndarray, kind: pa.DataType) -> pa.Array:
@@ -87,8 +104,8 @@ def _sketch(words: int):
                 signature = mix(signature) & _U(0xFFFF)
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0)[a:b], pa.array(sizes), pa.array(sums[0].view(np.int64)), pa.array(sums[1].view(np.int64)),
-                     _fixed(signature.astype(np.int16), pa.int16()), _fixed(_keys(signature), pa.int64())],
-                    ["doc_id", "n_shingles", "set_a", "set_b", "signature", "keys"])
+                     _fixed(signature.astype("<u2").view("<i8"), pa.int64()), *(pa.array(d) for d in signature.astype(np.uint8).view("<i8").T)],
+                    ["doc_id", "n_shingles", "set_a", "set_b", "chunks", *DIGEST])
 
     return run
 
@@ -107,28 +124,92 @@ def _sets(words: int):
     return run
 
 
-def _confirmed(pairs: DataFrame, sketches: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
-    """Of candidate ``pairs(a, b)``: those whose signatures and then whose full sets are near enough, as ``(a, b, linked)``."""
-    signed = sketches.select(F.col("doc_id").alias("id"), "signature", "n_shingles")
-    near = (
-        pairs.join(signed.select(F.col("id").alias("b"), F.col("signature").alias("sb"), F.col("n_shingles").alias("nb")), "b")
-        .join(signed.select(F.col("id").alias("a"), F.col("signature").alias("sa"), F.col("n_shingles").alias("na")), "a")
-        # sets whose sizes are too far apart cannot reach the similarity
-        .filter(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent)
-        .filter(F.size(F.filter(F.zip_with("sa", "sb", lambda x, y: x != y), lambda d: d)) <= LOOSE_DISTANCE)
-        .select("a", "b")
+def _linked_in_unit(percent: int):
+    """Exact links between the sets of a unit (of its two blocks, if it has two), as edges to the smallest id each set reaches."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("id")
+        ids, side = (table.column(c).to_numpy() for c in ("id", "side"))
+        held = pa.concat_arrays(table.column("items").chunks)
+        sizes = np.diff(held.offsets.to_numpy()).astype(np.int64)
+        _, column, spread = np.unique(held.flatten().to_numpy(), return_inverse=True, return_counts=True)
+        owner = np.repeat(np.arange(len(ids)), sizes)
+        second = np.flatnonzero(side == 1)
+        two = len(second) > 0
+        first = np.flatnonzero(side == 0)
+        second = second if two else first
+        place = np.zeros(len(ids), np.int64)
+        place[first], place[second] = np.arange(len(first)), np.arange(len(second))
+        common = np.zeros((len(first), len(second)), np.float32)  # sizes of intersections, whole below 2^24
+
+        # shingles that many sets hold: products of 0/1 matrices, some columns at a time
+        many = np.flatnonzero(spread >= DENSE)
+        number = np.full(len(spread), -1)
+        number[many] = np.arange(len(many))
+        at = number[column]
+        dense = np.flatnonzero(at >= 0)
+        dense = dense[np.argsort(at[dense], kind="stable")]
+        for start in range(0, len(many), 2048):
+            x, y = np.searchsorted(at[dense], (start, start + 2048))
+            part = dense[x:y]
+            one = np.zeros((len(ids), min(2048, len(many) - start)), np.float32)
+            one[owner[part], at[part] - start] = 1
+            common += one[first] @ one[second].T
+        # those that few hold: their pairs
+        few = np.flatnonzero((spread[column] > 1) & (spread[column] < DENSE))
+        few = few[np.argsort(column[few], kind="stable")]
+        for step in range(1, DENSE - 1):
+            near = np.flatnonzero(column[few[:-step]] == column[few[step:]])
+            if not len(near):
+                break
+            i, j = owner[few[near]], owner[few[near + step]]
+            if two:
+                apart = side[i] != side[j]
+                i, j = np.where(side[i] == 0, i, j)[apart], np.where(side[i] == 0, j, i)[apart]
+            np.add.at(common, (place[i], place[j]), 1)
+            if not two:
+                np.add.at(common, (place[j], place[i]), 1)
+
+        root = np.arange(len(ids))
+        for i, row in zip(first, common, strict=True):
+            shared = row.astype(np.int64)
+            linked = second[(shared * 100 >= (sizes[i] + sizes[second] - shared) * percent) & (shared > 0)]
+            roots = np.unique(root[np.append(linked, i)])
+            if len(roots) > 1:
+                root[np.isin(root, roots)] = roots[0]
+        moved = np.flatnonzero(root != np.arange(len(ids)))
+        return pa.table({"a": ids[root[moved]], "b": ids[moved]})
+
+    run.__annotations__ = {"table": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
+    return run
+
+
+def _links(loose: DataFrame, reps: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
+    """Edges ``(a, b)`` that connect what the full sets link, of the groups ``loose(id, component)``.
+
+    Small groups share units of bounded size. A larger group is dealt into blocks, and every two blocks are a unit,
+    so no task holds more than two blocks and no pair of documents is ever a row.
+    """
+    sized = staged(loose.join(reps.groupBy(F.col("doc_id").alias("id")).agg(F.max("n").alias("n")), "id"), "sized")
+    groups = sized.groupBy("component").agg(F.count("*").alias("docs"), F.sum("n").alias("shingles"))
+    total = sized.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
+    units = max(1, -(-total[0] // BLOCK_DOCS), -(-total[1] // BLOCK_SHINGLES))
+    groups = groups.select("component", F.greatest(F.ceil(F.col("docs") / BLOCK_DOCS), F.ceil(F.col("shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    ids = staged(sized.join(groups, "component").select(F.col("id").alias("doc_id"), "component", "blocks"), "grouped")
+    held = staged(docs.join(ids.select("doc_id"), "doc_id", "left_semi").mapInArrow(_sets(words), "id long, items array<long>"), "shingle-sets")
+    small = F.col("blocks") == 1
+    own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
+    dealt = (
+        held.dropDuplicates(["id"]).join(ids.withColumnRenamed("doc_id", "id"), "id")
+        .withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        .select(
+            "id", "items", small.alias("small"), F.when(small, F.pmod(F.xxhash64("component"), F.lit(units))).otherwise(F.col("component")).alias("unit"),
+            F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"))
     )
-    near = staged(near, "near-pairs")
-    wanted = near.select(F.col("a").alias("doc_id")).union(near.select(F.col("b").alias("doc_id"))).distinct()
-    held = staged(docs.join(wanted, "doc_id", "left_semi").mapInArrow(_sets(words), "id long, items array<long>"), "shingle-sets")
-    held = held.dropDuplicates(["id"])
-    shared = F.size(F.array_intersect("ia", "ib"))
-    out = staged(
-        near.join(held.select(F.col("id").alias("b"), F.col("items").alias("ib")), "b")
-        .join(held.select(F.col("id").alias("a"), F.col("items").alias("ia")), "a")
-        .select("a", "b", (shared * 100 >= (F.size("ia") + F.size("ib") - shared) * percent).alias("linked")),
-        "checked-pairs")
-    return out
+    found = staged(dealt.groupBy("small", "unit", "i", "j").applyInArrow(_linked_in_unit(percent), "a long, b long"), "links")
+    for done in (sized, ids, held):
+        drop_staged(done)
+    return found
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
@@ -137,56 +218,67 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     Two documents are linked if ``100 * |A and B| >= percent * |A or B|`` for their sets of distinct shingles of
     ``words`` words. component_id is the smallest doc_id reachable by links, itself included; kept: it is its own.
 
-    Equal sets are one class and are worked on once, through the smallest id. Within a key's bucket only
-    pairs that can still join two components are looked at: rounds of each bucket's members against one member of
-    it (another in each round) come first, and then all pairs of a bucket whose components differ, so a large group of
-    copies costs about its size and no link between components is lost.
+    Equal sets are one class and are worked on once, through the smallest id. The Hamming join first gives loose groups:
+    components of "signatures near enough and a key in common". Within a key's bucket only pairs that can still join two of
+    them are looked at: in rounds, each member against one member of its buckets, the nearest by signature, and
+    then all pairs of a bucket whose components differ, the signatures' distance tested within the join. Every link lies within a loose
+    group; there the full sets decide, block against block.
 
     Null or wordless texts have no shingles and are linked with nothing; a null doc_id gives a null component,
     not kept; rows that repeat a doc_id with another text count as one node of the graph; other columns are ignored.
     """
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    sketches = staged(plain.mapInArrow(_sketch(words), "doc_id long, n_shingles long, set_a long, set_b long, signature array<short>, keys array<long>"), "sketches")
+    digest = ", ".join(f"{d} long" for d in DIGEST)
+    sketches = staged(plain.mapInArrow(_sketch(words), f"doc_id long, n_shingles long, set_a long, set_b long, chunks array<long>, {digest}"), "sketches")
     real = sketches.filter("n_shingles > 0 AND doc_id IS NOT NULL")
     classes = real.groupBy("n_shingles", "set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     shared = staged(classes.filter("copies > 1"), "classes").select(
         "rep", F.col("n_shingles").alias("rn"), F.col("set_a").alias("ra"), F.col("set_b").alias("rb"))
     ranked = real.join(shared, F.expr("n_shingles = rn AND set_a = ra AND set_b = rb"), "left")
-    distinct = ranked.filter("rep IS NULL OR rep = doc_id")
-    members = staged(distinct.select("doc_id", F.explode("keys").alias("key")), "keys")
+    reps = staged(ranked.filter("rep IS NULL OR rep = doc_id").select("doc_id", F.col("n_shingles").alias("n"), "chunks", *DIGEST), "representatives")
+    members = reps.select("doc_id", _bucket_keys().alias("key"))
     crowded = members.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key")
-    buckets = staged(members.join(crowded, "key", "left_semi").distinct(), "buckets")
-    drop_staged(members)
-    reps = distinct.select("doc_id", "n_shingles", "signature")
+    # one row a document, with those of its 32 keys that it shares
+    kept_keys = members.join(crowded, "key", "left_semi").groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
+    buckets = staged(reps.drop("chunks").join(kept_keys, "doc_id"), "buckets")
 
-    schema = "a long, b long, linked boolean"
-    checked = docs.sparkSession.createDataFrame([], schema)
+    edges = docs.sparkSession.createDataFrame([], "a long, b long")
     known = docs.sparkSession.createDataFrame([], "id long, component long")
-    for step in range(5):
-        placed = buckets.join(known.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
-        open_keys = placed.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
-        live = staged(placed.join(open_keys, "key", "left_semi"), "live")
-        shares = live.groupBy("key", "component").agg(F.count("*").alias("n")).groupBy("key").agg((F.pow(F.sum("n"), 2) - F.sum(F.col("n") * F.col("n"))).alias("cross"), F.sum("n").alias("n"))
-        cross, rows = shares.agg(F.coalesce(F.sum("cross"), F.lit(0.0)), F.coalesce(F.sum("n"), F.lit(0))).first()
-        if not rows:
-            drop_staged(live)
-            break
-        every = step == 4 or cross <= 6 * rows
+    row = ["doc_id", "component", "n", *DIGEST]
+    # sets whose sizes are too far apart cannot reach the similarity
+    near = (F.least("an", "bn") * 100 >= F.greatest("an", "bn") * percent) & (_distance("a", "b") <= LOOSE_DISTANCE)
+    for step in range(STAR_ROUNDS + 1):
+        live = buckets.join(known.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+        live = live.select(*row, F.explode("keys").alias("key"))
+        every = False
+        if step:  # only keys that could still join two components
+            open_keys = live.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).filter("x < y").select("key")
+            live = staged(live.join(open_keys, "key", "left_semi"), "live")
+            shares = live.groupBy("key", "component").agg(F.count("*").cast("double").alias("k")).groupBy("key").agg(
+                (F.pow(F.sum("k"), 2) - F.sum(F.col("k") * F.col("k"))).alias("cross"), F.sum("k").alias("k"))
+            cross, rows = shares.agg(F.coalesce(F.sum("cross"), F.lit(0.0)), F.coalesce(F.sum("k"), F.lit(0.0))).first()
+            if not rows:
+                drop_staged(live)
+                break
+            every = step == STAR_ROUNDS or cross <= 64 * rows
+        left, right = (live.select("key", *(F.col(c).alias(i + c) for c in row)) for i in "ab")
         if every:  # all pairs of a bucket that could still join two components
-            left, right = (live.select("key", F.col("doc_id").alias(i), F.col("component").alias("c" + i)) for i in "ab")
-            pairs = left.join(right, "key").filter("ca < cb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+            pairs = left.join(right, "key").filter((F.col("acomponent") < F.col("bcomponent")) & near)
+            pairs = pairs.select(F.least("adoc_id", "bdoc_id").alias("a"), F.greatest("adoc_id", "bdoc_id").alias("b")).distinct()
         else:
-            order = F.struct(F.xxhash64("doc_id", F.lit(step)).alias("h"), "doc_id", "component")
-            lead = live.groupBy("key").agg(F.min(order).alias("lead")).select("key", F.col("lead.doc_id").alias("l"), F.col("lead.component").alias("cl"))
-            pairs = live.join(lead, "key").filter("component <> cl").select(F.least("doc_id", "l").alias("a"), F.greatest("doc_id", "l").alias("b"))
-        pairs = pairs.distinct().join(checked.select("a", "b"), ["a", "b"], "left_anti")
-        found = _confirmed(pairs, reps, plain, words, percent)
-        checked = found if step == 0 else staged(checked.union(found), "checked")
-        drop_staged(live)
-        known = staged(components(checked.filter("linked").select("a", "b")), "components")
+            order = F.struct(F.xxhash64("bdoc_id", F.lit(step)).alias("h"), *(c for c in right.columns if c != "key"))
+            lead = right.groupBy("key").agg(F.min(order).alias("lead")).select("key", "lead.*")
+            best = left.join(lead, "key").filter((F.col("acomponent") != F.col("bcomponent")) & near)
+            best = best.groupBy("adoc_id").agg(F.min(F.struct(_distance("a", "b").alias("far"), "h", "bdoc_id")).alias("to"))
+            pairs = best.select(F.least("adoc_id", "to.bdoc_id").alias("a"), F.greatest("adoc_id", "to.bdoc_id").alias("b")).distinct()
+        edges = staged(edges.union(pairs) if step else pairs, "near-pairs")
+        if step:
+            drop_staged(live)
+        known = staged(components(edges), "components")
         if every:
             break
 
+    known = staged(components(_links(known, reps, plain, words, percent)), "components")
     named = F.coalesce("component", "rep", "doc_id")
     # ids of classes' members, then of components; most rows match nothing here
     return (
