@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from lazydoc.llm import ann_forest, chat, cover_tree, html_text, language_id, mixing_lm, near_dup, packing, piece_codec, quality_fm
+from lazydoc.llm import _components, ann_forest, chat, cover_tree, html_text, language_id, mixing_lm, near_dup, packing, piece_codec, quality_fm
 from lazydoc.llm._vocab import ByteEncoder, public_path
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, extra string"
@@ -28,7 +28,23 @@ def _linked(a, b):
     return bool(a and b) and 100 * len(a & b) >= 80 * len(a | b)
 
 
-def test_near_duplicates_brute_force(spark, empty):
+@pytest.mark.parametrize("one_task", [0, 1 << 20])
+def test_components(spark, one_task, monkeypatch):
+    monkeypatch.setattr(_components, "ONE_TASK", one_task)
+    rng = np.random.default_rng(5)
+    pairs = [(i, i + 1) for i in range(40)] + [tuple(map(int, rng.integers(100, 200, 2))) for _ in range(60)] + [(300, 300), (7, 3), (7, 3)]
+    label = {x: x for p in pairs for x in p}
+    for _ in label:
+        for a, b in pairs:
+            label[a] = label[b] = min(label[a], label[b])
+    got = {r["id"]: r["component"] for r in _components.components(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == {k: v for k, v in label.items() if any(k in p and p[0] != p[1] for p in pairs)}
+
+
+@pytest.mark.parametrize("block, dense", [(4096, 16), (3, 16), (4096, 3), (5, 4)])
+def test_near_duplicates_brute_force(spark, empty, block, dense, monkeypatch):
+    monkeypatch.setattr(near_dup, "BLOCK_DOCS", block)
+    monkeypatch.setattr(near_dup, "DENSE", dense)
     rng = np.random.default_rng(1)
     words = [f"w{i}" for i in range(300)]
     texts = list(ODD)
