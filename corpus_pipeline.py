@@ -33,7 +33,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, that of the smallest id, of every group of near-duplicates; rows that repeat an id are one."""
     told = staged(near_dup.near_duplicates(docs), "groups")
-    gone = told.filter("NOT kept AND doc_id IS NOT NULL").select("doc_id").distinct()
+    # written, so that its size is known before the join: few ids are broadcast and no text is shuffled
+    gone = staged(told.filter("NOT kept AND doc_id IS NOT NULL").select("doc_id").distinct(), "gone")
     left = docs.join(gone, "doc_id", "left_anti")  # rows without id are linked with nothing and stay
     repeated = told.filter("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("n")).filter("n > 1")
     if repeated.isEmpty():
