@@ -36,16 +36,22 @@ STATS = _CLASSES.shape[1] + 11
 WIDTH = BUCKETS + STATS
 
 
-def features(texts: list[bytes | None]) -> np.ndarray:
-    """One float32 row a text: presence of its hashed words (scaled to length one), then its statistics."""
+def _wide(words: np.ndarray, stats: np.ndarray) -> np.ndarray:
+    """Feature rows of presence bits (scaled to length one) and statistics."""
+    words = words.astype(np.float32)
+    words /= np.sqrt(np.maximum(words.sum(axis=1, keepdims=True), 1))
+    return np.hstack([words, stats])
+
+
+def _found(texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray]:
+    """For each text: which hashed words it holds (bool), and its statistics (float32)."""
     hashes, offsets = word_hashes(texts)
     counts = np.diff(offsets)
     n = len(texts)
     owner = np.repeat(np.arange(n), counts)
-    words = np.zeros(n * BUCKETS, np.float32)
-    words[owner * BUCKETS + (hashes >> _U(52)).astype(np.int64)] = 1
+    words = np.zeros(n * BUCKETS, bool)
+    words[owner * BUCKETS + (hashes >> _U(52)).astype(np.int64)] = True
     words = words.reshape(n, BUCKETS)
-    words /= np.sqrt(np.maximum(words.sum(axis=1, keepdims=True), 1))
     pairs = mix(hashes[:-1] * _U(0x9E3779B97F4A7C15) + hashes[1:]) if len(hashes) > 1 else hashes[:0]
     stats = np.zeros((n, STATS), np.float64)
     for i, text in enumerate(texts):
@@ -63,7 +69,12 @@ def features(texts: list[bytes | None]) -> np.ndarray:
             len(np.unique(pairs[a:max(b - 1, a)])) / max(many - 1, 1), np.log1p(len(lines)), len(set(lines)) / len(lines),
             np.log1p(size / len(lines)), float(text[:1].isupper()), float((hashes[a:b - 1] == hashes[a + 1:b]).sum()) / many if b - a > 1 else 0.0,
         )
-    return np.hstack([words, stats.astype(np.float32)])
+    return words, stats.astype(np.float32)
+
+
+def features(texts: list[bytes | None]) -> np.ndarray:
+    """One float32 row a text: presence of its hashed words (scaled to length one), then its statistics."""
+    return _wide(*_found(texts))
 
 
 @dataclass
@@ -86,20 +97,20 @@ class Machine:
         return 1 / (1 + np.exp(-np.clip(raw.astype(np.float64), -40, 40)))
 
 
-def fit(x: np.ndarray, y: np.ndarray, rounds: int = 40, batch: int = 256, rate: float = 0.05, decay: float = 1e-5, seed: int = 5) -> Machine:
-    """Adam on the logistic loss over shuffled batches; both labels weigh the same."""
+def fit(words: np.ndarray, stats: np.ndarray, y: np.ndarray, rounds: int = 40, batch: int = 256, rate: float = 0.05, decay: float = 1e-5, seed: int = 5) -> Machine:
+    """Adam on the logistic loss over shuffled batches; both labels weigh the same. ``words`` are packed presence
+    bits, widened a batch at a time, so that the sample takes half a kilobyte a row."""
     rng = np.random.default_rng(seed)
-    mean, scale = x[:, BUCKETS:].mean(axis=0), x[:, BUCKETS:].std(axis=0) + 1e-6
+    mean, scale = stats.mean(axis=0), stats.std(axis=0) + 1e-6
     model = Machine(0.0, np.zeros(WIDTH, np.float32), (rng.standard_normal((WIDTH, RANK)) * 0.05).astype(np.float32), mean, scale)
-    x = model.scaled(x)
     weight = np.where(y == 1, 0.5 / max((y == 1).mean(), 1e-6), 0.5 / max((y == 0).mean(), 1e-6)).astype(np.float32)
     state = [np.zeros(WIDTH, np.float32), np.zeros(WIDTH, np.float32), np.zeros((WIDTH, RANK), np.float32), np.zeros((WIDTH, RANK), np.float32)]
     step = 0
     for turn in range(rounds):
         now = rate * (1 - turn / rounds)
-        for part in np.array_split(rng.permutation(len(x)), max(1, len(x) // batch)):
+        for part in np.array_split(rng.permutation(len(y)), max(1, len(y) // batch)):
             step += 1
-            b, t = x[part], y[part]
+            b, t = model.scaled(_wide(np.unpackbits(words[part], axis=1), stats[part])), y[part]
             sums = b @ model.factors
             squared = b * b
             raw = model.bias + b @ model.linear + 0.5 * ((sums**2).sum(axis=1) - squared @ (model.factors**2).sum(axis=1))
@@ -117,8 +128,9 @@ def _rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         texts = batch.column(0).to_pylist()
         for a, b in chunks([len(t or b"") for t in texts], 1 << 19):
-            made = features(texts[a:b]).astype(np.float16)
-            yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in made], pa.binary()), batch.column(1)[a:b], batch.column(2)[a:b]], ["x", "label", "h"])
+            words, stats = _found(texts[a:b])
+            packed = [w.tobytes() + x.tobytes() for w, x in zip(np.packbits(words, axis=1), stats, strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(packed, pa.binary()), batch.column(1)[a:b], batch.column(2)[a:b]], ["x", "label", "h"])
 
 
 def train(docs: DataFrame, labels: DataFrame, allowed=None, sample: int = 3000, target: str = "quality") -> Machine | None:
@@ -137,8 +149,9 @@ def train(docs: DataFrame, labels: DataFrame, allowed=None, sample: int = 3000,
     got = sorted((r["label"], r["h"], bytes(r["x"])) for r in found.select("x", "label", "h").collect())
     if not got:
         return None
-    x = np.array([np.frombuffer(r, np.float16) for _, _, r in got], np.float32)
-    return fit(x, np.array([label for label, _, _ in got], np.float32))
+    rows = np.frombuffer(b"".join(r for _, _, r in got), np.uint8).reshape(len(got), -1)
+    words, stats = rows[:, :BUCKETS // 8], np.ascontiguousarray(rows[:, BUCKETS // 8:]).view(np.float32)
+    return fit(words, stats, np.array([label for label, _, _ in got], np.float32))
 
 
 def score(docs: DataFrame, model: Machine | None, text: str = "text") -> DataFrame:
