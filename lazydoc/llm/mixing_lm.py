@@ -4,15 +4,25 @@ A text is its words, each followed by one space, and an end, written as an empty
 Four predictors, each a table of bit counts under a hashed context (one, two and three bytes back over all words, and
 the word so far over the FREQUENT most frequent words), are mixed in the logistic domain by weights that a gate chooses (how much the two longest contexts have been
 seen, and the place in the word); an adaptive stage then refines the mixed probability by what happened before at
-about that probability under the same partial byte. Contexts end at the word, so a word's cost depends on
-the word alone and is worked out once for each distinct word of the corpus.
+about that probability under the same partial byte. Contexts end at the word, so a word's spelling costs the
+same everywhere and is worked out once for each distinct word of the corpus.
 
-Everything is learned from all training documents: the counts from all their words, by occurrence, and weights and
-refinement online over all of them (each occurrence sees the counts without itself), averaged over the parts.
+The mixed predictors are taught to spell new words: each distinct training word counts once, and its bits are
+predicted from the counts without itself. A first decision says whether a word is spelled or recalled from the dictionary
+of all training words, which grows with the corpus: P(word) = recall * c / N + (1 - recall) * P(spelling), a mixture of
+two distributions over words and so one itself. 1 - recall is the share of training tokens that occur once, which
+estimates how many tokens of a new text are new.
+
+Within a text the words' probabilities then adapt to the words already read: after n words, k of them w, the next is w with
+probability (a * P(w) + k) / (a + n). The texts' orders of words are alike under this, so counts suffice. The adaptation
+rates STRENGTHS, and none at all, are mixed by their probabilities of the whole text.
+
+Everything is learned from all training documents, weights and refinement online over all their words, averaged over the parts.
 """
 
 from __future__ import annotations
 
+import math
 import uuid
 from collections import Counter
 from collections.abc import Iterator
@@ -36,6 +46,7 @@ GATES = 6 * 4 * 3
 INPUTS = len(TABLE_BITS) + 2
 LEVELS = 49  # half a unit of the logistic domain apart
 _RATE = 0.3
+STRENGTHS = (16.0, 64.0, 256.0, 1024.0, 4096.0)
 
 
 class _Walk:
@@ -158,7 +169,7 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 slots[side], mass[side] = [], []
 
         for where, bits, owner, _, _ in _Walk(words):
-            c, one = counts[owner].astype(np.float64), bits > 0
+            c, one = counts[owner].astype(np.float64), bits > 0  # each word has the count 1 here
             for s in where[:3]:
                 for side, pick in ((0, ~one), (1, one)):
                     slots[side].append(s[pick])
@@ -201,12 +212,11 @@ class _Tables:
             self.dense[:, segment * SEGMENT:segment * SEGMENT + part.shape[1]] = part
         self.least = min((c for _, c in frequent), default=0)
         keys, mass, ones = [], [], []
-        counts = np.array([c for _, c in frequent], np.float64)
         for a in range(0, len(frequent), 20_000):
             for where, bits, owner, _, _ in _Walk([w for w, _ in frequent[a:a + 20_000]]):
                 keys.append(where[3])
-                mass.append(counts[a:][owner])
-                ones.append(mass[-1] * bits)
+                mass.append(np.ones(len(owner)))
+                ones.append(bits)
         self.counts = np.zeros((2, 1 << PREFIX_BITS), np.float32)
         self.tag = np.zeros(1 << PREFIX_BITS, np.uint16)
         if keys:
@@ -246,20 +256,19 @@ def _learn(shared):
         seen = np.zeros((2, 256 * LEVELS))
         for words, counts in _batched(batches, 2_000):
             for where, bits, owner, node, deep in _Walk(words):
-                c = counts[owner].astype(np.float32)
                 zeros, ones = tables.read(where)
-                inside = [1, 1, 1, c >= tables.least]  # is the word in the table?
+                inside = [1, 1, 1, counts[owner] >= tables.least]  # is the word in the table?
                 n0 = [np.maximum(z - (1 - bits) * i, 0) for z, i in zip(zeros, inside, strict=True)]
                 n1 = [np.maximum(o - bits * i, 0) for o, i in zip(ones, inside, strict=True)]
                 x, gate = _inputs(n0, n1, deep)
                 p = _mixed(weights, x, gate)
                 low, way = _level(p, node)
-                for cell, near in ((low, c * (1 - way)), (low + 1, c * way)):
+                for cell, near in ((low, 1 - way), (low + 1, way)):
                     seen[0] += np.bincount(cell, near, len(seen[0]))
                     seen[1] += np.bincount(cell, near * bits, len(seen[1]))
-                total = np.bincount(gate, c, GATES)
-                error = (bits - p) * c
-                steep = c * p * (1 - p)
+                total = np.bincount(gate, minlength=GATES)
+                error = bits - p
+                steep = p * (1 - p)
                 for k in range(INPUTS):  # steps shrink as a weight has seen more
                     known[k] += np.bincount(gate, steep * x[k] * x[k], GATES)
                     step = _RATE * np.bincount(gate, error * x[k], GATES) / known[k]
@@ -273,7 +282,9 @@ def _learn(shared):
     return run
 
 
-def _cost(shared, weights: np.ndarray, refine: np.ndarray):
+def _cost(shared, weights: np.ndarray, refine: np.ndarray | None, recall: float, tokens: int):
+    """Bits of each word: recalled in proportion to its training count, or spelled."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables = _tables(shared)
         for batch in batches:
@@ -286,6 +297,9 @@ def _cost(shared, weights: np.ndarray, refine: np.ndarray):
                     p = _mixed(weights, x, gate)
                     p = _refined(p, node, refine)
                     bits[a:a + len(part)] += np.bincount(owner, -np.log2(np.where(taken > 0, p, 1 - p)), len(part))
+            with np.errstate(divide="ignore"):
+                recalled = np.log2(recall * batch.column(1).to_numpy(zero_copy_only=False) / max(tokens, 1))
+            bits = -np.logaddexp2(recalled, np.log2(1 - recall) - bits)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(bits)], [*batch.schema.names, "bits"])
 
     return run
@@ -348,6 +362,21 @@ _BLOCK = "block long, ids array<long>, held array<boolean>, starts array<int>, n
 _RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
+def _adapted(places: np.ndarray, times: np.ndarray, starts: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    """Bits of each text, from its distinct words' ``places`` in ``bits`` and how many ``times`` each occurs."""
+    kinds = np.diff(np.append(starts, len(places)))
+    first, plain, n = (np.add.reduceat(x, starts) for x in (bits[places], times * bits[places], times))
+    more = times - 1
+    again, text = np.repeat(places, more), np.repeat(np.repeat(np.arange(len(starts)), kinds), more)
+    before = np.arange(len(again)) - np.repeat(np.cumsum(more) - more, more) + 1
+    known = np.exp2(-bits)[again]
+    total = -plain
+    for a in STRENGTHS:
+        seen = np.array([math.lgamma(a + x) - math.lgamma(a) for x in n.tolist()]) / math.log(2)
+        total = np.logaddexp2(total, kinds * math.log2(a) - first + np.bincount(text, np.log2(before + a * known), len(starts)) - seen)
+    return math.log2(1 + len(STRENGTHS)) - total
+
+
 def _scores(tokens: int, distinct: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -363,7 +392,8 @@ def _scores(tokens: int, distinct: int):
                 places, times = (np.frombuffer(unpack.decompress(get[k].as_py()), np.uint32).astype(np.int64) for k in ("places", "times"))
                 starts = get["starts"].values.to_numpy(zero_copy_only=False)[:-1]
                 base = np.log10((count + 1) / (tokens + distinct + 1))
-                total, known, plain, cost = (np.add.reduceat(x, starts) for x in (times, times * (count > 0)[places], times * base[places], times * bits[places]))
+                total, known, plain = (np.add.reduceat(x, starts) for x in (times, times * (count > 0)[places], times * base[places]))
+                cost = _adapted(places, times, starts, bits)
                 n_bytes = get["n_bytes"].values.to_numpy(zero_copy_only=False)
                 yield pa.RecordBatch.from_arrays(
                     [get["ids"].values, get["held"].values, pa.array(total), pa.array(known), pa.array(np.full(len(total), tokens)), pa.array(plain), pa.array(-cost * np.log10(2)), pa.array(cost / n_bytes)],
@@ -388,9 +418,9 @@ def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 22) -> Da
     blocks = staged(rows.mapInArrow(_blocks(block_bytes), _BLOCK), "word-blocks")
     each = blocks.select(F.explode(F.arrays_zip("words", "learned")).alias("x")).select(F.col("x.words").alias("word"), F.col("x.learned").alias("n"))
     words = staged(each.groupBy("word").agg(F.sum("n").alias("c")), "word-counts")
-    tokens, distinct = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0)).first()
+    tokens, distinct, once = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0), F.count_if(F.col("c") == 1)).first()
     taught = words.filter("c > 0")
-    counted = taught.mapInArrow(_count, "segment int, counts binary").groupBy("segment").applyInArrow(_add_segments, "segment int, counts binary")
+    counted = taught.select("word", F.lit(1).alias("c")).mapInArrow(_count, "segment int, counts binary").groupBy("segment").applyInArrow(_add_segments, "segment int, counts binary")
     # tables of a fixed size, whatever the corpus
     segments = [(r[0], bytes(r[1])) for r in counted.collect()]
     frequent = [(bytes(r[0]), r[1]) for r in taught.orderBy(F.desc("c"), "word").limit(FREQUENT).collect()]
@@ -406,7 +436,8 @@ def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 22) -> Da
             elif r["cell"] >= GATES:
                 i = r["cell"] - GATES
                 refine[i] = np.clip((r["v"] + 4 * refine[i]) / (r["mass"] + 4), 1e-7, 1 - 1e-7)
-    priced = words.mapInArrow(_cost(tables, weights, refine), "word binary, c long, bits double").select(F.xxhash64("word").alias("h"), "c", F.col("bits").cast("float"))
+    recall = 1 - (once + 0.5) / (tokens + 1)
+    priced = words.mapInArrow(_cost(tables, weights, refine, recall, int(tokens)), "word binary, c long, bits double").select(F.xxhash64("word").alias("h"), "c", F.col("bits").cast("float"))
     asked = blocks.select("block", F.posexplode("words").alias("at", "word")).select("block", "at", F.xxhash64("word").alias("h"))
     facts = asked.join(priced, "h").groupBy("block").agg(F.collect_list(F.struct("at", "c", "bits")).alias("facts"))
     whole = blocks.select("block", "ids", "held", "starts", "n_bytes", "places", "times").join(facts, "block").drop("block")

@@ -95,6 +95,19 @@ def test_mixing_lm_base_score(spark, docs, empty):
     assert mixing_lm.score_documents(empty, F.lit(False)).count() == 0
 
 
+def test_mixing_lm_adapts_within_a_text():
+    bits = np.array([2.0, 5.0, 1.5, 900.0])
+    texts = [[0, 1, 0, 0, 2], [2], [3, 3, 1]]
+    pairs = [sorted((w, t.count(w)) for w in set(t)) for t in texts]
+    starts = np.cumsum([0, *map(len, pairs)])[:-1]
+    got = mixing_lm._adapted(np.array([w for p in pairs for w, _ in p]), np.array([k for p in pairs for _, k in p]), starts, bits)
+    for text, found in zip(texts, got, strict=True):
+        options = [-bits[text].sum()]
+        for a in mixing_lm.STRENGTHS:
+            options.append(sum(np.log2(text[:i].count(w) + a * 2.0 ** -bits[w]) - np.log2(a + i) if text[:i].count(w) else np.log2(a) - bits[w] - np.log2(a + i) for i, w in enumerate(text)))
+        assert found == pytest.approx(np.log2(len(options)) - np.logaddexp2.reduce(options))
+
+
 def test_piece_codec_equals_library(spark, docs):
     import sentencepiece
 
