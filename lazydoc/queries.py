@@ -84,9 +84,14 @@ def guide_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return guides.positions(Market(spark, sf_dir, 20).documents(frozenset()).calls).select(F.col("doc_id").alias("region"), "path", "fn", "n")
 
 
-def guide_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = guides.positions(Market(spark, sf_dir, 20).documents(frozenset()).calls)
-    return found.rollup("doc_id", "fn").agg(F.sum("n").alias("calls")).select(F.col("doc_id").alias("region"), "fn", "calls")
+def guide_groups(kind: str):
+    """Calls by document and function with all their totals (``rollup`` or ``cube``)."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = guides.positions(Market(spark, sf_dir, 20).documents(frozenset()).calls)
+        return getattr(found, kind)("doc_id", "fn").agg(F.sum("n").alias("calls")).select(F.col("doc_id").alias("region"), "fn", "calls")
+
+    return run
 
 
 def guide_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -155,11 +160,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     **{f"nested_filter_answer_{s}": nested(s) for s in ("materialise_all", "guide_types")},
     "sample_answer": sample("guide_types"),
     **{f"initial_calls_by_fn_f{f}": initial_calls(f) for f in DENSITIES},
-    "closure_calls_by_fn_f20": fired_calls(ANY_DEPTH, "materialise_all", 20),
-    "any_depth_calls_guide_f35": fired_calls(ANY_DEPTH, "guide", 35),
-    "any_depth_calls_types_f20": fired_calls(ANY_DEPTH, "guide_types", 20),
-    "any_depth_calls_types_f35": fired_calls(ANY_DEPTH, "guide_types", 35),
-    "guide_paths": guide_paths, "guide_rollup": guide_rollup, "guide_topk": guide_topk,
+    **{f"closure_calls_by_fn_f{f}": fired_calls(ANY_DEPTH, "materialise_all", f) for f in DENSITIES},
+    **{f"any_depth_calls_guide_f{f}": fired_calls(ANY_DEPTH, "guide", f) for f in DENSITIES},
+    **{f"any_depth_calls_types_f{f}": fired_calls(ANY_DEPTH, "guide_types", f) for f in DENSITIES},
+    "guide_paths": guide_paths, "guide_rollup": guide_groups("rollup"), "guide_cube": guide_groups("cube"), "guide_topk": guide_topk,
     "path_probe_candidates": path_probe_candidates(False), "type_filtered_candidates": path_probe_candidates(True),
     "eligibility_matrix": eligibility_matrix, "influence_edges": influence, "strata": strata_order,
     "matcher_child_step": matcher_query("market/account!", "account"),
@@ -202,11 +206,11 @@ ORACLE_SQL: dict[str, str] = {
     **{f"nested_filter_answer_{s}": _NESTED for s in ("materialise_all", "guide_types")},
     "sample_answer": f"WITH {_BASE} SELECT DISTINCT c_name AS who, o_orderkey::VARCHAR AS okey FROM acc JOIN orders ON o_custkey = k WHERE grade = 5 AND o_orderpriority LIKE '1%'",
     **{f"initial_calls_by_fn_f{f}": f"{_calls(f, True)} {_FNS} GROUP BY fn" for f in DENSITIES},
-    "closure_calls_by_fn_f20": f"{_calls(20, False)} {_FNS} GROUP BY fn",
-    "any_depth_calls_guide_f35": f"{_calls(35, False)} {_FNS} GROUP BY fn",
-    **{f"any_depth_calls_types_f{f}": f"{_calls(f, False)} {_FNS} WHERE fn = 'fetch_peers' GROUP BY fn" for f in (20, 35)},
+    **{f"{k}_f{f}": f"{_calls(f, False)} {_FNS} GROUP BY fn" for k in ("closure_calls_by_fn", "any_depth_calls_guide") for f in DENSITIES},
+    **{f"any_depth_calls_types_f{f}": f"{_calls(f, False)} {_FNS} WHERE fn = 'fetch_peers' GROUP BY fn" for f in DENSITIES},
     "guide_paths": f"{_calls(20, True)} SELECT rk::VARCHAR AS region, path, fn, count(*) AS n FROM calls GROUP BY ALL",
     "guide_rollup": f"{_calls(20, True)} SELECT rk::VARCHAR AS region, fn, count(*) AS calls FROM calls GROUP BY ROLLUP (rk, fn)",
+    "guide_cube": f"{_calls(20, True)} SELECT rk::VARCHAR AS region, fn, count(*) AS calls FROM calls GROUP BY CUBE (rk, fn)",
     "guide_topk": f"{_calls(20, True)} SELECT path, fn, count(*) AS calls FROM calls GROUP BY path, fn ORDER BY calls DESC, path, fn LIMIT 5",
     "path_probe_candidates": f"{_calls(20, True)} {_FNS} WHERE len(string_split(path, '/account')) <= 4 AND NOT (path LIKE '%/account/around/account/around/account/around') GROUP BY fn",
     "type_filtered_candidates": f"""{_calls(20, True)} {_FNS} WHERE (fn = 'fetch_grade' AND len(string_split(path, '/account')) <= 4)
