@@ -130,6 +130,7 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = 2048, end_id: int =
     ends for nothing, at sentence ends for SENTENCE_CUT, elsewhere (every 64 tokens of a stretch without
     sentence ends) for FREE_CUT; a padded token costs 1.
 
+    Added tokens of the vocabulary that a text holds are one id each, as in the vocabulary's library.
     Null text is empty (such a document is its end id); a null doc_id stays null; repeated rows are packed
     each; an empty table gives no rows; other columns are ignored.
     """
@@ -146,7 +147,7 @@ def pack(docs: DataFrame, tokenizer_path: str, window: int = 2048, end_id: int =
 
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                stream.add(doc_id, np.concatenate((encoder.encode(text.as_py() or ""), tail)))
+                stream.add(doc_id, np.concatenate((encoder.encode_as_library(text.as_py() or ""), tail)))
                 if stream.size >= chunk_tokens and (rows := list(stream.flush(False))):
                     yield out(rows)
         if rows := list(stream.flush(True)):

@@ -175,6 +175,22 @@ def test_packing_covers_all_ids(spark, docs, empty):
     assert max(sizes.values()) <= 64 and packing.pack(empty, path).count() == 0
 
 
+def test_packing_ids_of_added_tokens(spark):
+    from tokenizers import Tokenizer
+
+    path = public_path("byte_bpe_50k.json")
+    library, encoder = Tokenizer.from_file(path), ByteEncoder(path)
+    end = "<|endoftext|>"
+    texts = [end, f"a {end} b.", f"  {end}  \n\n{end}{end} x", f"<|endoftext{end}|>", "<|endoftext|", f"It's{end}'s 12 漢字\t", end * 100 + "tail", *(t for t in ODD if t)]
+    want = [np.array(library.encode(t, add_special_tokens=False).ids, "<u4") for t in texts]
+    for t, ids in zip(texts, want, strict=True):
+        assert encoder.encode_as_library(t).tolist() == ids.tolist()
+    assert encoder.encode(end).tolist() != [50256]  # the chat format reads it as plain text
+    for r in packing.pack(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), path, window=64).collect():
+        ids = np.append(want[r["doc_id"]], 1).astype("<u4")
+        assert r["doc_tokens"] == len(ids) and r["ids_crc32"] == zlib.crc32(ids[r["start"]:r["start"] + r["length"]].tobytes())
+
+
 def test_plan_cuts_is_optimal():
     rng = np.random.default_rng(2)
     for _ in range(30):
