@@ -18,10 +18,14 @@ ORACLE_SQL = None
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in one of the known languages; those without any letter are rejected."""
+    """Documents that the classifier, learned from the labelled rows, puts in one of their languages; those that no language
+    claims, and those without any letter, are rejected. Without labelled rows there is no language to tell: documents with a
+    letter stay."""
     model = language_id.train(docs)
-    told = language_id.identify(docs, model)
-    return told.filter(F.col("lang_pred") != language_id.UNKNOWN).select(*docs.columns) if model else docs
+    if model is None:
+        return docs.filter(F.col("text").rlike(r"\p{L}"))
+    told = language_id.identify(docs, model, reject=True)
+    return told.filter(F.col("lang_pred") != language_id.UNKNOWN).select(*docs.columns)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

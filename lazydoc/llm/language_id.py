@@ -48,6 +48,7 @@ class KernelModel:
     languages: list[str]
     landmarks: np.ndarray  # float32, a row a landmark, scaled to length one
     weights: np.ndarray  # landmark kernel values and a constant -> a score for each language
+    least: float = -np.inf  # a text whose best language scores less is in none of them
 
     def scores(self, bits: np.ndarray) -> np.ndarray:
         rows = bits.astype(np.float32)
@@ -77,6 +78,28 @@ def fit(bits: np.ndarray, languages: list[str], landmarks: int = 96, ridge: floa
     return KernelModel(names, np.ascontiguousarray(chosen), full.astype(np.float32))
 
 
+def least_score(bits: np.ndarray, languages: list[str], landmarks: int = 96, lost: float = 0.001) -> float:
+    """The score that all but ``lost`` of the rightly told rows reach when a model of the other half of the rows tells
+    them, but at most a third of the way from all languages being level (the scores' sum is fixed) to a sure 1. Minus
+    infinity if a half lacks a language. With one language every text scores 1, so none is rejected."""
+    label = np.array(languages)
+    half = np.zeros(len(label), int)
+    for name in set(languages):
+        mine = np.flatnonzero(label == name)
+        half[mine] = np.arange(len(mine)) % 2
+    if len(set(label[half == 1])) < len(set(languages)):
+        return -np.inf
+    reached = []
+    for told in (0, 1):
+        model = fit(bits[half != told], label[half != told].tolist(), landmarks)
+        raw = model.scores(bits[half == told])
+        right = np.array(model.languages)[raw.argmax(axis=1)] == label[half == told]
+        reached.append(raw.max(axis=1)[right])
+    found = np.concatenate(reached)
+    level = 2 / len(set(languages)) - 1
+    return min(float(np.quantile(found, lost, method="lower")), level + (1 - level) / 3) if len(found) else -np.inf
+
+
 def _bits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         packed = [np.packbits(presence(t)).tobytes() for t in batch.column(1).to_pylist()]
@@ -98,13 +121,17 @@ def train(docs: DataFrame, allowed=None, per_language: int = 256, landmarks: int
     if not got:
         return None
     bits = np.unpackbits(np.array([np.frombuffer(b, np.uint8) for _, _, b in got]), axis=1).astype(bool)
-    return fit(bits, [x for x, _, _ in got], landmarks)
+    languages = [x for x, _, _ in got]
+    model = fit(bits, languages, landmarks)
+    model.least = least_score(bits, languages, landmarks)
+    return model
 
 
-def identify(docs: DataFrame, model: KernelModel | None, text: str = "text", block: int = 128) -> DataFrame:
+def identify(docs: DataFrame, model: KernelModel | None, text: str = "text", block: int = 128, reject: bool = False) -> DataFrame:
     """Adds ``lang_pred`` and ``score`` (0 to 1: how far the best language leads, 0.5 if all are level) to every row.
 
     Null texts and texts without a letter are ``und`` with score 0, and so is everything if nothing could be learned.
+    With ``reject``, texts whose best language scores less than the model's ``least`` are ``und`` with score 0, too.
     Whole texts are read; ties go to the first language by name; columns of these names are replaced, others pass.
     """
     out, schema = appended(docs, {"lang_pred": "string", "score": "double"})
@@ -123,8 +150,9 @@ def identify(docs: DataFrame, model: KernelModel | None, text: str = "text", blo
                 top = raw[np.arange(len(part)), best]
                 raw[np.arange(len(part)), best] = -np.inf
                 second = raw.max(axis=1) if raw.shape[1] > 1 else np.full(len(part), -1.0)
-                for i, b, s in zip(part, best, np.clip(0.5 + (top - second) / 4, 0, 1), strict=True):
-                    names[i], scores[i] = known.languages[b], s
+                for i, b, s, claimed in zip(part, best, np.clip(0.5 + (top - second) / 4, 0, 1), top >= known.least, strict=True):
+                    if claimed or not reject:
+                        names[i], scores[i] = known.languages[b], s
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(names, pa.string()), pa.array(scores)], [*batch.schema.names, "lang_pred", "score"])
 
     return out.mapInArrow(run, schema)

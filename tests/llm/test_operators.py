@@ -83,6 +83,21 @@ def test_language(spark, docs, empty):
     assert language_id.train(empty) is None and language_id.identify(docs, None).filter("lang_pred <> 'und'").isEmpty()
 
 
+def test_language_stage_rejects_what_no_language_claims(spark):
+    import corpus_pipeline
+
+    rng = np.random.default_rng(3)
+    said = {"en": "the house is on hill and we go there with them for of to in that it was".split(), "de": "das haus steht auf dem berg und wir gehen mit ihnen nach den von zu ist nicht".split()}
+    clean = [(i, " ".join(rng.choice(said[g], 40)), g, None, 0, "") for i, g in enumerate(["en", "de"] * 60)]
+    odd = ["".join(rng.choice(list("qxzjvkwy "), 200)), "Привет как дела мой друг сегодня хорошая погода", "漢字漢字 漢字漢字", "12 34 !!", None, ""]
+    rows = clean + [(1000 + i, t, None, None, 0, "") for i, t in enumerate(odd)]
+    kept = {r["doc_id"] for r in corpus_pipeline.language(spark, spark.createDataFrame(rows, DOCS), "").collect()}
+    assert kept == {r[0] for r in clean}
+    unlabelled = spark.createDataFrame([(r[0], r[1], None, *r[3:]) for r in rows], DOCS)
+    kept = {r["doc_id"] for r in corpus_pipeline.language(spark, unlabelled, "").collect()}
+    assert kept == {r[0] for r in clean} | {1000, 1001, 1002}
+
+
 def test_mixing_lm_base_score(spark, docs, empty):
     got = {r["doc_id"]: r for r in mixing_lm.score_documents(docs, F.col("doc_id") % 3 == 2).collect()}
     train = [w for i, t in enumerate(ODD) if i % 3 != 2 for w in [*(t or "").encode().lower().split(), b""]]
