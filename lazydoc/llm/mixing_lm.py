@@ -1,30 +1,25 @@
-"""Language-model scoring by logistic context mixing of bit predictors.
-
-A text is its words, each followed by one space, and an end, written as an empty word. Bytes are coded bit by bit.
-Four predictors, each a table of bit counts under a hashed context (one, two and three bytes back over all words, and
-the word so far over the FREQUENT most frequent words), are mixed in the logistic domain by weights that a gate chooses (how much the two longest contexts have been
-seen, and the place in the word); an adaptive stage then refines the mixed probability by what happened before at
-about that probability under the same partial byte. Contexts end at the word, so a word's spelling costs the
-same everywhere and is worked out once for each distinct word of the corpus.
-
-The mixed predictors are taught to spell new words: each distinct training word counts once, and its bits are
-predicted from the counts without itself. A first decision says whether a word is spelled or recalled from the dictionary
-of all training words, which grows with the corpus: P(word) = recall * c / N + (1 - recall) * P(spelling), a mixture of
-two distributions over words and so one itself. 1 - recall is the share of training tokens that occur once, which
-estimates how many tokens of a new text are new.
-
-Within a text the words' probabilities then adapt to the words already read: after n words, k of them w, the next is w with
-probability (a * P(w) + k) / (a + n). The texts' orders of words are alike under this, so counts suffice. The adaptation
-rates STRENGTHS, and none at all, are mixed by their probabilities of the whole text.
-
-Everything is learned from all training documents, weights and refinement online over all their words, averaged over the parts.
+"""Language-model scoring by logistic context mixing of online bit predictions.
+
+A text is its words, A-Z lowered, each followed by one space, and an end, a lone space. Its bits are predicted one after the other,
+in reading order, by four predictors, each a pair of bit counts under a context:
+
+- the word before and the word so far, over all training tokens;
+- the word so far, over all training tokens;
+- the two bytes before, across words, over all training tokens;
+- the four bytes before, across words, over what was read of this text.
+
+They are mixed in the logistic domain by weights that a gate chooses (how much the first two contexts have been seen); a second
+stage then refines the mixed probability by what happened before at about that probability. Every text starts from the
+same weights and refinement, and both are updated while it is read, after every SEGMENT bits.
+
+Nothing is hashed into slots or bounded: counts under words are found where all words of one context lie side by side in a
+partition, and are joined to the texts' distinct pairs of words. The driver gathers only counts under two bytes, of
+which there are no more than 2^24 whatever the corpus.
 """
 
 from __future__ import annotations
 
 import math
-import uuid
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,280 +29,116 @@ from pyspark.sql import functions as F
 
 from ._shared import staged
 
-_U = np.uint64
-TABLE_BITS = (16, 18, 20)
-FREQUENT = 1 << 16  # words in the table of the longest context, whose size is so bounded
-PREFIX_BITS = 22
-_FIRST = np.concatenate(([0], np.cumsum([1 << b for b in TABLE_BITS])))
-SLOTS = int(_FIRST[-1])
-SEGMENT = 1 << 14
-PIECE = 24  # longer words are walked in pieces of so many bytes
-GATES = 6 * 4 * 3
-INPUTS = len(TABLE_BITS) + 2
-LEVELS = 49  # half a unit of the logistic domain apart
-_RATE = 0.3
+END = b" "
+SEGMENT = 256
+INPUTS = 5
+GATES = 5 * 4
+LEVELS = 33  # half a unit of the logistic domain apart
+ROWS = 100_000  # rows in step when paths are counted
 STRENGTHS = (16.0, 64.0, 256.0, 1024.0, 4096.0)
+_RATE = 0.3
 
 
-class _Walk:
-    """The bits of a list of words (with their ends), many words in step: yields for each bit of each place the rows'
-    slots in three tables and the hash for the fourth, the bits, the rows, the partial bytes and the places."""
-
-    def __init__(self, words: list[bytes]):
-        sizes = np.fromiter((len(w) + 1 for w in words), np.int64, len(words))
-        self.raw = np.frombuffer(b" ".join(words) + b" ", np.uint8)
-        begins = np.cumsum(sizes) - sizes
-        parts = -(-sizes // PIECE)
-        owner = np.repeat(np.arange(len(words)), parts)
-        nth = np.arange(len(owner)) - np.repeat(np.cumsum(parts) - parts, parts)
-        start = begins[owner] + nth * PIECE
-        length = np.minimum(PIECE, begins[owner] + sizes[owner] - start)
-        order = np.argsort(-length, kind="stable")
-        self.owner, self.start, self.length, self.word = owner[order], start[order], length[order], begins[owner][order]
-
-    def __iter__(self):
-        raw = self.raw
-        active = np.searchsorted(-self.length, -np.arange(1, int(self.length[0]) + 1), side="right") if len(self.length) else []
-
-        def back(k: int, at: np.ndarray, m: int) -> np.ndarray:
-            inside = at - k >= self.word[:m]
-            return np.where(inside, raw[np.maximum(at - k, 0)], 0).astype(np.uint64)
-
-        so_far = None
-        for place, m in enumerate(active):
-            m = int(m)
-            at = self.start[:m] + place
-            b1, b2, b3 = (back(k, at, m) for k in (1, 2, 3))
-            tail = (b3 << _U(16) | b2 << _U(8) | b1) + _U(1)
-            if so_far is None:
-                so_far = np.where(self.start[:m] == self.word[:m], _U(0x51ED270B), tail * _U(0x9E3779B97F4A7C15) + _U(3))
-            else:
-                so_far = (so_far[:m] + b1 + _U(1)) * _U(0xD6E8FEB86659FD93)
-                so_far ^= so_far >> _U(29)
-            deep = self.start[:m] + place - self.word[:m]
-            seeds = (b1 << _U(8), (b2 << _U(8) | b1) * _U(0xC2B2AE3D27D4EB4F), tail * _U(0xA24BAED4963EE407), so_far)
-            byte = raw[at].astype(np.uint64)
-            node = np.ones(m, np.uint64)
-            for bit in range(7, -1, -1):
-                slots = [seeds[0] + node]
-                for k in (1, 2, 3):
-                    h = (seeds[k] + node) * _U(0xFF51AFD7ED558CCD)
-                    h = (h ^ (h >> _U(31))) * _U(0xC4CEB9FE1A85EC53)
-                    slots.append((h >> _U(64 - TABLE_BITS[k])) + _U(int(_FIRST[k])) if k < 3 else h)
-                taken = byte >> _U(bit) & _U(1)
-                yield [*(s.astype(np.int64) for s in slots[:3]), slots[3]], taken.astype(np.float32), self.owner[:m], node.astype(np.int64), deep
-                node = node << _U(1) | taken
-
-
-def _stretch(p: np.ndarray) -> np.ndarray:
-    return np.log(p / (1 - p))
-
-
-def _inputs(zeros: list[np.ndarray], ones: list[np.ndarray], deep: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The predictors' stretched probabilities (and a constant), and the gate."""
-    out = np.empty((INPUTS, len(deep)), np.float32)
-    seen = []
-    for k in range(INPUTS - 1):
-        out[k] = np.log((ones[k] + 0.05) / (zeros[k] + 0.05))
-        seen.append(zeros[k] + ones[k])
-    np.clip(out[:-1], -14, 14, out=out[:-1])
-    out[-1] = 0.3
-    longest = np.searchsorted(np.array([0.5, 1.5, 3.5, 15.5, 127.5]), seen[3])
-    middle = np.searchsorted(np.array([0.5, 7.5, 127.5]), seen[2])
-    return out, (longest * 4 + middle) * 3 + np.minimum(deep, 2)
-
-
-def _level(p: np.ndarray, node: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The refinement's cell just below ``p``, and how far ``p`` is on the way to the next."""
-    at = np.clip((_stretch(p) + 12) * 2, 0, LEVELS - 1.001)
-    low = at.astype(np.int64)
-    return node * LEVELS + low, at - low
-
-
-def _refined(p: np.ndarray, node: np.ndarray, refine: np.ndarray | None) -> np.ndarray:
-    if refine is None:
-        return p
-    low, way = _level(p, node)
-    return (p + refine[low] * (1 - way) + refine[low + 1] * way) / 2
-
-
-def _start_weights() -> np.ndarray:
-    out = np.full((GATES, INPUTS), 0.2, np.float32)
-    for gate in range(GATES):
-        out[gate, 3] = 0.0 if gate // 12 == 0 else 0.6
-    return out
-
-
-def _mixed(weights: np.ndarray, inputs: np.ndarray, gate: np.ndarray) -> np.ndarray:
-    raw = np.einsum("km,mk->m", inputs, weights[gate])
-    return np.clip(1 / (1 + np.exp(-np.clip(raw, -16, 16))), 1e-7, 1 - 1e-7)
-
+def _words_bits(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The bits of all words, and each word's number of bits."""
+    return np.unpackbits(np.frombuffer(b"".join(words), np.uint8)), np.fromiter((8 * len(w) for w in words), np.int64, len(words))
+
+
+def path_counts(group: np.ndarray, words: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For every row, how many tokens of its group share its word's first 0, 1, 2, ... bits: all rows' paths in one array, and
+    where each begins. Rows are sorted by group and word, and words end in their space, so none begins another."""
+    bits, sizes = _words_bits(words)
+    first = np.cumsum(sizes) - sizes
+    begins = first + np.arange(len(words))
+    out = np.repeat(counts, sizes + 1).astype(np.uint32)  # right where no other row shares the bits
+    rows = np.arange(len(words))
+    run = np.cumsum(np.concatenate(([0], group[1:] != group[:-1])))
+    depth = 0
+    while True:
+        stay = (np.bincount(run) > 1)[run]
+        rows, run = rows[stay], run[stay]
+        if not len(rows):
+            return out, np.append(begins, len(out))
+        run = np.cumsum(np.concatenate(([0], run[1:] != run[:-1])))
+        out[begins[rows] + depth] = np.bincount(run, counts[rows])[run]
+        bit = bits[first[rows] + depth]
+        run = np.cumsum(np.concatenate(([0], (run[1:] != run[:-1]) | (bit[1:] != bit[:-1]))))
+        depth += 1
+
+
+def packed(path: np.ndarray, at: np.ndarray) -> list[bytes]:
+    """Each row's path as the depths where its count changes, and the counts there."""
+    change = np.concatenate(([True], path[1:] != path[:-1]))
+    change[at[:-1]] = True
+    where = np.flatnonzero(change)
+    raw = np.stack((where - np.repeat(at[:-1], np.add.reduceat(change, at[:-1])), path[where]), axis=1).astype(np.uint32).tobytes()
+    ends = (8 * np.concatenate(([0], np.cumsum(np.add.reduceat(change.astype(np.int64), at[:-1]))))).tolist()
+    return [raw[a:b] for a, b in zip(ends, ends[1:], strict=False)]
+
+
+def unpacked(rows: list[bytes], lengths: np.ndarray) -> np.ndarray:
+    """All rows' paths, whose ``lengths`` are given, in one array."""
+    both = np.frombuffer(b"".join(rows), np.uint32).reshape(-1, 2)
+    n = np.fromiter((len(r) // 8 for r in rows), np.int64, len(rows))
+    where = both[:, 0] + np.repeat(np.cumsum(lengths) - lengths, n)
+    return np.repeat(both[:, 1], np.diff(np.append(where, lengths.sum())))
+
+
+def _paths(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sorted (key, word, c) -> key, word, c, path. Groups are whole in a partition; few rows beyond a group are held."""
+    keys, words, counts = [], [], []
+
+    def out(n: int) -> pa.RecordBatch:
+        number = np.cumsum([0, *(a != b for a, b in zip(keys[1:n], keys[:n - 1], strict=True))])
+        path, at = path_counts(number, words[:n], np.array(counts[:n], np.float64))
+        paths = packed(path, at)
+        made = pa.RecordBatch.from_arrays([pa.array(keys[:n], pa.binary()), pa.array(words[:n], pa.binary()), pa.array(counts[:n], pa.int64()), pa.array(paths, pa.binary())], ["key", "word", "c", "path"])
+        del keys[:n], words[:n], counts[:n]
+        return made
 
-def _batched(batches: Iterator[pa.RecordBatch], size: int):
     for batch in batches:
-        words, counts = batch.column(0).to_pylist(), batch.column(1).to_numpy(zero_copy_only=False)
-        for a in range(0, len(words), size):
-            yield words[a:a + size], counts[a:a + size]
-
-
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Bit counts of a part of the words, as compressed segments of the tables."""
-    import zstandard
-
-    tables = np.zeros((2, SLOTS), np.float32)
-    some = False
-    for words, counts in _batched(batches, 20_000):
-        some = True
-        slots: list[list[np.ndarray]] = [[], []]
-        mass: list[list[np.ndarray]] = [[], []]
-        held = 0
-
-        def add() -> None:
-            for side in (0, 1):
-                if slots[side]:
-                    tables[side] += np.bincount(np.concatenate(slots[side]), np.concatenate(mass[side]), SLOTS).astype(np.float32)
-                slots[side], mass[side] = [], []
-
-        for where, bits, owner, _, _ in _Walk(words):
-            c, one = counts[owner].astype(np.float64), bits > 0  # each word has the count 1 here
-            for s in where[:3]:
-                for side, pick in ((0, ~one), (1, one)):
-                    slots[side].append(s[pick])
-                    mass[side].append(c[pick])
-            held += 3 * len(c)
-            if held > 4_000_000:
-                add()
-                held = 0
-        add()
-    if some:
-        packer = zstandard.ZstdCompressor(level=1)
-        for i in range(0, SLOTS, SEGMENT):
-            part = tables[:, i:i + SEGMENT]
-            if part.any():
-                yield pa.RecordBatch.from_arrays([pa.array([i // SEGMENT], pa.int32()), pa.array([packer.compress(part.tobytes())], pa.binary())], ["segment", "counts"])
-
-
-def _add_segments(table: pa.Table) -> pa.Table:
-    import zstandard
-
-    total, unpack = 0.0, zstandard.ZstdDecompressor()
-    for raw in table.column("counts"):
-        total = total + np.frombuffer(unpack.decompress(raw.as_py()), np.float32)
-    packed = zstandard.ZstdCompressor(level=3).compress(total.astype(np.float32).tobytes())
-    return pa.table({"segment": table.column("segment")[:1], "counts": pa.array([packed], pa.binary())})
-
-
-_add_segments.__annotations__ = {"table": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
-
-
-class _Tables:
-    """Bit counts by context: three dense tables, and one of tagged slots built from the frequent words."""
-
-    def __init__(self, segments, frequent: list[tuple[bytes, int]]):
-        import zstandard
-
-        self.dense = np.zeros((2, SLOTS), np.float32)
-        for segment, raw in segments:
-            part = np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), np.float32).reshape(2, -1)
-            self.dense[:, segment * SEGMENT:segment * SEGMENT + part.shape[1]] = part
-        self.least = min((c for _, c in frequent), default=0)
-        keys, mass, ones = [], [], []
-        for a in range(0, len(frequent), 20_000):
-            for where, bits, owner, _, _ in _Walk([w for w, _ in frequent[a:a + 20_000]]):
-                keys.append(where[3])
-                mass.append(np.ones(len(owner)))
-                ones.append(bits)
-        self.counts = np.zeros((2, 1 << PREFIX_BITS), np.float32)
-        self.tag = np.zeros(1 << PREFIX_BITS, np.uint16)
-        if keys:
-            unique, at = np.unique(np.concatenate(keys), return_inverse=True)
-            total, one = (np.bincount(at, np.concatenate(x), len(unique)) for x in (mass, ones))
-            order = np.argsort(total, kind="stable")  # where two contexts meet in a slot the heavier stays
-            slot = (unique[order] >> _U(64 - PREFIX_BITS)).astype(np.int64)
-            self.counts[0, slot], self.counts[1, slot] = (total - one)[order], one[order]
-            self.tag[slot] = (unique[order] & _U(0xFFFF)).astype(np.uint16)
-
-    def read(self, where: list[np.ndarray]) -> tuple[list[np.ndarray], list[np.ndarray]]:
-        slot = (where[3] >> _U(64 - PREFIX_BITS)).astype(np.int64)
-        own = self.tag[slot] == (where[3] & _U(0xFFFF)).astype(np.uint16)
-        return [[*(self.dense[side][s] for s in where[:3]), np.where(own, self.counts[side][slot], 0)] for side in (0, 1)]
-
-
-_READY: dict[str, _Tables] = {}
-
-
-def _tables(shared) -> _Tables:
-    """The tables of a broadcast value, built once for each Python worker."""
-    name, segments, frequent = shared.value
-    if name not in _READY:
-        _READY.clear()
-        _READY[name] = _Tables(segments, frequent)
-    return _READY[name]
-
-
-def _learn(shared):
-    """Online passes over a part of the words: gated weights, then what the refinement has seen."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tables = _tables(shared)
-        weights = _start_weights()
-        mass = np.zeros(GATES)
-        known = np.full((INPUTS, GATES), 100.0)
-        seen = np.zeros((2, 256 * LEVELS))
-        for words, counts in _batched(batches, 2_000):
-            for where, bits, owner, node, deep in _Walk(words):
-                zeros, ones = tables.read(where)
-                inside = [1, 1, 1, counts[owner] >= tables.least]  # is the word in the table?
-                n0 = [np.maximum(z - (1 - bits) * i, 0) for z, i in zip(zeros, inside, strict=True)]
-                n1 = [np.maximum(o - bits * i, 0) for o, i in zip(ones, inside, strict=True)]
-                x, gate = _inputs(n0, n1, deep)
-                p = _mixed(weights, x, gate)
-                low, way = _level(p, node)
-                for cell, near in ((low, 1 - way), (low + 1, way)):
-                    seen[0] += np.bincount(cell, near, len(seen[0]))
-                    seen[1] += np.bincount(cell, near * bits, len(seen[1]))
-                total = np.bincount(gate, minlength=GATES)
-                error = bits - p
-                steep = p * (1 - p)
-                for k in range(INPUTS):  # steps shrink as a weight has seen more
-                    known[k] += np.bincount(gate, steep * x[k] * x[k], GATES)
-                    step = _RATE * np.bincount(gate, error * x[k], GATES) / known[k]
-                    weights[:, k] += np.clip(step, -0.05, 0.05).astype(np.float32)
-                mass += total
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(np.concatenate((np.arange(GATES), GATES + np.flatnonzero(seen[0]))).astype(np.int32)),
-             pa.array(np.concatenate((mass, seen[0][seen[0] > 0]))),
-             pa.array([*(weights.astype(np.float64) * mass[:, None]).tolist(), *([v] for v in seen[1][seen[0] > 0].tolist())], pa.list_(pa.float64()))], ["cell", "mass", "sums"])
-
-    return run
-
-
-def _cost(shared, weights: np.ndarray, refine: np.ndarray | None, recall: float, tokens: int):
-    """Bits of each word: recalled in proportion to its training count, or spelled."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tables = _tables(shared)
-        for batch in batches:
-            words = batch.column(0).to_pylist()
-            bits = np.zeros(len(words))
-            for a in range(0, len(words), 20_000):
-                part = words[a:a + 20_000]
-                for where, taken, owner, node, deep in _Walk(part):
-                    x, gate = _inputs(*tables.read(where), deep)
-                    p = _mixed(weights, x, gate)
-                    p = _refined(p, node, refine)
-                    bits[a:a + len(part)] += np.bincount(owner, -np.log2(np.where(taken > 0, p, 1 - p)), len(part))
-            with np.errstate(divide="ignore"):
-                recalled = np.log2(recall * batch.column(1).to_numpy(zero_copy_only=False) / max(tokens, 1))
-            bits = -np.logaddexp2(recalled, np.log2(1 - recall) - bits)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(bits)], [*batch.schema.names, "bits"])
-
-    return run
+        for held, column in zip((keys, words, counts), batch.columns, strict=True):
+            held += column.to_pylist()
+        if len(keys) >= ROWS:
+            n = len(keys)
+            while n and keys[n - 1] == keys[-1]:
+                n -= 1
+            if n:
+                yield out(n)
+    if keys:
+        yield out(len(keys))
+
+
+def _byte_nodes(before: np.ndarray, raw: np.ndarray) -> np.ndarray:
+    """For every bit, the context and the partial byte that predict it, as one number."""
+    node = (np.uint8(1) << np.arange(8, dtype=np.uint8))[None, :] | (raw[:, None] >> (8 - np.arange(8)).astype(np.uint8))
+    return ((before.astype(np.uint64) << np.uint64(8))[:, None] | node).ravel()
+
+
+def _two_before(prevs: list[bytes], words: list[bytes]) -> np.ndarray:
+    """The two bytes before every byte of ``words``, each after its ``prevs``."""
+    joined = np.frombuffer(b"".join(p[-2:].rjust(2, b"\0") + w for p, w in zip(prevs, words, strict=True)), np.uint8).astype(np.uint32)
+    sizes = np.fromiter((len(w) for w in words), np.int64, len(words))
+    at = np.arange(int(sizes.sum())) + 2 * np.repeat(np.arange(1, len(words) + 1), sizes)
+    return joined[at - 2] << np.uint32(8) | joined[at - 1]
+
+
+def _byte_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs (key, word, c) -> counts of bits under two bytes."""
+    for batch in batches:
+        prevs, words = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+        if not words:
+            continue
+        bits, sizes = _words_bits(words)
+        nodes = _byte_nodes(_two_before(prevs, words), np.frombuffer(b"".join(words), np.uint8))
+        mass = np.repeat(batch.column(2).to_numpy(zero_copy_only=False).astype(np.float64), sizes)
+        unique, at = np.unique(nodes, return_inverse=True)
+        yield pa.RecordBatch.from_arrays([pa.array(unique.astype(np.int64)), pa.array(np.bincount(at, mass).astype(np.int64)), pa.array(np.bincount(at, mass * bits).astype(np.int64))], ["node", "n", "ones"])
 
 
 def _blocks(size: int):
-    """Documents in blocks of about ``size`` bytes: the block's distinct words with their training counts, and each
-    document's (word, count) pairs in compressed arrays."""
+    """Documents in blocks of about ``size`` bytes: the block's distinct pairs of words with their training counts, and
+    each document's pairs in their order, in a compressed array."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
@@ -315,55 +146,78 @@ def _blocks(size: int):
 
         packer = zstandard.ZstdCompressor(level=3)
         number = TaskContext.get().partitionId() << 32
-        local: dict[bytes, int] = {}
+        local: dict[tuple[bytes, bytes], int] = {}
         learned: list[int] = []
-        ids, held, starts, n_bytes = [], [], [0], []
-        places: list[np.ndarray] = []
-        times: list[np.ndarray] = []
+        ids, held, starts, order = [], [], [0], []
         filled = 0
 
         def out() -> pa.RecordBatch:
             nonlocal number
             number += 1
-            made = pa.RecordBatch.from_arrays(
-                [pa.array([number - 1]), pa.array([ids], pa.list_(pa.int64())), pa.array([held], pa.list_(pa.bool_())), pa.array([starts], pa.list_(pa.int32())), pa.array([n_bytes], pa.list_(pa.int64())),
-                 pa.array([packer.compress(np.concatenate(places).astype(np.uint32).tobytes())], pa.binary()), pa.array([packer.compress(np.concatenate(times).astype(np.uint32).tobytes())], pa.binary()),
-                 pa.array([list(local)], pa.list_(pa.binary())), pa.array([learned], pa.list_(pa.int64()))],
-                ["block", "ids", "held", "starts", "n_bytes", "places", "times", "words", "learned"])
-            return made
+            names: dict[bytes, int] = {}
+            named = [names.setdefault(w, len(names)) for p in local for w in p]
+            packs = [packer.compress(x) for x in (*(np.array(x, np.uint32).tobytes() for x in (order, named, learned)), b"".join(names))]
+            return pa.RecordBatch.from_arrays(
+                [pa.array([number - 1]), pa.array([ids], pa.list_(pa.int64())), pa.array([held], pa.list_(pa.bool_())), pa.array([starts], pa.list_(pa.int32())), *(pa.array([x], pa.binary()) for x in packs)],
+                ["block", "ids", "held", "starts", "places", "named", "learned", "names"])
 
         for batch in batches:
             for doc, text, is_held in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                found = Counter((text or b"").lower().split())
-                found[b""] = 1
-                at = [local.setdefault(w, len(local)) for w in found]
+                words = [w + END for w in (text or b"").lower().split()] + [END]
+                at = [local.setdefault(p, len(local)) for p in zip([END, *words], words, strict=False)]
                 learned += [0] * (len(local) - len(learned))
-                n = list(found.values())
                 if not is_held:
-                    for i, k in zip(at, n, strict=True):
-                        learned[i] += k
-                places.append(np.array(at))
-                times.append(np.array(n))
+                    for i in at:
+                        learned[i] += 1
+                order += at
                 ids.append(doc)
                 held.append(bool(is_held))
-                starts.append(starts[-1] + len(at))
-                n_bytes.append(sum(map(int.__mul__, map(len, found), n)) + sum(n))
+                starts.append(len(order))
                 filled += len(text or b"") + 64
                 if filled >= size:
                     yield out()
-                    local, learned, ids, held, starts, n_bytes, places, times, filled = {}, [], [], [], [0], [], [], [], 0
+                    local, learned, ids, held, starts, order, filled = {}, [], [], [], [0], [], 0
         if ids:
             yield out()
 
     return run
 
 
-_BLOCK = "block long, ids array<long>, held array<boolean>, starts array<int>, n_bytes array<long>, places binary, times binary, words array<binary>, learned array<long>"
+_BLOCK = "block long, ids array<long>, held array<boolean>, starts array<int>, places binary, named binary, learned binary, names binary"
 _RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
+def _numbers(pack: bytes) -> np.ndarray:
+    import zstandard
+
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(pack), np.uint32).astype(np.int64)
+
+
+def _pairs_of(named: bytes, names: bytes) -> tuple[list[bytes], list[bytes]]:
+    """A block's distinct pairs: the words before, and the words. Each name ends in the only space it holds."""
+    import zstandard
+
+    each = [w + END for w in zstandard.ZstdDecompressor().decompress(names)[:-1].split(END)]
+    at = _numbers(named).tolist()
+    return [each[i] for i in at[::2]], [each[i] for i in at[1::2]]
+
+
+def _listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Blocks -> their distinct pairs, a row each, in slices."""
+    for batch in batches:
+        for block, named, learned, names in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            keys, words = _pairs_of(named, names)
+            n = _numbers(learned)
+            for a in range(0, len(keys), 8192):
+                part = slice(a, a + 8192)
+                size = len(keys[part])
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.full(size, block)), pa.array(np.arange(a, a + size)), pa.array(keys[part], pa.binary()), pa.array(words[part], pa.binary()), pa.array(n[part])], ["block", "at", "key", "word", "n"])
+
+
 def _adapted(places: np.ndarray, times: np.ndarray, starts: np.ndarray, bits: np.ndarray) -> np.ndarray:
-    """Bits of each text, from its distinct words' ``places`` in ``bits`` and how many ``times`` each occurs."""
+    """Bits of each text under word counts that adapt within it, whatever the order: the former model's, which a test
+    holds. No score uses it."""
     kinds = np.diff(np.append(starts, len(places)))
     first, plain, n = (np.add.reduceat(x, starts) for x in (bits[places], times * bits[places], times))
     more = times - 1
@@ -377,68 +231,168 @@ def _adapted(places: np.ndarray, times: np.ndarray, starts: np.ndarray, bits: np
     return math.log2(1 + len(STRENGTHS)) - total
 
 
-def _scores(tokens: int, distinct: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import zstandard
+def _stretched(n: np.ndarray, ones: np.ndarray, least: float) -> np.ndarray:
+    return np.log((ones + least) / (n - ones + least)).astype(np.float32)
+
+
+def _read_before(nodes: np.ndarray, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """How often each bit's node came before it, and how often with a one."""
+    order = np.argsort(nodes, kind="stable")
+    ranked, taken = nodes[order], bits[order].astype(np.int64)
+    new = np.flatnonzero(np.concatenate(([True], ranked[1:] != ranked[:-1])))
+    sizes = np.diff(np.append(new, len(order)))
+    ones = np.cumsum(taken) - taken
+    n, found = np.empty(len(order), np.float32), np.empty(len(order), np.float32)
+    n[order] = np.arange(len(order)) - np.repeat(new, sizes)
+    found[order] = ones - np.repeat(ones[new], sizes)
+    return n, found
+
+
+def read_online(x: np.ndarray, gate: np.ndarray, bits: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Bits that each text costs: ``x`` (an input a row), ``gate`` and ``bits`` hold the texts' bits one after the other, from
+    ``starts``. Texts are read side by side; each has weights and a refinement of its own, which begin alike."""
+    sizes = np.diff(starts)
+    order = np.argsort(-sizes, kind="stable")
+    begin, sizes = starts[:-1][order], sizes[order]
+    texts = len(order)
+    weights = np.tile(np.array([0.45, 0.4, 0.15, 0.2, 0.0], np.float32)[:, None], (1, texts * GATES))
+    by_gate = weights.reshape(INPUTS, texts, GATES)
+    by_gate[0, :, :4], by_gate[1, :, ::4] = 0.0, 0.0  # contexts that were never seen
+    by_gate[2, :, ::4] = 0.6
+    known = np.full((INPUTS, texts * GATES), 60.0, np.float32)
+    seen = np.full(texts * LEVELS, 30.0)
+    ones = seen * np.tile(1 / (1 + np.exp(-(np.arange(LEVELS) / 2 - 8))), texts)
+    cost = np.zeros(texts)
+    for a in range(0, int(sizes[0]), SEGMENT):
+        m = int(np.searchsorted(-sizes, -a, side="left"))
+        length = np.minimum(SEGMENT, sizes[:m] - a)
+        text = np.repeat(np.arange(m), length)
+        at = np.repeat(begin[:m] + a - (np.cumsum(length) - length), length) + np.arange(len(text))
+        inputs, bit = x[:, at], bits[at]
+        cell = text * GATES + gate[at]
+        raw = np.clip((inputs * weights[:, cell]).sum(axis=0), -15, 15)
+        p = 1 / (1 + np.exp(-raw))
+        place = np.clip((raw + 8) * 2, 0, LEVELS - 1.001)
+        low = place.astype(np.int64)
+        way = place - low
+        low += text * LEVELS
+        refined = (1 - way) * ones[low] / seen[low] + way * ones[low + 1] / seen[low + 1]
+        final = np.clip((p + refined) / 2, 1e-7, 1 - 1e-7)
+        cost[:m] += np.bincount(text, -np.log2(np.where(bit > 0, final, 1 - final)), m)
+        error, steep = bit - p, p * (1 - p)
+        top = m * GATES
+        for k in range(INPUTS):
+            known[k, :top] += np.bincount(cell, steep * inputs[k] * inputs[k], top)
+            weights[k, :top] += np.clip(_RATE * np.bincount(cell, error * inputs[k], top) / known[k, :top], -0.1, 0.1)
+        top = m * LEVELS
+        for side, near in ((low, 1 - way), (low + 1, way)):
+            seen[:top] += np.bincount(side, near, top)
+            ones[:top] += np.bincount(side, near * bit, top)
+    out = np.empty(texts)
+    out[order] = cost
+    return out
 
-        unpack = zstandard.ZstdDecompressor()
+
+def _block_costs(places: np.ndarray, starts: np.ndarray, keys: list[bytes], words: list[bytes], paths: tuple[list[bytes], list[bytes]], nodes) -> tuple[np.ndarray, np.ndarray]:
+    """Bits and bytes of a block's texts."""
+    known, seen, hot = nodes
+    bits, sizes = _words_bits(words)
+    first = np.cumsum(sizes) - sizes
+    pair_x, counted = [], []
+    for found in paths:
+        path = unpacked(found, sizes + 1).astype(np.float32)
+        before = np.arange(len(bits)) + np.repeat(np.arange(len(words)), sizes)
+        n, taken = path[before], path[before + 1]
+        pair_x.append(_stretched(n, np.where(bits > 0, taken, n - taken), 0.05))
+        counted.append(n)
+    raw = np.frombuffer(b"".join(words), np.uint8)
+    asked = _byte_nodes(_two_before(keys, words), raw)
+    at = np.minimum(np.searchsorted(known, asked), max(len(known) - 1, 0))
+    there = known[at] == asked if len(known) else np.zeros(len(asked), bool)
+    pair_x.append(_stretched(np.where(there, seen[at], 0), np.where(there, hot[at], 0), 0.05) if len(known) else np.zeros(len(asked), np.float32))
+    gates = (np.searchsorted(np.array([0.5, 1.5, 7.5, 63.5]), counted[0]) * 4 + np.searchsorted(np.array([0.5, 3.5, 63.5]), counted[1])).astype(np.int64)
+    long = sizes[places]
+    where = np.repeat(first[places] - (np.cumsum(long) - long), long) + np.arange(int(long.sum()))
+    ends = np.concatenate(([0], np.cumsum(long)))[starts]
+    x = np.empty((INPUTS, len(where)), np.float32)
+    for k in range(3):
+        x[k] = pair_x[k][where]
+    text_bits = bits[where].astype(np.float32)
+    whole = raw[where[::8] // 8]
+    doc = np.repeat(np.arange(len(starts) - 1), np.diff(ends) // 8)
+    since = np.arange(len(whole)) - (ends[:-1] // 8)[doc]
+    before = np.zeros(len(whole), np.uint64)
+    for k in range(1, 5):
+        before |= np.where(since >= k, np.roll(whole, k), 0).astype(np.uint64) << np.uint64(8 * (k - 1))
+    n, ones = _read_before(_byte_nodes(doc.astype(np.uint64) << np.uint64(32) | before, whole), text_bits)
+    x[3] = _stretched(n, ones, 0.2)
+    x[4] = 0.3
+    return read_online(x, gates[where], text_bits, ends), np.diff(ends) // 8
+
+
+def _scores(tokens: int, distinct: int, shared):
+    def run(blocks: pa.Table, facts: pa.Table) -> pa.Table:
+        get = {n: blocks.column(n)[0] for n in blocks.schema.names}
+        facts = facts.sort_by("at")
+        count, (pair, word) = facts.column("c").to_numpy(), (facts.column(k).to_pylist() for k in ("pair_path", "word_path"))
+        places = _numbers(get["places"].as_py())
+        starts = get["starts"].values.to_numpy(zero_copy_only=False).astype(np.int64)
+        base = np.log10((count + 1) / (tokens + distinct + 1))[places]
+        plain, known = np.add.reduceat(base, starts[:-1]), np.add.reduceat((count > 0)[places].astype(np.int64), starts[:-1])
+        cost, n_bytes = _block_costs(places, starts, *_pairs_of(get["named"].as_py(), get["names"].as_py()), (pair, word), shared.value)
+        total = np.diff(starts)
+        return pa.Table.from_arrays(
+            [get["ids"].values, get["held"].values, pa.array(total), pa.array(known), pa.array(np.full(len(total), tokens)), pa.array(plain), pa.array(-cost * np.log10(2)), pa.array(cost / n_bytes)],
+            ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"])
+
+    run.__annotations__ = {"blocks": pa.Table, "facts": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
+    return run
+
+
+def _with_lead(shared):
+    """Word paths counted among words of the same two first bytes -> among all words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for r in range(batch.num_rows):
-                get = {n: batch.column(i)[r] for i, n in enumerate(batch.schema.names)}
-                facts = get["facts"].values
-                at = facts.field("at").to_numpy(zero_copy_only=False)
-                count, bits = np.zeros(len(at), np.int64), np.zeros(len(at))
-                count[at], bits[at] = facts.field("c").to_numpy(zero_copy_only=False), facts.field("bits").to_numpy(zero_copy_only=False)
-                places, times = (np.frombuffer(unpack.decompress(get[k].as_py()), np.uint32).astype(np.int64) for k in ("places", "times"))
-                starts = get["starts"].values.to_numpy(zero_copy_only=False)[:-1]
-                base = np.log10((count + 1) / (tokens + distinct + 1))
-                total, known, plain = (np.add.reduceat(x, starts) for x in (times, times * (count > 0)[places], times * base[places]))
-                cost = _adapted(places, times, starts, bits)
-                n_bytes = get["n_bytes"].values.to_numpy(zero_copy_only=False)
-                yield pa.RecordBatch.from_arrays(
-                    [get["ids"].values, get["held"].values, pa.array(total), pa.array(known), pa.array(np.full(len(total), tokens)), pa.array(plain), pa.array(-cost * np.log10(2)), pa.array(cost / n_bytes)],
-                    ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"])
+            # words of the same two bytes share a count up to there, so their own paths only begin to change later
+            paths = [shared.value[w[:2]] + p[8:] for w, p in zip(batch.column(1).to_pylist(), batch.column(3).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(paths, pa.binary())], ["word", "c", "path"])
 
     return run
 
 
-def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 22) -> DataFrame:
+def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 19) -> DataFrame:
     """``docs(doc_id, text)`` -> ``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte``.
 
     Learns from the rows for which ``held_out`` (a Column over ``docs``) does not hold, and scores all. Tokens are the whole
     text's words, A-Z lowered, and one end. base_score: add-one unigram log10 probability; score: the mixing
     model's; bits_per_byte: the model's total bits over the bytes it coded.
 
-    Words are first reduced to blocks' distinct words, so the most frequent word is one row a block in any join or sum.
     Null text is empty (its end only); null ids pass (the column ``held_out`` decides; null counts as held out); repeated rows are
     scored, and learned, each; an empty table gives no rows; other columns are ignored.
     """
-    spark = docs.sparkSession
+    context = docs.sparkSession.sparkContext
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"), F.coalesce(held_out, F.lit(True)).alias("held"))
-    blocks = staged(rows.mapInArrow(_blocks(block_bytes), _BLOCK), "word-blocks")
-    each = blocks.select(F.explode(F.arrays_zip("words", "learned")).alias("x")).select(F.col("x.words").alias("word"), F.col("x.learned").alias("n"))
-    words = staged(each.groupBy("word").agg(F.sum("n").alias("c")), "word-counts")
-    tokens, distinct, once = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0), F.count_if(F.col("c") == 1)).first()
-    taught = words.filter("c > 0")
-    counted = taught.select("word", F.lit(1).alias("c")).mapInArrow(_count, "segment int, counts binary").groupBy("segment").applyInArrow(_add_segments, "segment int, counts binary")
-    # tables of a fixed size, whatever the corpus
-    segments = [(r[0], bytes(r[1])) for r in counted.collect()]
-    frequent = [(bytes(r[0]), r[1]) for r in taught.orderBy(F.desc("c"), "word").limit(FREQUENT).collect()]
-    tables = spark.sparkContext.broadcast((uuid.uuid4().hex, segments, frequent))
-    learned = taught.mapInArrow(_learn(tables), "cell int, mass double, sums array<double>")
-    learned = learned.select("cell", "mass", F.posexplode("sums").alias("k", "v")).groupBy("cell", "k").agg(F.sum("mass").alias("mass"), F.sum("v").alias("v")).collect()
-    weights, refine = _start_weights(), None
-    if learned:
-        refine = np.tile(1 / (1 + np.exp(-(np.arange(LEVELS) / 2 - 12))), 256)
-        for r in learned:
-            if r["cell"] < GATES and r["mass"] > 0:
-                weights[r["cell"], r["k"]] = r["v"] / r["mass"]
-            elif r["cell"] >= GATES:
-                i = r["cell"] - GATES
-                refine[i] = np.clip((r["v"] + 4 * refine[i]) / (r["mass"] + 4), 1e-7, 1 - 1e-7)
-    recall = 1 - (once + 0.5) / (tokens + 1)
-    priced = words.mapInArrow(_cost(tables, weights, refine, recall, int(tokens)), "word binary, c long, bits double").select(F.xxhash64("word").alias("h"), "c", F.col("bits").cast("float"))
-    asked = blocks.select("block", F.posexplode("words").alias("at", "word")).select("block", "at", F.xxhash64("word").alias("h"))
-    facts = asked.join(priced, "h").groupBy("block").agg(F.collect_list(F.struct("at", "c", "bits")).alias("facts"))
-    whole = blocks.select("block", "ids", "held", "starts", "n_bytes", "places", "times").join(facts, "block").drop("block")
-    return whole.mapInArrow(_scores(int(tokens), int(distinct)), _RESULT)
+    blocks = staged(rows.mapInArrow(_blocks(block_bytes), _BLOCK), "pair-blocks")
+    listed = blocks.select("block", "named", "learned", "names").mapInArrow(_listed, "block long, at long, key binary, word binary, n long")
+    pairs = staged(listed.groupBy("key", "word").agg(F.sum("n").alias("c")), "pair-counts")
+    words = staged(pairs.groupBy("word").agg(F.sum("c").alias("c")), "word-counts")
+    tokens, distinct = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0)).first()
+    # by two bytes: bounded, whatever the corpus
+    nodes = pairs.filter("c > 0").mapInArrow(_byte_counts, "node long, n long, ones long").groupBy("node").agg(F.sum("n").alias("n"), F.sum("ones").alias("ones")).collect()
+    found = np.array(sorted(map(tuple, nodes)), np.int64).reshape(-1, 3)
+    shared_nodes = context.broadcast((found[:, 0].astype(np.uint64), found[:, 1].astype(np.float32), found[:, 2].astype(np.float32)))
+    starts = sorted((bytes(r[0]), r[1]) for r in words.groupBy(F.substring("word", 1, 2).alias("k")).agg(F.sum("c")).collect())
+    lead: dict[bytes, bytes] = {}
+    if starts:
+        path, at = path_counts(np.zeros(len(starts), int), [k for k, _ in starts], np.array([c for _, c in starts], np.float64))
+        lead = dict(zip((k for k, _ in starts), packed(path, at), strict=True))
+    shape = "key binary, word binary, c long, path binary"
+    pair_paths = pairs.repartition("key").sortWithinPartitions("key", "word").mapInArrow(_paths, shape).select(F.xxhash64("key", "word").alias("h"), F.col("path").alias("pair_path"))
+    keyed = words.select(F.substring("word", 1, 2).alias("key"), "word", "c")
+    word_paths = keyed.repartition("key").sortWithinPartitions("key", "word").mapInArrow(_paths, shape).mapInArrow(_with_lead(context.broadcast(lead)), "word binary, c long, path binary")
+    word_paths = word_paths.select(F.xxhash64("word").alias("w"), "c", F.col("path").alias("word_path"))
+    asked = listed.select("block", "at", F.xxhash64("key", "word").alias("h"), F.xxhash64("word").alias("w"))
+    facts = asked.join(pair_paths, "h").join(word_paths, "w").select(F.col("block").alias("of"), "at", "c", "pair_path", "word_path")
+    whole = blocks.select("block", "ids", "held", "starts", "places", "named", "names")
+    return whole.groupBy("block").cogroup(facts.groupBy("of")).applyInArrow(_scores(int(tokens), int(distinct), shared_nodes), _RESULT)

@@ -4,6 +4,7 @@ import hashlib
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -110,6 +111,42 @@ def test_mixing_lm_base_score(spark, docs, empty):
     assert mixing_lm.score_documents(empty, F.lit(False)).count() == 0
 
 
+def test_mixing_lm_reads_words_in_their_order(spark):
+    rng = np.random.default_rng(6)
+    words = [f"w{chr(97 + i % 26)}{i}" for i in range(60)]
+    after = {w: [str(x) for x in rng.choice(words, 2, replace=False)] for w in words}
+
+    def text():
+        out = [str(rng.choice(words))]
+        while len(out) < 150:
+            out.append(after[out[-1]][int(rng.integers(2))])
+        return out
+
+    texts = [text() for _ in range(40)]
+    rows = [(i, " ".join(t)) for i, t in enumerate(texts)] + [(100 + i, " ".join(str(x) for x in rng.permutation(t))) for i, t in enumerate(texts[:8])]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r for r in mixing_lm.score_documents(frame, (F.col("doc_id") < 8) | (F.col("doc_id") >= 100)).collect()}
+    for i in range(8):
+        assert got[i]["base_score"] == pytest.approx(got[100 + i]["base_score"]) and got[i]["score"] > got[100 + i]["score"] + 20
+    alone = mixing_lm.score_documents(frame, (F.col("doc_id") < 8) | (F.col("doc_id") >= 100), block_bytes=1).collect()
+    assert all(r["score"] == pytest.approx(got[r["doc_id"]]["score"], rel=1e-4) for r in alone)
+
+
+@pytest.mark.parametrize("step", [1, 40, 100_000])
+def test_mixing_lm_counts_every_word_of_every_context(spark, step, monkeypatch):
+    monkeypatch.setattr(mixing_lm, "ROWS", step)
+    rng = np.random.default_rng(7)
+    rows = sorted({(bytes([97 + int(rng.integers(3))]), bytes(rng.integers(1, 5, int(rng.integers(0, 6))).astype(np.uint8)) + b"\x80" * int(rng.integers(2)) + b" ") for _ in range(300)})
+    counts = rng.integers(0, 5, len(rows)).tolist()
+    batch = pa.RecordBatch.from_arrays([pa.array([k for k, _ in rows]), pa.array([w for _, w in rows]), pa.array(counts)], ["key", "word", "c"])
+    seen = [r for made in mixing_lm._paths(iter([batch.slice(a, 25) for a in range(0, len(rows), 25)])) for r in made.to_pylist()]
+    assert [(r["key"], r["word"], r["c"]) for r in seen] == [(*r, c) for r, c in zip(rows, counts, strict=True)]
+    bits = [np.unpackbits(np.frombuffer(w, np.uint8)).tolist() for _, w in rows]
+    for i, r in enumerate(seen):
+        want = [sum(c for (k, _), c, b in zip(rows, counts, bits, strict=True) if k == r["key"] and b[:n] == bits[i][:n]) for n in range(len(bits[i]) + 1)]
+        assert mixing_lm.unpacked([r["path"]], np.array([len(want)])).tolist() == want
+
+
 def test_mixing_lm_adapts_within_a_text():
     bits = np.array([2.0, 5.0, 1.5, 900.0])
     texts = [[0, 1, 0, 0, 2], [2], [3, 3, 1]]
