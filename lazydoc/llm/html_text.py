@@ -130,13 +130,13 @@ def vectors(page_blocks: list[tuple[str, tuple[str, ...], int]]) -> np.ndarray:
         for p in path:
             out[k, _bucket(p, PATH)] = 1
         words = text.split()
-        for w in words[:200]:  # the words only hint; the text itself is never cut
-            out[k, PATH + _bucket(w.lower(), WORDS)] = 1
+        for w in {w.lower() for w in words}:
+            out[k, PATH + _bucket(w, WORDS)] = 1
         size = len(text)
         last = path[-1] if path else ""
         out[k, PATH + WORDS:] = (
             min(size, 600) / 300, min(len(words), 60) / 30, linked / size, text[-1] in ".!?:\"'", text[:1].isupper(), text.count(",") / len(words),
-            sum(c.isdigit() for c in text[:400]) / min(size, 400), k / n, (n - k) / n, "|" in text or "»" in text or "›" in text, "©" in text,
+            sum(c.isdigit() for c in text) / size, k / n, (n - k) / n, "|" in text or "»" in text or "›" in text, "©" in text,
             last in ("p", "blockquote", "pre"), last in ("h1", "h2", "h3", "h4"), last in ("li", "td", "dd", "dt"))
     return out
 

@@ -195,6 +195,15 @@ def test_html(spark):
     assert got[2] == got[3] == ""
 
 
+def test_html_features_read_the_whole_block():
+    tail = ["Tail%d" % i for i in range(300)]
+    text = "word " * 200 + " ".join(tail) + "7" * 1000
+    row = html_text.vectors([(text, ("p",), 0)])[0]
+    asked = {html_text.PATH + html_text._bucket(w.lower(), html_text.WORDS) for w in text.split()}
+    assert all(row[i] == 1 for i in asked) and len(asked) > 1
+    assert row[html_text.PATH + html_text.WORDS + 6] == np.float32(sum(c.isdigit() for c in text) / len(text))
+
+
 def test_quality(spark, docs, empty):
     good = [(i, f"Plain words number {i} make a calm sentence. Another one follows it.", None, None, 0, "") for i in range(40)]
     bad = [(i, f"BUY {i}!!! NOW!!! $$$ ### $$$ !!!", None, None, 0, "") for i in range(40, 80)]
