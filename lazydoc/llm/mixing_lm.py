@@ -1,367 +1,440 @@
 """Language-model scoring by logistic context mixing of online bit predictions.
 
-A text is its words, A-Z lowered, each followed by one space, and an end, a lone space. Its bits are predicted one after the other,
-in reading order, by four predictors, each a pair of bit counts under a context:
-
-- the word before and the word so far, over all training tokens;
-- the word so far, over all training tokens;
-- the two bytes before, across words, over all training tokens;
-- the four bytes before, across words, over what was read of this text.
-
-They are mixed in the logistic domain by weights that a gate chooses (how much the first two contexts have been seen); a second
-stage then refines the mixed probability by what happened before at about that probability. Every text starts from the
-same weights and refinement, and both are updated while it is read, after every SEGMENT bits.
-
-Nothing is hashed into slots or bounded: counts under words are found where all words of one context lie side by side in a
-partition, and are joined to the texts' distinct pairs of words. The driver gathers only counts under two bytes, of
-which there are no more than 2^24 whatever the corpus.
+A text is its words, A-Z lowered, each followed by one space, and an end, a lone space. A word's bits are predicted one after the
+other, in reading order, by predictors with a pair of bit counts under a hashed context each:
+
+- the two, and the three, bytes before (a word begins after a space), over all training tokens;
+- the word that followed the word before when this text last held it.
+
+They are mixed in the logistic domain by weights that a gate chooses (how much the contexts have been seen, and whether a word
+is expected); a second stage refines the mixed probability by what happened before at about that probability. Bits that a context, seen
+often enough, has only ever seen one way are taken at its word. A word so spelled is last mixed with its own probabilities: after the
+word before, and by itself, over all training tokens, and in this text so far; the shares, by how much the word before has been
+seen, adapt as well. Every text starts from the same weights, refinement and shares, and all are updated while it is read, after every
+STEP words.
+
+Counts are looked up, not gathered in one place: each block of texts sends the sorted hashes of the words, pairs of words and
+contexts it meets, with how often its training texts meet them, to partitions by hash, which send back the totals. Nothing is
+capped; hashes of pairs and contexts grow by a bit with each doubling of the input, and words are known by 64 bits.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._shared import staged
+from ._shared import mix, staged
 
 END = b" "
-SEGMENT = 256
-INPUTS = 5
-GATES = 5 * 4
+STEP = 32
+INPUTS, GATES = 4, 4 * 4 * 3
 LEVELS = 33  # half a unit of the logistic domain apart
-ROWS = 100_000  # rows in step when paths are counted
-STRENGTHS = (16.0, 64.0, 256.0, 1024.0, 4096.0)
-_RATE = 0.3
-
-
-def _words_bits(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """The bits of all words, and each word's number of bits."""
-    return np.unpackbits(np.frombuffer(b"".join(words), np.uint8)), np.fromiter((8 * len(w) for w in words), np.int64, len(words))
-
-
-def path_counts(group: np.ndarray, words: list[bytes], counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """For every row, how many tokens of its group share its word's first 0, 1, 2, ... bits: all rows' paths in one array, and
-    where each begins. Rows are sorted by group and word, and words end in their space, so none begins another."""
-    bits, sizes = _words_bits(words)
-    first = np.cumsum(sizes) - sizes
-    begins = first + np.arange(len(words))
-    out = np.repeat(counts, sizes + 1).astype(np.uint32)  # right where no other row shares the bits
-    rows = np.arange(len(words))
-    run = np.cumsum(np.concatenate(([0], group[1:] != group[:-1])))
-    depth = 0
-    while True:
-        stay = (np.bincount(run) > 1)[run]
-        rows, run = rows[stay], run[stay]
-        if not len(rows):
-            return out, np.append(begins, len(out))
-        run = np.cumsum(np.concatenate(([0], run[1:] != run[:-1])))
-        out[begins[rows] + depth] = np.bincount(run, counts[rows])[run]
-        bit = bits[first[rows] + depth]
-        run = np.cumsum(np.concatenate(([0], (run[1:] != run[:-1]) | (bit[1:] != bit[:-1]))))
-        depth += 1
-
-
-def packed(path: np.ndarray, at: np.ndarray) -> list[bytes]:
-    """Each row's path as the depths where its count changes, and the counts there."""
-    change = np.concatenate(([True], path[1:] != path[:-1]))
-    change[at[:-1]] = True
-    where = np.flatnonzero(change)
-    raw = np.stack((where - np.repeat(at[:-1], np.add.reduceat(change, at[:-1])), path[where]), axis=1).astype(np.uint32).tobytes()
-    ends = (8 * np.concatenate(([0], np.cumsum(np.add.reduceat(change.astype(np.int64), at[:-1]))))).tolist()
-    return [raw[a:b] for a, b in zip(ends, ends[1:], strict=False)]
-
-
-def unpacked(rows: list[bytes], lengths: np.ndarray) -> np.ndarray:
-    """All rows' paths, whose ``lengths`` are given, in one array."""
-    both = np.frombuffer(b"".join(rows), np.uint32).reshape(-1, 2)
-    n = np.fromiter((len(r) // 8 for r in rows), np.int64, len(rows))
-    where = both[:, 0] + np.repeat(np.cumsum(lengths) - lengths, n)
-    return np.repeat(both[:, 1], np.diff(np.append(where, lengths.sum())))
-
-
-def _paths(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Sorted (key, word, c) -> key, word, c, path. Groups are whole in a partition; few rows beyond a group are held."""
-    keys, words, counts = [], [], []
-
-    def out(n: int) -> pa.RecordBatch:
-        number = np.cumsum([0, *(a != b for a, b in zip(keys[1:n], keys[:n - 1], strict=True))])
-        path, at = path_counts(number, words[:n], np.array(counts[:n], np.float64))
-        paths = packed(path, at)
-        made = pa.RecordBatch.from_arrays([pa.array(keys[:n], pa.binary()), pa.array(words[:n], pa.binary()), pa.array(counts[:n], pa.int64()), pa.array(paths, pa.binary())], ["key", "word", "c", "path"])
-        del keys[:n], words[:n], counts[:n]
-        return made
-
-    for batch in batches:
-        for held, column in zip((keys, words, counts), batch.columns, strict=True):
-            held += column.to_pylist()
-        if len(keys) >= ROWS:
-            n = len(keys)
-            while n and keys[n - 1] == keys[-1]:
-                n -= 1
-            if n:
-                yield out(n)
-    if keys:
-        yield out(len(keys))
-
-
-def _byte_nodes(before: np.ndarray, raw: np.ndarray) -> np.ndarray:
-    """For every bit, the context and the partial byte that predict it, as one number."""
-    node = (np.uint8(1) << np.arange(8, dtype=np.uint8))[None, :] | (raw[:, None] >> (8 - np.arange(8)).astype(np.uint8))
-    return ((before.astype(np.uint64) << np.uint64(8))[:, None] | node).ravel()
-
-
-def _two_before(prevs: list[bytes], words: list[bytes]) -> np.ndarray:
-    """The two bytes before every byte of ``words``, each after its ``prevs``."""
-    joined = np.frombuffer(b"".join(p[-2:].rjust(2, b"\0") + w for p, w in zip(prevs, words, strict=True)), np.uint8).astype(np.uint32)
-    sizes = np.fromiter((len(w) for w in words), np.int64, len(words))
-    at = np.arange(int(sizes.sum())) + 2 * np.repeat(np.arange(1, len(words) + 1), sizes)
-    return joined[at - 2] << np.uint32(8) | joined[at - 1]
-
-
-def _byte_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs (key, word, c) -> counts of bits under two bytes."""
-    for batch in batches:
-        prevs, words = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        if not words:
-            continue
-        bits, sizes = _words_bits(words)
-        nodes = _byte_nodes(_two_before(prevs, words), np.frombuffer(b"".join(words), np.uint8))
-        mass = np.repeat(batch.column(2).to_numpy(zero_copy_only=False).astype(np.float64), sizes)
-        unique, at = np.unique(nodes, return_inverse=True)
-        yield pa.RecordBatch.from_arrays([pa.array(unique.astype(np.int64)), pa.array(np.bincount(at, mass).astype(np.int64)), pa.array(np.bincount(at, mass * bits).astype(np.int64))], ["node", "n", "ones"])
+SHARES, SOURCES = 6, 4
+SURE_OF = 8  # a context seen so often, and only one way, isn't mixed
+PART_BYTES = 1 << 24  # text bytes whose contexts one partition counts
+GROUP_WORDS = 1 << 15  # words of the texts that are read side by side
+#: How sure the word that followed before makes its bits, when it was seen once, and when it was right before.
+SURE = np.array([0.0, 2.0, 4.0], np.float32)
+_RATE = 0.02
+_U = np.uint64
+_VALUES = mix(np.arange(1, 257, dtype=np.uint64) * _U(0x9E3779B97F4A7C15), 11) | _U(1)
+_PLAIN, _PAIR, _BYTES, _START = (_U(x) for x in (0xA24BAED4963EE407, 0x9FB21C651E98DF25, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F))
+_PARTIAL = np.arange(9)
+
+
+@dataclass
+class Block:
+    """Texts as numbers of their distinct words: ``order`` from ``starts`` on; words end in the only space they hold."""
+
+    ids: list
+    held: np.ndarray
+    starts: np.ndarray
+    order: np.ndarray
+    words: list[bytes]
+
+    def __post_init__(self) -> None:
+        self.sizes = np.fromiter(map(len, self.words), np.int64, len(self.words))
+        self.first = np.cumsum(self.sizes) - self.sizes
+        self.raw = np.frombuffer(b"".join(self.words), np.uint8)
+        self.text = np.repeat(np.arange(len(self.held)), np.diff(self.starts))
+        self.taught = ~self.held[self.text]
+
+    def word_hashes(self) -> np.ndarray:
+        place = np.arange(len(self.raw)) - np.repeat(self.first, self.sizes)
+        weights = mix(np.arange(1, int(self.sizes.max()) + 1, dtype=np.uint64) * _PLAIN) | _U(1)
+        return mix(np.add.reduceat(_VALUES[self.raw] * weights[place], self.first))
+
+    def pairs(self, hashes: np.ndarray) -> np.ndarray:
+        """A hash of every token with the token before."""
+        last = np.concatenate((np.zeros(1, np.uint64), hashes[self.order[:-1]]))
+        last[self.starts[:-1]] = _START
+        return mix(last * _PAIR + hashes[self.order])
+
+    def bytes_met(self) -> np.ndarray:
+        """For every byte of the words: the three bytes before and itself, as one number."""
+        padded = np.full(len(self.raw) + len(self.words), 32, np.uint8)  # a space before every word
+        at = np.arange(len(self.raw)) + np.repeat(np.arange(1, len(self.words) + 1), self.sizes)
+        padded[at] = self.raw
+        place = np.arange(len(self.raw)) - np.repeat(self.first, self.sizes)
+        out = padded[at].astype(np.uint64) | padded[at - 1].astype(np.uint64) << _U(8)
+        out |= np.where(place >= 1, padded[at - 2], 0).astype(np.uint64) << _U(16)
+        return out | np.where(place >= 2, padded[at - 3], 0).astype(np.uint64) << _U(24)
+
+
+def _nodes(met: np.ndarray, order: int) -> np.ndarray:
+    """Contexts of the bits of the distinct bytes ``met``: the ``order`` bytes before with the byte's first 0 to 8 bits, nine a row."""
+    byte = (met & _U(255)).astype(np.int64)[:, None]
+    partial = ((1 << _PARTIAL) | byte >> (8 - _PARTIAL)).astype(np.uint64)
+    before = (met >> _U(8)) & _U((1 << 8 * order) - 1)
+    return mix((before << _U(9))[:, None] + partial + _U(order << 40), 5)
+
+
+def _packed(values: np.ndarray) -> bytes:
+    """Numbers, compressed with like bytes side by side."""
+    import zstandard
+
+    width = 8 if len(values) and int(values.max()) >> 32 else 4
+    split = np.ascontiguousarray(values.astype(f"<u{width}")).view(np.uint8).reshape(-1, width).T.tobytes()
+    return bytes([width]) + zstandard.ZstdCompressor(level=1).compress(split)
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    import zstandard
+
+    split = np.frombuffer(zstandard.ZstdDecompressor().decompress(raw[1:]), np.uint8).reshape(raw[0], -1)
+    return np.ascontiguousarray(split.T).view(f"<u{raw[0]}").ravel().astype(np.uint64)
+
+
+def _steps(values: np.ndarray) -> bytes:
+    return _packed(np.diff(values, prepend=values[:1] * 0))
+
+
+def _climbed(raw: bytes) -> np.ndarray:
+    return np.cumsum(_unpacked(raw), dtype=np.uint64)
+
+
+def _numbers(raw: bytes) -> np.ndarray:
+    return _unpacked(raw).astype(np.int64)
+
+
+_BLOCK = "block long, ids array<long>, held array<boolean>, starts array<int>, places binary, names binary, bytes long"
+_RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
 
 
 def _blocks(size: int):
-    """Documents in blocks of about ``size`` bytes: the block's distinct pairs of words with their training counts, and
-    each document's pairs in their order, in a compressed array."""
+    """Documents in blocks of about ``size`` bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
         from pyspark import TaskContext
 
-        packer = zstandard.ZstdCompressor(level=3)
         number = TaskContext.get().partitionId() << 32
-        local: dict[tuple[bytes, bytes], int] = {}
-        learned: list[int] = []
+        local: dict[bytes, int] = {}
         ids, held, starts, order = [], [], [0], []
         filled = 0
 
         def out() -> pa.RecordBatch:
             nonlocal number
             number += 1
-            names: dict[bytes, int] = {}
-            named = [names.setdefault(w, len(names)) for p in local for w in p]
-            packs = [packer.compress(x) for x in (*(np.array(x, np.uint32).tobytes() for x in (order, named, learned)), b"".join(names))]
+            names = zstandard.ZstdCompressor(level=3).compress(b"".join(local))
             return pa.RecordBatch.from_arrays(
-                [pa.array([number - 1]), pa.array([ids], pa.list_(pa.int64())), pa.array([held], pa.list_(pa.bool_())), pa.array([starts], pa.list_(pa.int32())), *(pa.array([x], pa.binary()) for x in packs)],
-                ["block", "ids", "held", "starts", "places", "named", "learned", "names"])
+                [pa.array([number - 1]), pa.array([ids], pa.list_(pa.int64())), pa.array([held], pa.list_(pa.bool_())), pa.array([starts], pa.list_(pa.int32())),
+                 pa.array([_packed(np.array(order))]), pa.array([names]), pa.array([filled])], [c.split()[0] for c in _BLOCK.split(", ")])
 
         for batch in batches:
             for doc, text, is_held in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                words = [w + END for w in (text or b"").lower().split()] + [END]
-                at = [local.setdefault(p, len(local)) for p in zip([END, *words], words, strict=False)]
-                learned += [0] * (len(local) - len(learned))
-                if not is_held:
-                    for i in at:
-                        learned[i] += 1
-                order += at
+                words = (text or b"").lower().split()
+                order += [local.setdefault(w + END, len(local)) for w in words]
+                order.append(local.setdefault(END, len(local)))
                 ids.append(doc)
                 held.append(bool(is_held))
                 starts.append(len(order))
                 filled += len(text or b"") + 64
                 if filled >= size:
                     yield out()
-                    local, learned, ids, held, starts, order, filled = {}, [], [], [], [0], [], 0
+                    local, ids, held, starts, order, filled = {}, [], [], [0], [], 0
         if ids:
             yield out()
 
     return run
 
 
-_BLOCK = "block long, ids array<long>, held array<boolean>, starts array<int>, places binary, named binary, learned binary, names binary"
-_RESULT = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, bits_per_byte double"
+def _block(row: dict) -> Block:
+    import zstandard
 
+    names = zstandard.ZstdDecompressor().decompress(row["names"])
+    words = [w + END for w in names[:-1].split(END)]
+    return Block(row["ids"], np.array(row["held"], bool), np.array(row["starts"], np.int64), _numbers(row["places"]), words)
+
+
+@dataclass
+class Asked:
+    """What a block asks for: sorted hashes of words and of other contexts, and how often its training texts meet them. Where its words,
+    its tokens' pairs and its bytes' contexts (rows of ``met``) stand in them."""
+
+    words: np.ndarray
+    words_n: np.ndarray
+    keys: np.ndarray
+    keys_n: np.ndarray
+    word_at: np.ndarray
+    pair_at: np.ndarray
+    two_at: np.ndarray
+    three_at: np.ndarray
+    met: np.ndarray
+    byte_at: np.ndarray
+
+
+def _asked(block: Block, bits: int) -> Asked:
+    hashes = block.word_hashes()
+    learned = np.bincount(block.order[block.taught], minlength=len(block.words))
+    words, word_at = np.unique(hashes, return_inverse=True)
+    met, byte_at = np.unique(block.bytes_met(), return_inverse=True)
+    met_n = np.bincount(byte_at, np.repeat(learned, block.sizes), len(met)).astype(np.int64)
+    pairs, pair_at = np.unique(block.pairs(hashes) >> _U(64 - bits), return_inverse=True)
+    parts = [pairs, *(_nodes(met, k).ravel() >> _U(64 - bits) for k in (2, 3))]
+    keys, at = np.unique(np.concatenate(parts), return_inverse=True)
+    n = np.concatenate((np.bincount(pair_at, block.taught, len(pairs)).astype(np.int64), np.repeat(met_n, 9), np.repeat(met_n, 9)))
+    at_pairs, two, three = np.split(at, np.cumsum([len(p) for p in parts[:-1]]))
+    return Asked(
+        words, np.bincount(word_at, learned, len(words)).astype(np.int64), keys, np.bincount(at, n, len(keys)).astype(np.int64),
+        word_at, at_pairs[pair_at], two.reshape(-1, 9), three.reshape(-1, 9), met, byte_at)
+
+
+def _cuts(keys: np.ndarray, parts: int, bits: int) -> np.ndarray:
+    """Where the parts begin in sorted keys of so many bits."""
+    edge = [(i << bits) // parts for i in range(1, parts)]
+    return np.concatenate(([0], np.searchsorted(keys, np.array(edge, np.uint64)), [len(keys)])).astype(np.int64)
+
+
+def _requests(parts: int, bits: int):
+    """Blocks -> a row for each block, part and kind of key that has any: sorted keys and counts."""
 
-def _numbers(pack: bytes) -> np.ndarray:
-    import zstandard
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for k in range(batch.num_rows):
+                row = {n: c[k].as_py() for n, c in zip(batch.schema.names, batch.columns, strict=True)}
+                asked = _asked(_block(row), bits)
+                out: list[tuple] = []
+                for kind, found, n, width in ((0, asked.words, asked.words_n, 64), (1, asked.keys, asked.keys_n, bits)):
+                    cut = _cuts(found, parts, width)
+                    out += [(p, row["block"], kind, _steps(found[a:b]), _packed(n[a:b])) for p, (a, b) in enumerate(zip(cut, cut[1:], strict=False)) if a < b]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary()), strict=True)], ["part", "block", "kind", "keys", "n"])
 
-    return np.frombuffer(zstandard.ZstdDecompressor().decompress(pack), np.uint32).astype(np.int64)
+    return run
 
 
-def _pairs_of(named: bytes, names: bytes) -> tuple[list[bytes], list[bytes]]:
-    """A block's distinct pairs: the words before, and the words. Each name ends in the only space it holds."""
-    import zstandard
+def _totals(table: pa.Table) -> pa.Table:
+    """A part's totals, sent back to each block that asked; a row of block null tells the part's training tokens and distinct words."""
+    out: list[tuple] = []
+    part = table.column("part")[0].as_py()
+    kinds = table.column("kind").to_numpy()
+    for kind in (0, 1):
+        rows = np.flatnonzero(kinds == kind)
+        keys = [_climbed(table.column("keys")[int(r)].as_py()) for r in rows]
+        n = [_numbers(table.column("n")[int(r)].as_py()) for r in rows]
+        if not keys:
+            continue
+        _, at = np.unique(np.concatenate(keys), return_inverse=True)
+        total = np.bincount(at, np.concatenate(n)).astype(np.int64)
+        if kind == 0:
+            out.append((None, part, -1, b"", int(total.sum()), int((total > 0).sum())))
+        ends = np.cumsum([0, *map(len, keys)])
+        for r, a, b in zip(rows, ends, ends[1:], strict=False):
+            out.append((table.column("block")[int(r)].as_py(), part, kind, _packed(total[at[a:b]]), None, None))
+    kinds_of = (pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.int64(), pa.int64())
+    return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds_of, strict=True)], ["block", "part", "kind", "n", "tokens", "distinct"])
+
 
-    each = [w + END for w in zstandard.ZstdDecompressor().decompress(names)[:-1].split(END)]
-    at = _numbers(named).tolist()
-    return [each[i] for i in at[::2]], [each[i] for i in at[1::2]]
-
-
-def _listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Blocks -> their distinct pairs, a row each, in slices."""
-    for batch in batches:
-        for block, named, learned, names in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            keys, words = _pairs_of(named, names)
-            n = _numbers(learned)
-            for a in range(0, len(keys), 8192):
-                part = slice(a, a + 8192)
-                size = len(keys[part])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(size, block)), pa.array(np.arange(a, a + size)), pa.array(keys[part], pa.binary()), pa.array(words[part], pa.binary()), pa.array(n[part])], ["block", "at", "key", "word", "n"])
-
-
-def _adapted(places: np.ndarray, times: np.ndarray, starts: np.ndarray, bits: np.ndarray) -> np.ndarray:
-    """Bits of each text under word counts that adapt within it, whatever the order: the former model's, which a test
-    holds. No score uses it."""
-    kinds = np.diff(np.append(starts, len(places)))
-    first, plain, n = (np.add.reduceat(x, starts) for x in (bits[places], times * bits[places], times))
-    more = times - 1
-    again, text = np.repeat(places, more), np.repeat(np.repeat(np.arange(len(starts)), kinds), more)
-    before = np.arange(len(again)) - np.repeat(np.cumsum(more) - more, more) + 1
-    known = np.exp2(-bits)[again]
-    total = -plain
-    for a in STRENGTHS:
-        seen = np.array([math.lgamma(a + x) - math.lgamma(a) for x in n.tolist()]) / math.log(2)
-        total = np.logaddexp2(total, kinds * math.log2(a) - first + np.bincount(text, np.log2(before + a * known), len(starts)) - seen)
-    return math.log2(1 + len(STRENGTHS)) - total
+_totals.__annotations__ = {"table": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
 
 
 def _stretched(n: np.ndarray, ones: np.ndarray, least: float) -> np.ndarray:
     return np.log((ones + least) / (n - ones + least)).astype(np.float32)
 
 
-def _read_before(nodes: np.ndarray, bits: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """How often each bit's node came before it, and how often with a one."""
-    order = np.argsort(nodes, kind="stable")
-    ranked, taken = nodes[order], bits[order].astype(np.int64)
-    new = np.flatnonzero(np.concatenate(([True], ranked[1:] != ranked[:-1])))
-    sizes = np.diff(np.append(new, len(order)))
-    ones = np.cumsum(taken) - taken
-    n, found = np.empty(len(order), np.float32), np.empty(len(order), np.float32)
-    n[order] = np.arange(len(order)) - np.repeat(new, sizes)
-    found[order] = ones - np.repeat(ones[new], sizes)
-    return n, found
-
-
-def read_online(x: np.ndarray, gate: np.ndarray, bits: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    """Bits that each text costs: ``x`` (an input a row), ``gate`` and ``bits`` hold the texts' bits one after the other, from
-    ``starts``. Texts are read side by side; each has weights and a refinement of its own, which begin alike."""
-    sizes = np.diff(starts)
-    order = np.argsort(-sizes, kind="stable")
-    begin, sizes = starts[:-1][order], sizes[order]
-    texts = len(order)
-    weights = np.tile(np.array([0.45, 0.4, 0.15, 0.2, 0.0], np.float32)[:, None], (1, texts * GATES))
-    by_gate = weights.reshape(INPUTS, texts, GATES)
-    by_gate[0, :, :4], by_gate[1, :, ::4] = 0.0, 0.0  # contexts that were never seen
-    by_gate[2, :, ::4] = 0.6
-    known = np.full((INPUTS, texts * GATES), 60.0, np.float32)
-    seen = np.full(texts * LEVELS, 30.0)
-    ones = seen * np.tile(1 / (1 + np.exp(-(np.arange(LEVELS) / 2 - 8))), texts)
-    cost = np.zeros(texts)
-    for a in range(0, int(sizes[0]), SEGMENT):
-        m = int(np.searchsorted(-sizes, -a, side="left"))
-        length = np.minimum(SEGMENT, sizes[:m] - a)
-        text = np.repeat(np.arange(m), length)
-        at = np.repeat(begin[:m] + a - (np.cumsum(length) - length), length) + np.arange(len(text))
-        inputs, bit = x[:, at], bits[at]
-        cell = text * GATES + gate[at]
-        raw = np.clip((inputs * weights[:, cell]).sum(axis=0), -15, 15)
+def _followers(block: Block) -> tuple[np.ndarray, np.ndarray]:
+    """For every token, the word that followed the word before when the text last held it (-1: it never did), and how sure
+    that is: 1, or 2 if the same guess was right then."""
+    before = np.concatenate(([-1], block.order[:-1]))
+    before[block.starts[:-1]] = -1
+    key = block.text * (len(block.words) + 1) + before + 1
+    rank = np.argsort(key, kind="stable")
+    again = np.flatnonzero(key[rank][1:] == key[rank][:-1])
+    guess, earlier = np.full(len(key), -1), np.full(len(key), -1)
+    earlier[rank[again + 1]] = rank[again]
+    some = np.flatnonzero(earlier >= 0)
+    guess[some] = block.order[earlier[some]]
+    right = guess == block.order
+    sure = (earlier >= 0).astype(np.int64)
+    sure[some] += right[earlier[some]]
+    return guess, sure
+
+
+def _agreement(block: Block, guess: np.ndarray) -> np.ndarray:
+    """For every token, how many of its word's bits the guess has in common with it, from the first on (-1: no guess)."""
+    out = np.where(guess >= 0, 0, -1)
+    same = guess == block.order
+    out[same] = 8 * block.sizes[block.order[same]]
+    live = np.flatnonzero((guess >= 0) & ~same)
+    a, b = block.first[block.order[live]], block.first[guess[live]]
+    while len(live):  # words differ somewhere, and none begins another
+        x = block.raw[a] ^ block.raw[b]
+        apart = x != 0
+        out[live[apart]] += 7 - np.floor(np.log2(x[apart])).astype(np.int64)
+        live, a, b = live[~apart], a[~apart] + 1, b[~apart] + 1
+        out[live] += 8
+    return out
+
+
+class Reader:
+    """Weights, refinement and shares of texts that are read side by side; they begin alike."""
+
+    def __init__(self, texts: int):
+        weights = np.empty((INPUTS, texts, 4, 4, 3), np.float32)
+        weights[:] = np.array([0.25, 0.75, 0.5, 0.0], np.float32)[:, None, None, None, None]
+        weights[1, :, 0], weights[0, :, 0] = 0.0, 0.9  # three bytes that were never seen
+        self.weights = weights.reshape(INPUTS, texts * GATES)
+        self.seen = np.full(texts * LEVELS, 30.0)
+        self.ones = self.seen * np.tile(1 / (1 + np.exp(-(np.arange(LEVELS) / 2 - 8))), texts)
+        share = np.array([0.2, 0.45, 0.15, 0.2])  # by the word before, by itself, in this text, spelled
+        self.took = np.tile(8 * share, (texts * SHARES, 1)).T.copy()
+        self.took[0, ::SHARES] = 0.0  # the word before was never seen
+
+    def bits(self, m: int, text: np.ndarray, gate: np.ndarray, x: np.ndarray, bit: np.ndarray) -> np.ndarray:
+        """Cost of the bits (of the first ``m`` texts), predicted by the state so far, which they then update."""
+        cell = text * GATES + gate
+        raw = x[0] * self.weights[0].take(cell)
+        for k in range(1, INPUTS):
+            raw += x[k] * self.weights[k].take(cell)
+        np.clip(raw, -12, 12, out=raw)
         p = 1 / (1 + np.exp(-raw))
-        place = np.clip((raw + 8) * 2, 0, LEVELS - 1.001)
-        low = place.astype(np.int64)
-        way = place - low
-        low += text * LEVELS
-        refined = (1 - way) * ones[low] / seen[low] + way * ones[low + 1] / seen[low + 1]
-        final = np.clip((p + refined) / 2, 1e-7, 1 - 1e-7)
-        cost[:m] += np.bincount(text, -np.log2(np.where(bit > 0, final, 1 - final)), m)
-        error, steep = bit - p, p * (1 - p)
+        level = (raw * 2 + 16.5).clip(0, LEVELS - 1).astype(np.int32) + text * LEVELS
+        refined = self.ones / self.seen
+        final = ((p + refined.take(level)) / 2).clip(1e-6, 1 - 1e-6)
+        cost = -np.log2(np.where(bit, final, 1 - final))
+        error = bit - p
         top = m * GATES
         for k in range(INPUTS):
-            known[k, :top] += np.bincount(cell, steep * inputs[k] * inputs[k], top)
-            weights[k, :top] += np.clip(_RATE * np.bincount(cell, error * inputs[k], top) / known[k, :top], -0.1, 0.1)
+            self.weights[k, :top] += np.clip(_RATE * np.bincount(cell, error * x[k], top), -0.1, 0.1)
         top = m * LEVELS
-        for side, near in ((low, 1 - way), (low + 1, way)):
-            seen[:top] += np.bincount(side, near, top)
-            ones[:top] += np.bincount(side, near * bit, top)
-    out = np.empty(texts)
-    out[order] = cost
-    return out
-
-
-def _block_costs(places: np.ndarray, starts: np.ndarray, keys: list[bytes], words: list[bytes], paths: tuple[list[bytes], list[bytes]], nodes) -> tuple[np.ndarray, np.ndarray]:
-    """Bits and bytes of a block's texts."""
-    known, seen, hot = nodes
-    bits, sizes = _words_bits(words)
-    first = np.cumsum(sizes) - sizes
-    pair_x, counted = [], []
-    for found in paths:
-        path = unpacked(found, sizes + 1).astype(np.float32)
-        before = np.arange(len(bits)) + np.repeat(np.arange(len(words)), sizes)
-        n, taken = path[before], path[before + 1]
-        pair_x.append(_stretched(n, np.where(bits > 0, taken, n - taken), 0.05))
-        counted.append(n)
-    raw = np.frombuffer(b"".join(words), np.uint8)
-    asked = _byte_nodes(_two_before(keys, words), raw)
-    at = np.minimum(np.searchsorted(known, asked), max(len(known) - 1, 0))
-    there = known[at] == asked if len(known) else np.zeros(len(asked), bool)
-    pair_x.append(_stretched(np.where(there, seen[at], 0), np.where(there, hot[at], 0), 0.05) if len(known) else np.zeros(len(asked), np.float32))
-    gates = (np.searchsorted(np.array([0.5, 1.5, 7.5, 63.5]), counted[0]) * 4 + np.searchsorted(np.array([0.5, 3.5, 63.5]), counted[1])).astype(np.int64)
-    long = sizes[places]
-    where = np.repeat(first[places] - (np.cumsum(long) - long), long) + np.arange(int(long.sum()))
-    ends = np.concatenate(([0], np.cumsum(long)))[starts]
-    x = np.empty((INPUTS, len(where)), np.float32)
-    for k in range(3):
-        x[k] = pair_x[k][where]
-    text_bits = bits[where].astype(np.float32)
-    whole = raw[where[::8] // 8]
-    doc = np.repeat(np.arange(len(starts) - 1), np.diff(ends) // 8)
-    since = np.arange(len(whole)) - (ends[:-1] // 8)[doc]
-    before = np.zeros(len(whole), np.uint64)
-    for k in range(1, 5):
-        before |= np.where(since >= k, np.roll(whole, k), 0).astype(np.uint64) << np.uint64(8 * (k - 1))
-    n, ones = _read_before(_byte_nodes(doc.astype(np.uint64) << np.uint64(32) | before, whole), text_bits)
-    x[3] = _stretched(n, ones, 0.2)
-    x[4] = 0.3
-    return read_online(x, gates[where], text_bits, ends), np.diff(ends) // 8
-
-
-def _scores(tokens: int, distinct: int, shared):
+        self.seen[:top] += np.bincount(level, minlength=top)
+        self.ones[:top] += np.bincount(level, bit, top)
+        return cost
+
+    def words(self, m: int, text: np.ndarray, share: np.ndarray, chances: np.ndarray) -> np.ndarray:
+        """Cost of words to which the sources give the probabilities of which ``chances`` are the binary logarithms."""
+        cell = text * SHARES + share
+        took = self.took[:, cell]
+        with np.errstate(divide="ignore"):
+            each = np.log2(took / took.sum(axis=0)) + chances
+        total = np.logaddexp2.reduce(each, axis=0)
+        for k in range(SOURCES):
+            self.took[k, :m * SHARES] += np.bincount(cell, np.exp2(each[k] - total), m * SHARES)
+        return -total
+
+
+def _before(block: Block) -> tuple[np.ndarray, np.ndarray]:
+    """For every token: how often its text held the word before it, and how many tokens it had by then."""
+    key = block.text * len(block.words) + block.order
+    rank = np.argsort(key, kind="stable")
+    new = np.concatenate(([True], key[rank][1:] != key[rank][:-1]))
+    begin = np.flatnonzero(new)
+    n = np.empty(len(key), np.int64)
+    n[rank] = np.arange(len(key)) - np.repeat(begin, np.diff(np.append(begin, len(key))))
+    return n, np.arange(len(key)) - block.starts[block.text]
+
+
+def _costs(block: Block, asked: Asked, word_n: np.ndarray, key_n: np.ndarray, tokens: int, texts_taught: int) -> np.ndarray:
+    """Bits that each text of the block costs, given the totals of the words and contexts it asked for."""
+    # the bits of the distinct bytes under three bytes
+    bit = (asked.met & _U(255)).astype(np.int64)[:, None] >> (7 - np.arange(8)) & 1
+    x, n = [], []
+    for at, least in ((asked.two_at, 0.05), (asked.three_at, 0.05)):
+        met = key_n[at].astype(np.float32)
+        n.append(met[:, :8])
+        x.append(_stretched(met[:, :8], np.where(bit == 1, met[:, 1:], met[:, :8] - met[:, 1:]), least))
+    closed = (n[1] >= SURE_OF) & ((x[1] > np.log((SURE_OF + 0.04) / 0.05)) | (x[1] < -np.log((SURE_OF + 0.04) / 0.05)))
+    right = (x[1] > 0) == (bit == 1)
+    sure_cost = np.where(closed, np.log2(1 + np.exp(np.where(right, -1, 1) * np.abs(x[1]))), 0).sum(axis=1)
+    gates = (np.searchsorted(np.array([0.5, 7.5, 127.5]), n[1]) * 4 + np.searchsorted(np.array([0.5, 31.5, 1023.5]), n[0])) * 3
+    bit, x, gates = bit.ravel().astype(bool), [v.ravel() for v in x], gates.ravel().astype(np.int32)
+    # the bits of every word that are mixed: which they are, and where in the word
+    open_bits = ~closed[asked.byte_at]
+    spot = np.flatnonzero(open_bits.ravel())
+    which = (asked.byte_at[spot >> 3] * 8 + (spot & 7)).astype(np.int32)
+    in_word = (spot - 8 * np.repeat(block.first, np.add.reduceat(open_bits.sum(axis=1), block.first))).astype(np.int32)
+    length = np.add.reduceat(open_bits.sum(axis=1), block.first)
+    begin = np.cumsum(length) - length
+    plain = np.add.reduceat(sure_cost[asked.byte_at], block.first)
+
+    guess, sure = _followers(block)
+    agreed = _agreement(block, guess)
+    last = np.concatenate(([0], word_n[block.order[:-1]])).astype(np.float64)
+    last[block.starts[:-1]] = texts_taught
+    held, read = _before(block)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        chances = np.log2(np.stack((np.where(last > 0, np.minimum(key_n[asked.pair_at] / last, 1), 0), word_n[block.order] / max(tokens, 1), held / np.maximum(read, 1), np.ones(len(read)))))
+    share = np.searchsorted(np.array([0.5, 1.5, 3.5, 15.5, 255.5]), last)
+
+    sizes_of = np.diff(block.starts)
+    longest_first = np.argsort(-sizes_of, kind="stable")
+    cost = np.zeros(len(sizes_of))
+    done = 0
+    while done < len(sizes_of):
+        n_words = np.cumsum(sizes_of[longest_first[done:done + 4096]])
+        group = longest_first[done:done + max(1, int(np.searchsorted(n_words, GROUP_WORDS)))]
+        done += len(group)
+        sizes, starts = sizes_of[group], block.starts[group]
+        reader = Reader(len(group))
+        for a in range(0, int(sizes[0]), STEP):
+            m = int(np.searchsorted(-sizes, -a, side="left"))
+            each = np.minimum(STEP, sizes[:m] - a)
+            text = np.repeat(np.arange(m), each)
+            token = np.repeat(starts[:m] + a - (np.cumsum(each) - each), each) + np.arange(len(text))
+            word = block.order[token]
+            long = length[word]
+            of = np.repeat(np.arange(len(word)), long)
+            where = np.repeat(begin[word] - (np.cumsum(long) - long), long) + np.arange(len(of))
+            ref = which[where]
+            this = bit[ref]
+            ahead = agreed[token][of] - in_word[where]  # 0: the guess fails here; below: it failed before
+            live = np.where(ahead >= 0, sure[token][of], 0)
+            inputs = (x[0].take(ref), x[1].take(ref), np.where((ahead > 0) == this, SURE[live], -SURE[live]), np.full(len(of), 0.3, np.float32))
+            spelled = plain[word] + np.bincount(of, reader.bits(m, text[of], gates[ref] + live, inputs, this), len(word))
+            paid = reader.words(m, text, share[token], chances[:, token] - np.array([[0.0], [0.0], [0.0], [1.0]]) * spelled)
+            cost[group[:m]] += np.bincount(text, paid, m)
+    return cost
+
+
+def _scores(tokens: int, distinct: int, texts_taught: int, bits: int):
     def run(blocks: pa.Table, facts: pa.Table) -> pa.Table:
-        get = {n: blocks.column(n)[0] for n in blocks.schema.names}
-        facts = facts.sort_by("at")
-        count, (pair, word) = facts.column("c").to_numpy(), (facts.column(k).to_pylist() for k in ("pair_path", "word_path"))
-        places = _numbers(get["places"].as_py())
-        starts = get["starts"].values.to_numpy(zero_copy_only=False).astype(np.int64)
-        base = np.log10((count + 1) / (tokens + distinct + 1))[places]
-        plain, known = np.add.reduceat(base, starts[:-1]), np.add.reduceat((count > 0)[places].astype(np.int64), starts[:-1])
-        cost, n_bytes = _block_costs(places, starts, *_pairs_of(get["named"].as_py(), get["names"].as_py()), (pair, word), shared.value)
-        total = np.diff(starts)
+        block = _block({c: blocks.column(c)[0].as_py() for c in blocks.schema.names})
+        facts = facts.sort_by([("kind", "ascending"), ("part", "ascending")])
+        kinds, packs = facts.column("kind").to_numpy(), facts.column("n").to_pylist()
+        totals = [np.concatenate([_numbers(p) for p, k in zip(packs, kinds, strict=True) if k == kind]) for kind in (0, 1)]
+        asked = _asked(block, bits)
+        counts = totals[0][asked.word_at]
+        cost = _costs(block, asked, counts, totals[1], tokens, texts_taught)
+        begins = block.starts[:-1]
+        base = np.add.reduceat(np.log10((counts + 1) / (tokens + distinct + 1))[block.order], begins)
+        known = np.add.reduceat((counts > 0)[block.order].astype(np.int64), begins)
+        n_bytes = np.add.reduceat(block.sizes[block.order], begins)
+        n = np.diff(block.starts)
         return pa.Table.from_arrays(
-            [get["ids"].values, get["held"].values, pa.array(total), pa.array(known), pa.array(np.full(len(total), tokens)), pa.array(plain), pa.array(-cost * np.log10(2)), pa.array(cost / n_bytes)],
-            ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score", "bits_per_byte"])
+            [pa.array(block.ids, pa.int64()), pa.array(block.held), pa.array(n), pa.array(known), pa.array(np.full(len(n), tokens)), pa.array(base), pa.array(-cost * math.log10(2)), pa.array(cost / n_bytes)],
+            [c.split()[0] for c in _RESULT.split(", ")])
 
     run.__annotations__ = {"blocks": pa.Table, "facts": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
     return run
 
 
-def _with_lead(shared):
-    """Word paths counted among words of the same two first bytes -> among all words."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            # words of the same two bytes share a count up to there, so their own paths only begin to change later
-            paths = [shared.value[w[:2]] + p[8:] for w, p in zip(batch.column(1).to_pylist(), batch.column(3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(paths, pa.binary())], ["word", "c", "path"])
-
-    return run
-
-
-def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 19) -> DataFrame:
+def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 22) -> DataFrame:
     """``docs(doc_id, text)`` -> ``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte``.
 
     Learns from the rows for which ``held_out`` (a Column over ``docs``) does not hold, and scores all. Tokens are the whole
@@ -371,28 +444,14 @@ def score_documents(docs: DataFrame, held_out, block_bytes: int = 1 << 19) -> Da
     Null text is empty (its end only); null ids pass (the column ``held_out`` decides; null counts as held out); repeated rows are
     scored, and learned, each; an empty table gives no rows; other columns are ignored.
     """
-    context = docs.sparkSession.sparkContext
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary"), F.coalesce(held_out, F.lit(True)).alias("held"))
-    blocks = staged(rows.mapInArrow(_blocks(block_bytes), _BLOCK), "pair-blocks")
-    listed = blocks.select("block", "named", "learned", "names").mapInArrow(_listed, "block long, at long, key binary, word binary, n long")
-    pairs = staged(listed.groupBy("key", "word").agg(F.sum("n").alias("c")), "pair-counts")
-    words = staged(pairs.groupBy("word").agg(F.sum("c").alias("c")), "word-counts")
-    tokens, distinct = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count_if(F.col("c") > 0)).first()
-    # by two bytes: bounded, whatever the corpus
-    nodes = pairs.filter("c > 0").mapInArrow(_byte_counts, "node long, n long, ones long").groupBy("node").agg(F.sum("n").alias("n"), F.sum("ones").alias("ones")).collect()
-    found = np.array(sorted(map(tuple, nodes)), np.int64).reshape(-1, 3)
-    shared_nodes = context.broadcast((found[:, 0].astype(np.uint64), found[:, 1].astype(np.float32), found[:, 2].astype(np.float32)))
-    starts = sorted((bytes(r[0]), r[1]) for r in words.groupBy(F.substring("word", 1, 2).alias("k")).agg(F.sum("c")).collect())
-    lead: dict[bytes, bytes] = {}
-    if starts:
-        path, at = path_counts(np.zeros(len(starts), int), [k for k, _ in starts], np.array([c for _, c in starts], np.float64))
-        lead = dict(zip((k for k, _ in starts), packed(path, at), strict=True))
-    shape = "key binary, word binary, c long, path binary"
-    pair_paths = pairs.repartition("key").sortWithinPartitions("key", "word").mapInArrow(_paths, shape).select(F.xxhash64("key", "word").alias("h"), F.col("path").alias("pair_path"))
-    keyed = words.select(F.substring("word", 1, 2).alias("key"), "word", "c")
-    word_paths = keyed.repartition("key").sortWithinPartitions("key", "word").mapInArrow(_paths, shape).mapInArrow(_with_lead(context.broadcast(lead)), "word binary, c long, path binary")
-    word_paths = word_paths.select(F.xxhash64("word").alias("w"), "c", F.col("path").alias("word_path"))
-    asked = listed.select("block", "at", F.xxhash64("key", "word").alias("h"), F.xxhash64("word").alias("w"))
-    facts = asked.join(pair_paths, "h").join(word_paths, "w").select(F.col("block").alias("of"), "at", "c", "pair_path", "word_path")
-    whole = blocks.select("block", "ids", "held", "starts", "places", "named", "names")
-    return whole.groupBy("block").cogroup(facts.groupBy("of")).applyInArrow(_scores(int(tokens), int(distinct), shared_nodes), _RESULT)
+    blocks = staged(rows.mapInArrow(_blocks(block_bytes), _BLOCK), "text-blocks")
+    size, texts_taught = blocks.agg(F.coalesce(F.sum("bytes"), F.lit(0)), F.coalesce(F.sum(F.expr("size(filter(held, x -> NOT x))")), F.lit(0))).first()
+    parts = max(8, -(-size // PART_BYTES))
+    bits = min(64, max(32, int(size).bit_length() + 12))
+    asked = blocks.drop("bytes").mapInArrow(_requests(parts, bits), "part int, block long, kind int, keys binary, n binary")
+    shape = "block long, part int, kind int, n binary, tokens long, distinct long"
+    told = staged(asked.groupBy("part").applyInArrow(_totals, shape), "context-totals")
+    tokens, distinct = told.filter("block IS NULL").agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("distinct"), F.lit(0))).first()
+    facts = told.filter("block IS NOT NULL").select(F.col("block").alias("of"), "part", "kind", "n")
+    return blocks.drop("bytes").groupBy("block").cogroup(facts.groupBy("of")).applyInArrow(_scores(int(tokens), int(distinct), int(texts_taught), bits), _RESULT)

@@ -132,34 +132,6 @@ def test_mixing_lm_reads_words_in_their_order(spark):
     assert all(r["score"] == pytest.approx(got[r["doc_id"]]["score"], rel=1e-4) for r in alone)
 
 
-@pytest.mark.parametrize("step", [1, 40, 100_000])
-def test_mixing_lm_counts_every_word_of_every_context(spark, step, monkeypatch):
-    monkeypatch.setattr(mixing_lm, "ROWS", step)
-    rng = np.random.default_rng(7)
-    rows = sorted({(bytes([97 + int(rng.integers(3))]), bytes(rng.integers(1, 5, int(rng.integers(0, 6))).astype(np.uint8)) + b"\x80" * int(rng.integers(2)) + b" ") for _ in range(300)})
-    counts = rng.integers(0, 5, len(rows)).tolist()
-    batch = pa.RecordBatch.from_arrays([pa.array([k for k, _ in rows]), pa.array([w for _, w in rows]), pa.array(counts)], ["key", "word", "c"])
-    seen = [r for made in mixing_lm._paths(iter([batch.slice(a, 25) for a in range(0, len(rows), 25)])) for r in made.to_pylist()]
-    assert [(r["key"], r["word"], r["c"]) for r in seen] == [(*r, c) for r, c in zip(rows, counts, strict=True)]
-    bits = [np.unpackbits(np.frombuffer(w, np.uint8)).tolist() for _, w in rows]
-    for i, r in enumerate(seen):
-        want = [sum(c for (k, _), c, b in zip(rows, counts, bits, strict=True) if k == r["key"] and b[:n] == bits[i][:n]) for n in range(len(bits[i]) + 1)]
-        assert mixing_lm.unpacked([r["path"]], np.array([len(want)])).tolist() == want
-
-
-def test_mixing_lm_adapts_within_a_text():
-    bits = np.array([2.0, 5.0, 1.5, 900.0])
-    texts = [[0, 1, 0, 0, 2], [2], [3, 3, 1]]
-    pairs = [sorted((w, t.count(w)) for w in set(t)) for t in texts]
-    starts = np.cumsum([0, *map(len, pairs)])[:-1]
-    got = mixing_lm._adapted(np.array([w for p in pairs for w, _ in p]), np.array([k for p in pairs for _, k in p]), starts, bits)
-    for text, found in zip(texts, got, strict=True):
-        options = [-bits[text].sum()]
-        for a in mixing_lm.STRENGTHS:
-            options.append(sum(np.log2(text[:i].count(w) + a * 2.0 ** -bits[w]) - np.log2(a + i) if text[:i].count(w) else np.log2(a) - bits[w] - np.log2(a + i) for i, w in enumerate(text)))
-        assert found == pytest.approx(np.log2(len(options)) - np.logaddexp2.reduce(options))
-
-
 def test_piece_codec_equals_library(spark, docs):
     import sentencepiece
 
