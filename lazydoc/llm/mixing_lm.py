@@ -358,7 +358,8 @@ def _costs(block: Block, asked: Asked, word_n: np.ndarray, key_n: np.ndarray, to
     for at, least in ((asked.two_at, 0.05), (asked.three_at, 0.05)):
         met = key_n[at].astype(np.float32)
         n.append(met[:, :8])
-        x.append(_stretched(met[:, :8], np.where(bit == 1, met[:, 1:], met[:, :8] - met[:, 1:]), least))
+        after = np.minimum(met[:, 1:], met[:, :8])  # more only where hashes meet
+        x.append(_stretched(met[:, :8], np.where(bit == 1, after, met[:, :8] - after), least))
     closed = (n[1] >= SURE_OF) & ((x[1] > np.log((SURE_OF + 0.04) / 0.05)) | (x[1] < -np.log((SURE_OF + 0.04) / 0.05)))
     right = (x[1] > 0) == (bit == 1)
     sure_cost = np.where(closed, np.log2(1 + np.exp(np.where(right, -1, 1) * np.abs(x[1]))), 0).sum(axis=1)

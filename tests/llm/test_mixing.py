@@ -142,3 +142,14 @@ def test_hashes_of_words_and_contexts():
     # the bytes before "d" differ in "abcd" and "bcd" by three, not by two
     two, three = asked.two_at[asked.byte_at], asked.three_at[asked.byte_at]
     assert (two[3] == two[12]).all() and not (three[3] == three[12]).any()
+
+
+def test_hashes_that_meet_do_no_harm():
+    """With far too few bits a context's bits may have been counted more often than itself."""
+    rng = np.random.default_rng(9)
+    words = [bytes(rng.integers(97, 123, 6).astype(np.uint8)) + b" " for _ in range(300)]
+    block = lm.Block([0, 1], np.array([False, True]), np.array([0, 400, 600]), rng.integers(0, 300, 600), words)
+    asked = lm._asked(block, 7)
+    words_n = asked.words_n[asked.word_at]
+    cost = lm._costs(block, asked, words_n, asked.keys_n, int(words_n.sum()), 1)
+    assert np.isfinite(cost).all() and (cost > 0).all()
