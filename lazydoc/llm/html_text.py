@@ -11,6 +11,7 @@ from __future__ import annotations
 import html
 import re
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -28,47 +29,160 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img input ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr".split())
 _CLOSES = {"p": {"p"}, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 _ENDS_P = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul figure details".split())
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+#: A tag whose attributes hold no "<" and whose quotes are closed; nothing is tried twice.
+_TAG = re.compile(r"<(/?)([a-zA-Z][^\s/><]*+)((?:[^<>\"']++|\"[^\"<]*+\"|'[^'<]*+')*+)>")
+_NAME = re.compile(r"/?[a-zA-Z][^\s/>]*+")
+_GIVEN = re.compile(r"[\s/]*+([^\s=>/]*+)(?:\s*+(=)\s*+)?+")
+_BARE = re.compile(r"[^\s>]*+")
 _ATTR = re.compile(r"\b(class|id|role|itemprop|hidden|style)\s*(?:=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?", re.I)
 _PART = re.compile(r"[a-z]+|[A-Z][a-z]*")
 PATH, WORDS, NUMBERS = 96, 48, 14
 INPUT, HIDDEN_SIZE = PATH + WORDS + NUMBERS, 20
+STRETCH = 4096  # blocks of a long page that are read at once
 
 
 def _bucket(text: str, size: int) -> int:
     return zlib.crc32(text.encode("utf-8", "replace")) % size
 
 
+def _mark(name: str, value: str) -> list[str]:
+    if name == "hidden" or name == "style" and re.search(r"display\s*:\s*none", value):
+        return ["hidden"]
+    return [] if name == "style" else [x.lower() for x in _PART.findall(value)]
+
+
 def _marks(attributes: str) -> list[str]:
     out = []
     for name, *values in _ATTR.findall(attributes):
-        value = next((v for v in values if v), "")
-        if name.lower() == "hidden" or name.lower() == "style" and re.search(r"display\s*:\s*none", value):
-            out.append("hidden")
-        elif name.lower() != "style":
-            out += [x.lower() for x in _PART.findall(value)]
+        out += _mark(name.lower(), next((v for v in values if v), ""))
     return out
 
 
-def blocks(page: str) -> list[tuple[str, tuple[str, ...], int]]:
-    """The leaf blocks of a page in order: (text in one line, tags and marks of its ancestors, characters in links)."""
-    out: list[tuple[str, tuple[str, ...], int]] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+#: The attributes that tell what an element is for.
+_TELLING = frozenset("class id role itemprop hidden style".split())
+
+
+class _Tags:
+    """The tags of a page in order. Each character is looked at a bounded number of times, however broken the page is: what was not
+    found once from some place on is not looked for again."""
+
+    def __init__(self, page: str):
+        self.page = page
+        self.gone: set[str] = set()
+
+    def find(self, what: str, at: int) -> int:
+        if what in self.gone:
+            return -1
+        found = self.page.find(what, at)
+        if found < 0:
+            self.gone.add(what)
+        return found
+
+    def next(self, at: int):
+        """(where it begins, where it ends, kind, name, marks, closes itself): the next piece of mark-up; kind: "" (a tag), "/" (an end
+        tag), "c" (character data, from ``name`` on) or "-" (nothing to see). An unfinished one runs to the end of the page."""
+        page, size = self.page, len(self.page)
+        while (at := self.find("<", at)) >= 0:
+            if found := _TAG.match(page, at):
+                return at, found.end(), found[1], found[2].lower(), lambda: _marks(found[3]), found[3].endswith("/")
+            head = page[at + 1:at + 2]
+            if head in ("!", "?") and head:
+                if page.startswith("<!--", at):
+                    end = self.find("-->", at + 4)
+                    return at, end + 3 if end >= 0 else size, "-", "", list, False
+                if page.startswith("<![CDATA[", at) and (end := self.find("]]>", at + 9)) >= 0:
+                    return at, end + 3, "c", page[at + 9:end], list, False
+                if (end := self.find(">", at + 2)) >= 0:
+                    return at, end + 1, "-", "", list, False
+            elif named := _NAME.match(page, at + 1):
+                return self.loose(at, named)
+            at += 1  # the sign itself
+        return None
+
+    def loose(self, start: int, named: re.Match):
+        """A tag read attribute by attribute; a quote that nothing closes is a part of a bare value."""
+        page, size, at = self.page, len(self.page), named.end()
+        marks: list[str] = []
+        while at < size and page[at] != ">":
+            given = _GIVEN.match(page, at)
+            at, value = max(given.end(), at + 1 if not given.end() - at else 0), ""
+            if given[2]:
+                quote = page[at:at + 1]
+                close = self.find(quote, at + 1) if quote in ('"', "'") and quote else -1
+                if close >= 0:
+                    value, at = page[at + 1:close], close + 1
+                else:
+                    bare = _BARE.match(page, at)
+                    value, at = bare[0], bare.end()
+            if given[1].lower() in _TELLING:
+                marks += _mark(given[1].lower(), value)
+        name = named[0]
+        end = min(at + 1, size) if at < size else size
+        return start, end, "/" if name[0] == "/" else "", name.lstrip("/").lower(), lambda: marks, at < size and page[at - 1] == "/"
+
+
+class _Stack:
+    """Open elements, with what blocks below them need kept step by step: how often each bucket of the tag path is taken."""
+
+    def __init__(self) -> None:
+        self.open: list[tuple[str, list[int], str | None]] = []
+        self.times: Counter[str] = Counter()
+        self.taken = [0] * PATH
+        self.lasts: list[str] = [""]
+        self.outer: list[str] = []  # those that aren't inside a line of text
+        self.path: bytes | None = None
+
+    def push(self, tag: str, marks: list[str]) -> None:
+        shown = [tag, *marks] if tag not in INLINE or marks else []
+        buckets = [_bucket(m, PATH) for m in shown]
+        for b in buckets:
+            self.taken[b] += 1
+        self.open.append((tag, buckets, shown[-1] if shown else None))
+        self.times[tag] += 1
+        if shown:
+            self.lasts.append(shown[-1])
+        if tag not in INLINE:
+            self.outer.append(tag)
+        self.path = None
+
+    def pop(self) -> str:
+        tag, buckets, last = self.open.pop()
+        for b in buckets:
+            self.taken[b] -= 1
+        self.times[tag] -= 1
+        if last is not None:
+            self.lasts.pop()
+        if tag not in INLINE:
+            self.outer.pop()
+        self.path = None
+        return tag
+
+    def flags(self) -> bytes:
+        if self.path is None:
+            self.path = np.packbits(np.array(self.taken, np.int64) > 0).tobytes()
+        return self.path
+
+
+def blocks(page: str) -> list[tuple[str, bytes, str, int]]:
+    """The leaf blocks of a page in order: (text in one line, hashed tags and marks of its ancestors as bits, the innermost of them,
+    characters in links)."""
+    out: list[tuple[str, bytes, str, int]] = []
+    stack, tags = _Stack(), _Tags(page)
     text: list[str] = []
     linked = hidden = links = 0
 
     def flush() -> None:
         nonlocal linked
-        line = " ".join(html.unescape("".join(text)).split())
+        line = " ".join(html.unescape("".join(text)).split()) if text else ""
         if line:
-            out.append((line, tuple(m for t, marks in stack if t not in INLINE or marks for m in (t, *marks)), min(linked, len(line))))
+            out.append((line, stack.flags(), stack.lasts[-1], min(linked, len(line))))
         text.clear()
         linked = 0
 
     def leave(tag: str) -> None:
         nonlocal hidden, links
-        while stack:
-            last, _ = stack.pop()
+        while stack.open:
+            last = stack.pop()
             hidden -= last in HIDDEN
             links -= last == "a"
             if last == tag:
@@ -76,23 +190,22 @@ def blocks(page: str) -> list[tuple[str, tuple[str, ...], int]]:
 
     at, size = 0, len(page)
     while at < size:
-        found = _TAG.search(page, at)
-        piece = page[at:found.start() if found else size]
+        found = tags.next(at)
+        piece = page[at:found[0] if found else size]
         if piece and not hidden:
             text.append(piece)
             linked += len(piece) if links else 0
         if not found:
             break
-        at = found.end()
-        tag = found[2].lower() if found[2] else ""
-        if not tag:
-            if found[0].startswith("<![CDATA[") and not hidden:
-                text.append(html.escape(found[0][9:-3], False))
+        _, at, kind, tag, marks, closed = found
+        if kind == "c" and not hidden:
+            text.append(html.escape(tag, False))
+        if kind in ("c", "-"):
             continue
-        if found[1]:
+        if kind == "/":
             if tag not in INLINE:
                 flush()
-            if any(t == tag for t, _ in stack):
+            if stack.times[tag]:
                 leave(tag)
             continue
         if tag == "br" or tag == "wbr":
@@ -100,41 +213,40 @@ def blocks(page: str) -> list[tuple[str, tuple[str, ...], int]]:
             continue
         if tag not in INLINE:
             flush()
-            if tag in _ENDS_P or tag in _CLOSES:
-                closed = _CLOSES.get(tag, set()) | ({"p"} if tag in _ENDS_P else set())
-                for depth in range(len(stack) - 1, -1, -1):
-                    t = stack[depth][0]
-                    if t in closed:
-                        leave(t)
-                        break
-                    if t not in INLINE:
-                        break
-        if tag in VOID or found[3].endswith("/"):
+            closes = _CLOSES.get(tag, set()) | ({"p"} if tag in _ENDS_P else set())
+            if stack.outer and stack.outer[-1] in closes:
+                leave(stack.outer[-1])
+        if tag in VOID or closed:
             continue
         if tag in RAW:  # its content holds no tags
-            end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
+            end = _RAW_END[tag].search(page, at) if tag not in tags.gone else None
+            if not end:
+                tags.gone.add(tag)
             at = end.end() if end else size
             continue
-        stack.append((tag, tuple(_marks(found[3]))))
+        stack.push(tag, marks())
         hidden += tag in HIDDEN
         links += tag == "a"
     flush()
     return out
 
 
-def vectors(page_blocks: list[tuple[str, tuple[str, ...], int]]) -> np.ndarray:
-    """A row for each block: hashed tag path, hashed words, numbers."""
-    out = np.zeros((len(page_blocks), INPUT), np.float32)
+_RAW_END = {tag: re.compile(rf"</{tag}\s*+>", re.I) for tag in RAW}
+
+
+def vectors(page_blocks: list[tuple[str, bytes, str, int]], start: int = 0, end: int | None = None) -> np.ndarray:
+    """A row for each block (from ``start`` to ``end``): hashed tag path, hashed words, numbers."""
     n = len(page_blocks)
-    for k, (text, path, linked) in enumerate(page_blocks):
-        for p in path:
-            out[k, _bucket(p, PATH)] = 1
+    some = page_blocks[start:end]
+    out = np.zeros((len(some), INPUT), np.float32)
+    for i, (text, path, last, linked) in enumerate(some):
+        k = start + i
+        out[i, :PATH] = np.unpackbits(np.frombuffer(path, np.uint8), count=PATH)
         words = text.split()
         for w in {w.lower() for w in words}:
-            out[k, PATH + _bucket(w, WORDS)] = 1
+            out[i, PATH + _bucket(w, WORDS)] = 1
         size = len(text)
-        last = path[-1] if path else ""
-        out[k, PATH + WORDS:] = (
+        out[i, PATH + WORDS:] = (
             min(size, 600) / 300, min(len(words), 60) / 30, linked / size, text[-1] in ".!?:\"'", text[:1].isupper(), text.count(",") / len(words),
             sum(c.isdigit() for c in text) / size, k / n, (n - k) / n, "|" in text or "»" in text or "›" in text, "©" in text,
             last in ("p", "blockquote", "pre"), last in ("h1", "h2", "h3", "h4"), last in ("li", "td", "dd", "dt"))
@@ -158,13 +270,14 @@ class Labeller:
     def _sigmoid(x):
         return 1 / (1 + np.exp(-np.clip(x, -30, 30)))
 
-    def _pass(self, side: str, x: np.ndarray, mask: np.ndarray):
-        """x: time, page, input. States of each time, and what the way back needs."""
+    def _pass(self, side: str, x: np.ndarray, mask: np.ndarray, learning: bool = True, begin=None):
+        """x: time, page, input. States of each time, what the way back needs (if ``learning``), and the last state and cell;
+        ``begin``: the state and cell to go on from."""
         h = HIDDEN_SIZE
         w, b = self.p["w" + side], self.p["b" + side]
         steps, pages = mask.shape
         into = (x.reshape(-1, INPUT) @ w[:INPUT] + b).reshape(steps, pages, 4 * h)
-        state, cell = np.zeros((pages, h), np.float32), np.zeros((pages, h), np.float32)
+        state, cell = begin or (np.zeros((pages, h), np.float32), np.zeros((pages, h), np.float32))
         states, memo = np.zeros((steps, pages, h), np.float32), [None] * steps
         for t in range(steps) if side == "f" else range(steps - 1, -1, -1):
             gates = into[t] + state @ w[INPUT:]
@@ -173,15 +286,28 @@ class Labeller:
             fresh = f * cell + i * g
             squashed = np.tanh(fresh)
             m = mask[t][:, None]
-            memo[t] = (state, cell, i, f, o, g, squashed, m)
+            if learning:
+                memo[t] = (state, cell, i, f, o, g, squashed, m)
             state, cell = m * o * squashed + (1 - m) * state, m * fresh + (1 - m) * cell
             states[t] = state
-        return states, memo
+        return states, memo, (state, cell)
 
     def probabilities(self, x: np.ndarray, mask: np.ndarray) -> np.ndarray:
-        a, b = self._pass("f", x, mask)[0], self._pass("b", x, mask)[0]
+        a, b = (self._pass(s, x, mask, False)[0] for s in "fb")
         return self._sigmoid(np.concatenate((a, b), axis=2) @ self.p["o"] + self.p["c"])
 
+    def long_page(self, page: list) -> np.ndarray:
+        """As ``probabilities`` of one page, whose vectors are made a stretch at a time: only states are held for all of it."""
+        h, n = HIDDEN_SIZE, len(page)
+        score = np.full(n, self.p["c"][0], np.float32)
+        for k, side in enumerate("fb"):
+            begin = None
+            for a in range(0, n, STRETCH) if side == "f" else range((n - 1) // STRETCH * STRETCH, -1, -STRETCH):
+                x = vectors(page, a, min(a + STRETCH, n))[:, None]
+                states, _, begin = self._pass(side, x, np.ones(x.shape[:2], np.float32), False, begin)
+                score[a:a + STRETCH] += states[:, 0] @ self.p["o"][k * h:(k + 1) * h]
+        return self._sigmoid(score)
+
     def gradients(self, x: np.ndarray, mask: np.ndarray, y: np.ndarray) -> dict[str, np.ndarray]:
         h = HIDDEN_SIZE
         runs = {s: self._pass(s, x, mask) for s in "fb"}
@@ -391,7 +517,9 @@ def extract(pages: DataFrame, column: str = "html", model: Labeller | None = Non
         for batch in batches:
             found = [blocks(p or "") for p in batch.column(batch.schema.get_field_index(column)).to_pylist()]
             texts = [""] * len(found)
-            order = sorted((i for i, b in enumerate(found) if b), key=lambda i: len(found[i]))
+            order = sorted((i for i, b in enumerate(found) if 0 < len(b) <= STRETCH), key=lambda i: len(found[i]))
+            for i in (i for i, b in enumerate(found) if len(b) > STRETCH):
+                texts[i] = "\n\n".join(b[0] for b, y in zip(found[i], labeller.long_page(found[i]) >= 0.5, strict=True) if y)
             at = 0
             while at < len(order):
                 part = order[at:at + max(1, min(64, 20_000 // len(found[order[min(at + 63, len(order) - 1)]])))]

@@ -170,7 +170,7 @@ def test_html(spark):
 def test_html_features_read_the_whole_block():
     tail = ["Tail%d" % i for i in range(300)]
     text = "word " * 200 + " ".join(tail) + "7" * 1000
-    row = html_text.vectors([(text, ("p",), 0)])[0]
+    row = html_text.vectors([(text, bytes(html_text.PATH // 8), "p", 0)])[0]
     asked = {html_text.PATH + html_text._bucket(w.lower(), html_text.WORDS) for w in text.split()}
     assert all(row[i] == 1 for i in asked) and len(asked) > 1
     assert row[html_text.PATH + html_text.WORDS + 6] == np.float32(sum(c.isdigit() for c in text) / len(text))
