@@ -4,7 +4,7 @@ A signature has PLACES values of 16 bits; two documents' distance is the number
 places are cut into CHUNKS chunks. If two signatures differ in at most CHUNKS * (ERRORS + 1) - 1 places, some
 chunk of theirs differs in at most ERRORS places (pigeonhole), so with one error enumerated for each chunk (a key
 for every place left out) both share a key: all pairs within MAX_DISTANCE are found, whatever else they share.
-At a similarity of 0.8 a place differs with probability 0.2, and more than 15 of 32 do with about 1 in 10,000;
+At a similarity of 0.8 a place differs with probability 0.2, and more than 23 of 48 do with about 2 in a million;
 what is found is then confirmed on the full shingle sets.
 """
 
@@ -20,11 +20,13 @@ from pyspark.sql import functions as F
 from ._components import components
 from ._shared import chunks, drop_staged, mix, staged, word_hashes
 
-PLACES, CHUNKS, WIDTH = 32, 8, 4
+PLACES, CHUNKS, WIDTH = 48, 12, 4
 MAX_DISTANCE = CHUNKS * 2 - 1
 LOOSE_DISTANCE = MAX_DISTANCE + 3  # pairs found beyond the guarantee are kept up to here
+SET = ["n_shingles", "set_a", "set_b"]  # what names a set of shingles
 DIGEST = [f"d{i}" for i in range(PLACES // 8)]  # the low bytes of the places, eight to a long
 STAR_ROUNDS = 4
+SMALL_BUCKET, BUCKET_BLOCK = 256, 2048  # rows of a bucket whose pairs one join tests, and of a part of a larger one
 BLOCK_DOCS, BLOCK_SHINGLES = 4096, 1 << 20  # a block of full sets
 DENSE = 16  # a shingle of so many sets of a unit is counted by matrix products
 _U = np.uint64
@@ -82,6 +84,11 @@ def _fixed(rows: np.ndarray, kind: pa.DataType) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32) * width), pa.array(rows.ravel(), kind))
 
 
+def _sums(unique: np.ndarray) -> tuple[np.uint64, np.uint64]:
+    """Two sums that, with its size, name a set."""
+    return unique.sum(dtype=np.uint64), (unique * (unique >> _U(32) | _U(1))).sum(dtype=np.uint64)
+
+
 def _sketch(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -94,8 +101,7 @@ def _sketch(words: int):
                 for i in np.flatnonzero(n):
                     unique = np.unique(hashed[begins[i]:begins[i] + n[i]])
                     sizes[i] = len(unique)
-                    sums[0, i] = unique.sum()
-                    sums[1, i] = (unique * (unique >> _U(32) | _U(1))).sum()
+                    sums[:, i] = _sums(unique)
                 full = np.flatnonzero(n)
                 signature = np.zeros((b - a, PLACES), np.uint64)
                 if len(full):
@@ -111,19 +117,65 @@ def _sketch(words: int):
 
 
 def _sets(words: int):
+    """Texts -> the key of their set of shingles, and the set."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1).to_pylist()
+            texts = batch.column(0).to_pylist()
             for a, b in chunks([len(t or b"") for t in texts], 1 << 21):
                 hashed, offsets = shingles(texts[a:b], words)
-                sets = [np.unique(hashed[x:y]).view(np.int64) for x, y in zip(offsets[:-1], offsets[1:], strict=True)]
+                sets = [np.unique(hashed[x:y]) for x, y in zip(offsets[:-1], offsets[1:], strict=True)]
                 at = np.concatenate(([0], np.cumsum([len(s) for s in sets]))).astype(np.int32)
+                sums = np.array([_sums(s) for s in sets], np.uint64).reshape(-1, 2).view(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0)[a:b], pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets)))], ["id", "items"])
+                    [pa.array(np.diff(at).astype(np.int64)), pa.array(sums[:, 0]), pa.array(sums[:, 1]), pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64)))], [*SET, "items"])
 
     return run
 
 
+def _sunk(p: np.ndarray, q: np.ndarray, n: int) -> np.ndarray:
+    """The smallest place each of n places reaches by the edges (p, q)."""
+    label = np.arange(n)
+    while True:
+        x, y = label[p], label[q]
+        apart = x != y
+        if not apart.any():
+            return label
+        p, q, x, y = p[apart], q[apart], x[apart], y[apart]
+        np.minimum.at(label, np.maximum(x, y), np.minimum(x, y))
+        while (label[label] != label).any():
+            label = label[label]
+
+
+def _near_in_unit(percent: int):
+    """Pairs of a part of a bucket (of two parts, if it has two) whose signatures are near enough, as edges that connect the same."""
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("node")
+        ids, component, n, side = (table.column(c).to_numpy() for c in ("node", "component", "n", "side"))
+        digests = [table.column(d).to_numpy().view(np.uint64) for d in DIGEST]
+        first, second = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
+        second = second if len(second) else first
+        label = np.arange(len(ids))
+        for a in range(0, len(first), 256):
+            some = first[a:a + 256]
+            far = np.zeros((len(some), len(second)), np.int32)
+            for d in digests:
+                x = d[some][:, None] ^ d[second][None, :]
+                for shift in (4, 2, 1):  # the lowest bit of a byte becomes the OR of its bits
+                    x |= x >> _U(shift)
+                far += np.bitwise_count(x & _U(0x0101010101010101))
+            low, high = np.minimum(n[some][:, None], n[second][None, :]), np.maximum(n[some][:, None], n[second][None, :])
+            i, j = np.nonzero((far <= LOOSE_DISTANCE) & (low * 100 >= high * percent) & (component[some][:, None] != component[second][None, :]))
+            moved = np.flatnonzero(label != np.arange(len(ids)))
+            label = _sunk(np.concatenate((some[i], moved)), np.concatenate((second[j], label[moved])), len(ids))
+        moved = np.flatnonzero(label != np.arange(len(ids)))
+        return pa.table({"a": ids[label[moved]], "b": ids[moved]})
+
+    run.__annotations__ = {"table": pa.Table, "return": pa.Table}  # Spark reads them, and not as text
+    return run
+
+
 def _linked_in_unit(percent: int):
     """Exact links between the sets of a unit (of its two blocks, if it has two), as edges to the smallest id each set reaches."""
 
@@ -185,22 +237,22 @@ def _linked_in_unit(percent: int):
 
 
 def _links(loose: DataFrame, reps: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
-    """Edges ``(a, b)`` that connect what the full sets link, of the groups ``loose(id, component)``.
+    """Edges ``(a, b)`` that connect what the full sets link, of the groups ``loose(id, component)`` of ``reps(node, doc_id, ...)``.
 
     Small groups share units of bounded size. A larger group is dealt into blocks, and every two blocks are a unit,
     so no task holds more than two blocks and no pair of documents is ever a row.
     """
-    sized = staged(loose.join(reps.groupBy(F.col("doc_id").alias("id")).agg(F.max("n").alias("n")), "id"), "sized")
+    sized = staged(loose.join(reps.select(F.col("node").alias("id"), "doc_id", *SET).withColumn("n", F.col("n_shingles")), "id"), "sized")
     groups = sized.groupBy("component").agg(F.count("*").alias("docs"), F.sum("n").alias("shingles"))
     total = sized.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
     units = max(1, -(-total[0] // BLOCK_DOCS), -(-total[1] // BLOCK_SHINGLES))
     groups = groups.select("component", F.greatest(F.ceil(F.col("docs") / BLOCK_DOCS), F.ceil(F.col("shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
-    ids = staged(sized.join(groups, "component").select(F.col("id").alias("doc_id"), "component", "blocks"), "grouped")
-    held = staged(docs.join(ids.select("doc_id"), "doc_id", "left_semi").mapInArrow(_sets(words), "id long, items array<long>"), "shingle-sets")
+    ids = staged(sized.join(groups, "component").select("id", "doc_id", *SET, "component", "blocks"), "grouped")
+    held = staged(docs.join(ids.select("doc_id").distinct(), "doc_id", "left_semi").select("text").mapInArrow(_sets(words), "n_shingles long, set_a long, set_b long, items array<long>"), "shingle-sets")
     small = F.col("blocks") == 1
     own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
     dealt = (
-        held.dropDuplicates(["id"]).join(ids.withColumnRenamed("doc_id", "id"), "id")
+        held.dropDuplicates(SET).join(ids.drop("doc_id"), SET)
         .withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
         .select(
             "id", "items", small.alias("small"), F.when(small, F.pmod(F.xxhash64("component"), F.lit(units))).otherwise(F.col("component")).alias("unit"),
@@ -212,43 +264,60 @@ def _links(loose: DataFrame, reps: DataFrame, docs: DataFrame, words: int, perce
     return found
 
 
+def _open_pairs(live: DataFrame, near, percent: int) -> DataFrame:
+    """Edges that connect all pairs of a bucket which are near enough and in different components. Small buckets are joined with
+    themselves; a larger one is dealt into parts, and every two parts are tested in one task, which sends no more edges than rows."""
+    sizes = live.groupBy("key").agg(F.count("*").alias("rows"))
+    sized = staged(live.join(sizes, "key"), "open-buckets")
+    row = [c for c in live.columns if c != "key"]
+    left, right = (sized.filter(F.col("rows") <= SMALL_BUCKET).select("key", *(F.col(c).alias(i + c) for c in row)) for i in "ab")
+    pairs = left.join(right, "key").filter((F.col("acomponent") < F.col("bcomponent")) & near)
+    pairs = pairs.select(F.least("anode", "bnode").alias("a"), F.greatest("anode", "bnode").alias("b"))
+    parts = F.ceil(F.col("rows") / BUCKET_BLOCK)
+    dealt = sized.filter(F.col("rows") > SMALL_BUCKET).withColumn("own", F.pmod(F.xxhash64("node"), parts)).withColumn("other", F.explode(F.sequence(F.lit(0), parts - 1)))
+    dealt = dealt.select(*row, "key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"))
+    return pairs.union(dealt.groupBy("key", "i", "j").applyInArrow(_near_in_unit(percent), "a long, b long")).distinct()
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """``docs(doc_id, text)`` -> ``doc_id, n_shingles, component_id, kept``, one row a row of ``docs``.
 
     Two documents are linked if ``100 * |A and B| >= percent * |A or B|`` for their sets of distinct shingles of
     ``words`` words. component_id is the smallest doc_id reachable by links, itself included; kept: it is its own.
 
-    Equal sets are one class and are worked on once, through the smallest id. The Hamming join first gives loose groups:
+    Equal sets are one class and are worked on once, through their first row. The Hamming join first gives loose groups:
     components of "signatures near enough and a key in common". Within a key's bucket only pairs that can still join two of
     them are looked at: in rounds, each member against one member of its buckets, the nearest by signature, and
     then all pairs of a bucket whose components differ, the signatures' distance tested within the join. Every link lies within a loose
     group; there the full sets decide, block against block.
 
     Null or wordless texts have no shingles and are linked with nothing; a null doc_id gives a null component,
-    not kept; rows that repeat a doc_id with another text count as one node of the graph; other columns are ignored.
+    not kept. Rows that repeat a doc_id keep their own sets, each with its own links, and are joined by the id: they are in
+    one component. Other columns are ignored.
     """
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("binary").alias("text"))
     digest = ", ".join(f"{d} long" for d in DIGEST)
-    sketches = staged(plain.mapInArrow(_sketch(words), f"doc_id long, n_shingles long, set_a long, set_b long, chunks array<long>, {digest}"), "sketches")
+    sketches = plain.mapInArrow(_sketch(words), f"doc_id long, n_shingles long, set_a long, set_b long, chunks array<long>, {digest}")
+    sketches = staged(sketches.withColumn("row", F.monotonically_increasing_id()), "sketches")
     real = sketches.filter("n_shingles > 0 AND doc_id IS NOT NULL")
-    classes = real.groupBy("n_shingles", "set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
-    shared = staged(classes.filter("copies > 1"), "classes").select(
+    shared = staged(real.groupBy(*SET).agg(F.min("row").alias("rep"), F.count("*").alias("copies")).filter("copies > 1"), "classes").select(
         "rep", F.col("n_shingles").alias("rn"), F.col("set_a").alias("ra"), F.col("set_b").alias("rb"))
-    ranked = real.join(shared, F.expr("n_shingles = rn AND set_a = ra AND set_b = rb"), "left")
-    reps = staged(ranked.filter("rep IS NULL OR rep = doc_id").select("doc_id", F.col("n_shingles").alias("n"), "chunks", *DIGEST), "representatives")
-    members = reps.select("doc_id", _bucket_keys().alias("key"))
+    same_set = F.expr("n_shingles = rn AND set_a = ra AND set_b = rb")
+    ranked = real.join(shared, same_set, "left")
+    reps = staged(ranked.filter("rep IS NULL OR rep = row").select(F.col("row").alias("node"), "doc_id", *SET, F.col("n_shingles").alias("n"), "chunks", *DIGEST), "representatives")
+    members = reps.select("node", _bucket_keys().alias("key"))
     crowded = members.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1").select("key")
-    # one row a document, with those of its 32 keys that it shares
-    kept_keys = members.join(crowded, "key", "left_semi").groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
-    buckets = staged(reps.drop("chunks").join(kept_keys, "doc_id"), "buckets")
+    # one row a class, with those of its keys that it shares
+    kept_keys = members.join(crowded, "key", "left_semi").groupBy("node").agg(F.collect_set("key").alias("keys"))
+    buckets = staged(reps.select("node", "n", *DIGEST).join(kept_keys, "node"), "buckets")
 
     edges = docs.sparkSession.createDataFrame([], "a long, b long")
     known = docs.sparkSession.createDataFrame([], "id long, component long")
-    row = ["doc_id", "component", "n", *DIGEST]
+    row = ["node", "component", "n", *DIGEST]
     # sets whose sizes are too far apart cannot reach the similarity
     near = (F.least("an", "bn") * 100 >= F.greatest("an", "bn") * percent) & (_distance("a", "b") <= LOOSE_DISTANCE)
     for step in range(STAR_ROUNDS + 1):
-        live = buckets.join(known.withColumnRenamed("id", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+        live = buckets.join(known.withColumnRenamed("id", "node"), "node", "left").withColumn("component", F.coalesce("component", "node"))
         live = live.select(*row, F.explode("keys").alias("key"))
         every = False
         if step:  # only keys that could still join two components
@@ -261,16 +330,15 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
                 drop_staged(live)
                 break
             every = step == STAR_ROUNDS or cross <= 64 * rows
-        left, right = (live.select("key", *(F.col(c).alias(i + c) for c in row)) for i in "ab")
         if every:  # all pairs of a bucket that could still join two components
-            pairs = left.join(right, "key").filter((F.col("acomponent") < F.col("bcomponent")) & near)
-            pairs = pairs.select(F.least("adoc_id", "bdoc_id").alias("a"), F.greatest("adoc_id", "bdoc_id").alias("b")).distinct()
+            pairs = _open_pairs(live, near, percent)
         else:
-            order = F.struct(F.xxhash64("bdoc_id", F.lit(step)).alias("h"), *(c for c in right.columns if c != "key"))
+            left, right = (live.select("key", *(F.col(c).alias(i + c) for c in row)) for i in "ab")
+            order = F.struct(F.xxhash64("bnode", F.lit(step)).alias("h"), *(c for c in right.columns if c != "key"))
             lead = right.groupBy("key").agg(F.min(order).alias("lead")).select("key", "lead.*")
             best = left.join(lead, "key").filter((F.col("acomponent") != F.col("bcomponent")) & near)
-            best = best.groupBy("adoc_id").agg(F.min(F.struct(_distance("a", "b").alias("far"), "h", "bdoc_id")).alias("to"))
-            pairs = best.select(F.least("adoc_id", "to.bdoc_id").alias("a"), F.greatest("adoc_id", "to.bdoc_id").alias("b")).distinct()
+            best = best.groupBy("anode").agg(F.min(F.struct(_distance("a", "b").alias("far"), "h", "bnode")).alias("to"))
+            pairs = best.select(F.least("anode", "to.bnode").alias("a"), F.greatest("anode", "to.bnode").alias("b")).distinct()
         edges = staged(edges.union(pairs) if step else pairs, "near-pairs")
         if step:
             drop_staged(live)
@@ -278,13 +346,20 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
         if every:
             break
 
-    known = staged(components(_links(known, reps, plain, words, percent)), "components")
-    named = F.coalesce("component", "rep", "doc_id")
-    # ids of classes' members, then of components; most rows match nothing here
+    linked = _links(known, reps, plain, words, percent)
+    rows = sketches.join(shared, same_set, "left").select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "row")).alias("node"))
+    again = rows.filter("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min("node").alias("a"), F.max("node").alias("b")).filter("a < b")
+    again = staged(again.select("doc_id", "a"), "repeated-ids")
+    if not again.isEmpty():
+        linked = linked.union(rows.join(again, "doc_id").select("a", F.col("node").alias("b")).filter("a < b").distinct())
+    known = staged(components(linked), "components")
+    # the smallest id of a class, or of a component; most rows are alone and match nothing here
+    group = F.coalesce("component", "node")
+    named = rows.join(known.withColumnRenamed("id", "node"), "node", "left").withColumn("group", group)
+    crowd = shared.select(F.col("rep").alias("group")).union(known.select("component")).distinct()
+    least = named.join(crowd, "group", "left_semi").groupBy("group").agg(F.min("doc_id").alias("least"))
     return (
-        sketches.join(shared, F.expr("n_shingles = rn AND set_a = ra AND set_b = rb"), "left")
-        .withColumn("node", F.coalesce("rep", "doc_id"))
-        .join(known.withColumnRenamed("id", "node"), "node", "left")
-        .select("doc_id", "n_shingles", named.alias("component_id"))
+        named.join(least, "group", "left")
+        .select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
         .withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)))
     )
