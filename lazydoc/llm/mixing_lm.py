@@ -33,10 +33,10 @@ from ._shared import mix, staged
 
 END = b" "
 STEP = 32
-INPUTS, GATES = 4, 4 * 4 * 3
+INPUTS, GATES = 3, 4 * 4 * 3
 LEVELS = 33  # half a unit of the logistic domain apart
 SHARES, SOURCES = 6, 4
-SURE_OF = 8  # a context seen so often, and only one way, isn't mixed
+SURE_OF = 4  # a context seen so often, and only one way, isn't mixed
 PART_BYTES = 1 << 24  # text bytes whose contexts one partition counts
 GROUP_WORDS = 1 << 15  # words of the texts that are read side by side
 #: How sure the word that followed before makes its bits, when it was seen once, and when it was right before.
@@ -297,7 +297,7 @@ class Reader:
 
     def __init__(self, texts: int):
         weights = np.empty((INPUTS, texts, 4, 4, 3), np.float32)
-        weights[:] = np.array([0.25, 0.75, 0.5, 0.0], np.float32)[:, None, None, None, None]
+        weights[:] = np.array([0.25, 0.75, 0.5], np.float32)[:, None, None, None, None]
         weights[1, :, 0], weights[0, :, 0] = 0.0, 0.9  # three bytes that were never seen
         self.weights = weights.reshape(INPUTS, texts * GATES)
         self.seen = np.full(texts * LEVELS, 30.0)
@@ -306,25 +306,29 @@ class Reader:
         self.took = np.tile(8 * share, (texts * SHARES, 1)).T.copy()
         self.took[0, ::SHARES] = 0.0  # the word before was never seen
 
-    def bits(self, m: int, text: np.ndarray, gate: np.ndarray, x: np.ndarray, bit: np.ndarray) -> np.ndarray:
-        """Cost of the bits (of the first ``m`` texts), predicted by the state so far, which they then update."""
-        cell = text * GATES + gate
+    def bits(self, m: int, cell: np.ndarray, level: np.ndarray, x: tuple, bit: np.ndarray) -> np.ndarray:
+        """Cost of the bits (of the first ``m`` texts), predicted by the state so far, which they then update. ``cell``: each one's text
+        and gate; ``level``: where its text's refinement begins; the last input is given where it isn't zero, with its values."""
         raw = x[0] * self.weights[0].take(cell)
-        for k in range(1, INPUTS):
-            raw += x[k] * self.weights[k].take(cell)
+        raw += x[1] * self.weights[1].take(cell)
+        some, said = x[2]
+        raw[some] += said * self.weights[2].take(cell[some])
         np.clip(raw, -12, 12, out=raw)
         p = 1 / (1 + np.exp(-raw))
-        level = (raw * 2 + 16.5).clip(0, LEVELS - 1).astype(np.int32) + text * LEVELS
-        refined = self.ones / self.seen
-        final = ((p + refined.take(level)) / 2).clip(1e-6, 1 - 1e-6)
-        cost = -np.log2(np.where(bit, final, 1 - final))
+        raw += raw
+        raw += 16.5
+        level = level + raw.clip(0, LEVELS - 1).astype(np.int64)
+        final = p + (self.ones / self.seen).astype(np.float32).take(level)
+        final *= 0.5
+        chance = np.where(bit, final, 1 - final)
+        cost = -np.log2(chance.clip(1e-6, 1))
         error = bit - p
         top = m * GATES
-        for k in range(INPUTS):
-            self.weights[k, :top] += np.clip(_RATE * np.bincount(cell, error * x[k], top), -0.1, 0.1)
+        for k, moved in enumerate((np.bincount(cell, error * x[0], top), np.bincount(cell, error * x[1], top), np.bincount(cell[some], error[some] * said, top))):
+            self.weights[k, :top] += np.clip(_RATE * moved, -0.1, 0.1)
         top = m * LEVELS
         self.seen[:top] += np.bincount(level, minlength=top)
-        self.ones[:top] += np.bincount(level, bit, top)
+        self.ones[:top] += np.bincount(level[bit], minlength=top)
         return cost
 
     def words(self, m: int, text: np.ndarray, share: np.ndarray, chances: np.ndarray) -> np.ndarray:
@@ -364,7 +368,7 @@ def _costs(block: Block, asked: Asked, word_n: np.ndarray, key_n: np.ndarray, to
     right = (x[1] > 0) == (bit == 1)
     sure_cost = np.where(closed, np.log2(1 + np.exp(np.where(right, -1, 1) * np.abs(x[1]))), 0).sum(axis=1)
     gates = (np.searchsorted(np.array([0.5, 7.5, 127.5]), n[1]) * 4 + np.searchsorted(np.array([0.5, 31.5, 1023.5]), n[0])) * 3
-    bit, x, gates = bit.ravel().astype(bool), [v.ravel() for v in x], gates.ravel().astype(np.int32)
+    bit, x, gates = bit.ravel().astype(bool), [v.ravel() for v in x], gates.ravel()
     # the bits of every word that are mixed: which they are, and where in the word
     open_bits = ~closed[asked.byte_at]
     spot = np.flatnonzero(open_bits.ravel())
@@ -402,12 +406,18 @@ def _costs(block: Block, asked: Asked, word_n: np.ndarray, key_n: np.ndarray, to
             long = length[word]
             of = np.repeat(np.arange(len(word)), long)
             where = np.repeat(begin[word] - (np.cumsum(long) - long), long) + np.arange(len(of))
-            ref = which[where]
-            this = bit[ref]
-            ahead = agreed[token][of] - in_word[where]  # 0: the guess fails here; below: it failed before
-            live = np.where(ahead >= 0, sure[token][of], 0)
-            inputs = (x[0].take(ref), x[1].take(ref), np.where((ahead > 0) == this, SURE[live], -SURE[live]), np.full(len(of), 0.3, np.float32))
-            spelled = plain[word] + np.bincount(of, reader.bits(m, text[of], gates[ref] + live, inputs, this), len(word))
+            ref = which.take(where)
+            this = bit.take(ref)
+            cell = gates.take(ref) + np.repeat(text * GATES, long)
+            # up to the bit where the guess fails, it's heard
+            guessed = np.flatnonzero(np.repeat(agreed[token] >= 0, long))
+            ahead = agreed[token[of[guessed]]] - in_word[where[guessed]]
+            live, ahead = guessed[ahead >= 0], ahead[ahead >= 0]
+            firm = sure[token[of[live]]]
+            cell[live] += firm
+            said = SURE[firm] * np.where((ahead > 0) == this[live], np.float32(1), np.float32(-1))
+            inputs = (x[0].take(ref), x[1].take(ref), (live, said))
+            spelled = plain[word] + np.bincount(of, reader.bits(m, cell, np.repeat(text * LEVELS, long), inputs, this), len(word))
             paid = reader.words(m, text, share[token], chances[:, token] - np.array([[0.0], [0.0], [0.0], [1.0]]) * spelled)
             cost[group[:m]] += np.bincount(text, paid, m)
     return cost

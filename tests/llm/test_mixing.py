@@ -51,7 +51,7 @@ def _read(text, words, pairs, nodes, tokens, taught):
 
     def cell(g):
         a, b, _ = g
-        start = [0.9, 0.0, 0.5, 0.0] if a == 0 else [0.25, 0.75, 0.5, 0.0]
+        start = [0.9, 0.0, 0.5] if a == 0 else [0.25, 0.75, 0.5]
         return weights.setdefault(g, start)
 
     follower, right_before, seen = {}, {}, Counter()
@@ -75,13 +75,13 @@ def _read(text, words, pairs, nodes, tokens, taught):
                     continue
                 gate = (sum(n3 > e for e in (0.5, 7.5, 127.5)), sum(n2 > e for e in (0.5, 31.5, 1023.5)), sure if now else 0)
                 said = float(lm.SURE[gate[2]]) * (1 if now and expected[i] == 1 else -1)
-                x = [x2, x3, said if now else 0.0, 0.3]
+                x = [x2, x3, said if now else 0.0]
                 raw = min(max(sum(u * v for u, v in zip(x, cell(gate), strict=True)), -12), 12)
                 p = 1 / (1 + math.exp(-raw))
                 level = int(min(max(raw * 2 + 16.5, 0), lm.LEVELS - 1))
                 final = min(max((p + levels[level][0] / levels[level][1]) / 2, 1e-6), 1 - 1e-6)
                 spelled -= math.log2(final if bit else 1 - final)
-                for k in range(4):
+                for k in range(3):
                     errors[gate, k] += (bit - p) * x[k]
                 hits.append((level, bit))
             n_last = taught if t == 0 else words[last]
