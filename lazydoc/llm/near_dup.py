@@ -248,7 +248,7 @@ def _links(loose: DataFrame, reps: DataFrame, docs: DataFrame, words: int, perce
     units = max(1, -(-total[0] // BLOCK_DOCS), -(-total[1] // BLOCK_SHINGLES))
     groups = groups.select("component", F.greatest(F.ceil(F.col("docs") / BLOCK_DOCS), F.ceil(F.col("shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     ids = staged(sized.join(groups, "component").select("id", "doc_id", *SET, "component", "blocks"), "grouped")
-    held = staged(docs.join(ids.select("doc_id").distinct(), "doc_id", "left_semi").select("text").mapInArrow(_sets(words), "n_shingles long, set_a long, set_b long, items array<long>"), "shingle-sets")
+    held = staged(docs.join(ids.select("doc_id"), "doc_id", "left_semi").select("text").mapInArrow(_sets(words), "n_shingles long, set_a long, set_b long, items array<long>"), "shingle-sets")
     small = F.col("blocks") == 1
     own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
     dealt = (
