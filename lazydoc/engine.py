@@ -1,8 +1,9 @@
 """Answers a pattern over documents with calls: fires the calls that could matter, then matches.
 
 The driver holds the pattern, the probes and their order; candidates, results and documents stay in DataFrames.
-Each round fires a batch: with independent probes all of their calls, otherwise one call a document (relevance in
-one document never depends on another, so that is one job as well).
+Each round evaluates all probes at once and fires a batch of one stratum: all calls that are independent, otherwise one
+call a document (relevance in one document never depends on another, so that is one job as well). Documents are append-only: a
+round adds its results and notes what it fired.
 """
 
 from __future__ import annotations
@@ -16,29 +17,49 @@ from pyspark.sql import functions as F
 
 from .model import IntensionalDocs
 from .operators import guide as guides
-from .operators.matcher import candidates as focused_candidates
-from .operators.matcher import snapshot
+from .operators import subtree
+from .operators.matcher import call_bits, candidates as candidates_by_frames, exact_candidates, label_test, snapshot
 from .plans.pattern import P, flatten, labels
-from .plans.probes import minimise, path_probes
-from .plans.schema import Eligibility
-from .plans.sequence import independent, strata
-from .storage import staged
+from .plans.probes import Probe, drop_finished, minimise, path_probes
+from .plans.schema import Eligibility, SignatureSchema
+from .plans.sequence import strata, unconditional
+from .storage import dropped, staged
+
+COMPACT = 6  # rounds between compactions of the table of open calls
+
+
+@dataclass(frozen=True)
+class Strategy:
+    """``how``: all calls, by position ("paths") or by conditions ("focused"); ``types``: only functions that can give the probed
+    node; ``typed``: conditions may be met only by such functions as well; ``guide``: positions come from the call guide; ``order``: by
+    strata, or one after another ("loop"); ``fire``: all calls that may be fired at once ("batch"), or one a document ("one");
+    ``ahead``: conditions after a node are looked at too."""
+
+    how: str
+    types: bool = False
+    typed: bool = False
+    guide: bool = False
+    order: str = "strata"
+    fire: str = "batch"
+    ahead: bool = True
+    exact: bool = False  # value joins in probes, after a pass without
+
 
-#: strategy -> (uses conditions, uses types, typed probes, by strata, looks at the guide)
 STRATEGIES = {
-    "materialise_all": None,
-    "topdown": ("paths", False, False, True, False),
-    "paths": ("paths", False, False, False, False),
-    "guide": ("paths", False, False, False, True),
-    "guide_types": ("paths", True, False, False, True),
-    "guide_focused": ("focused", False, False, True, True),
-    "guide_types_focused": ("focused", True, False, True, True),
-    "focused": ("focused", False, False, True, False),
-    "typed": ("focused", True, True, True, False),
-    "layered": ("focused", True, True, True, False),
-    "layered_parallel": ("focused", True, True, True, False),
-    "probe_loop": ("focused", True, True, False, False),
-    "speculative": ("paths", True, False, False, False),
+    "materialise_all": Strategy("all"),
+    "topdown": Strategy("focused", ahead=False),
+    "paths": Strategy("paths"),
+    "guide": Strategy("paths", guide=True),
+    "guide_types": Strategy("paths", types=True, guide=True),
+    "guide_focused": Strategy("focused", guide=True),
+    "guide_types_focused": Strategy("focused", types=True, guide=True),
+    "focused": Strategy("focused"),
+    "focused_exact": Strategy("focused", exact=True),
+    "typed": Strategy("focused", types=True, typed=True),  # by strata, independent probes in parallel
+    "typed_exact": Strategy("focused", types=True, typed=True, exact=True),
+    "layered": Strategy("focused", types=True, typed=True, fire="one"),
+    "probe_loop": Strategy("focused", types=True, typed=True, order="loop", fire="one"),
+    "speculative": Strategy("paths", types=True, order="loop"),
 }
 
 
@@ -46,7 +67,7 @@ STRATEGIES = {
 class Budget:
     """Bounds a rewriting that may not end by itself."""
 
-    max_rounds: int = 200
+    max_rounds: int = 10_000
     max_calls: int = 1 << 40
     deadline_s: float = 1e9
 
@@ -61,102 +82,184 @@ class Result:
 
 
 def _trace(calls: DataFrame, number: int) -> DataFrame:
-    return calls.select("doc_id", F.col("node_id").alias("call_id"), F.col("label").alias("fn"), F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.lit(number).alias("round"))
+    return calls.select("doc_id", F.col("node_id").alias("call_id"), F.col("label").alias("fn"), F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.lit(number).alias("round"), "ord", "call_chain")
 
 
-def fire(docs: IntensionalDocs, provider, chosen: DataFrame) -> tuple[IntensionalDocs, int]:
-    """Replace the chosen calls (doc_id, node_id) by what they return: removed from the calls, results appended."""
+def fire(docs: IntensionalDocs, provider, chosen: DataFrame, most: int | None = None, pattern: P | None = None) -> tuple[IntensionalDocs, dict]:
+    """Replace the chosen calls (doc_id, node_id) by what they return: removed from the calls, results appended. ``most``: at most so many,
+    first in document order."""
     number = docs.round + 1
-    batch = staged(docs.calls.join(chosen.select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], "left_semi"), "fired")
-    fired = batch.count()
+    picked = docs.calls.join(chosen.select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], "left_semi")
+    if most is not None:
+        picked = picked.orderBy("doc_id", "ord", "node_id").limit(most)
+    batch = staged(picked, "fired")
+    per_path = batch.groupBy(F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.col("label").alias("fn")).agg(F.count("*").alias("n")).collect()
+    fired = sum(r["n"] for r in per_path)
     if not fired:
-        return docs, 0
+        return docs, {"fired": 0, "nodes": 0, "bytes": 0, "gone": [], "new": []}
     made = staged(provider.invoke(batch, number, docs.labels), "results")
-    left = staged(docs.calls.join(batch.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_anti").unionByName(made.filter("kind = 'call'")), "calls")
-    return IntensionalDocs([*docs.parts, made.filter("kind <> 'call'")], left, docs.labels, number, [*docs.trace, _trace(batch, number)]), fired
-
-
-def _chosen(docs: IntensionalDocs, q, how: str, elig: Eligibility, types: bool, typed: bool, on_guide: bool, targets: list[int], finished: int) -> DataFrame:
-    """Candidates of the probes of ``targets`` on the documents as they are."""
-    table = elig.table if types else None
-    probes = [p for p in path_probes(q, merge=False) if p.target in targets]
-    mask = sum(1 << t for t in targets)
-    if how == "paths":
-        if not types:
-            probes = minimise(q, probes)
-        if on_guide:
-            return guides.candidates(guides.build(docs.calls), probes, table)
-        spots = docs.calls.select("doc_id", "node_id", F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.col("label").alias("fn"), F.array("node_id").alias("extent"))
-        return guides.candidates(spots, probes, table)
-    able = table if typed else None
-    found = focused_candidates(docs.nodes, docs.calls, q, able, finished).filter(F.col("mask").bitwiseAND(F.lit(mask)) != 0)
-    if on_guide:
-        placed = guides.candidates(guides.build(docs.calls), probes, table).groupBy("doc_id", "node_id").agg(F.bit_or("mask").alias("placed"))
-        found = found.join(placed, ["doc_id", "node_id"]).filter(F.col("mask").bitwiseAND(F.col("placed")).bitwiseAND(F.lit(mask)) != 0)
-    elif types and not typed:
-        usable = [fn for fn, m in table.items() if m & mask]
-        found = found.filter(F.col("label").isin(*usable))
-    return found
-
-
-def _one_a_document(docs: IntensionalDocs, found: DataFrame) -> DataFrame:
-    rows = docs.calls.join(found.select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], "left_semi")
-    return rows.groupBy("doc_id").agg(F.min(F.struct("ord", "node_id")).alias("first")).select("doc_id", F.col("first.node_id").alias("node_id"))
-
-
-def rewrite(docs: IntensionalDocs, pattern: P, provider, strategy: str = "typed", budget: Budget | None = None, exact: bool = False) -> Result:
-    """Fire calls by ``strategy`` until the documents are complete for the pattern or the budget is used up."""
-    budget = budget or Budget()
-    q = flatten(pattern)
-    began, analysis, evals, fired_total, service_rounds = time.time(), 0.0, 0, 0, 0
-    status = "complete"
+    told = made.groupBy("kind", F.when(F.col("kind") == "call", F.concat(F.lit("/"), F.array_join("path", "/"))).alias("path"), F.when(F.col("kind") == "call", F.col("label")).alias("fn")).agg(
+        F.count("*").alias("n"), F.sum(F.length("label")).alias("bytes")).collect()
+    left = docs.calls.join(batch.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_anti").unionByName(made.filter("kind = 'call'"))
+    if number % COMPACT == 0:
+        left = staged(left, "calls")
+    after = IntensionalDocs([*docs.parts, made.filter("kind <> 'call'")], left, docs.labels, number, [*docs.trace, _trace(batch, number)])
+    seen = {"fired": fired, "nodes": sum(r["n"] for r in told), "bytes": sum(r["bytes"] or 0 for r in told), "gone": [(r["path"], r["fn"], -r["n"]) for r in per_path], "new": [(r["path"], r["fn"], r["n"]) for r in told if r["fn"]]}
+    return after, seen
+
+
+class Rewriting:
+    """One rewriting under way: strata, guide, what has run dry, and the measures."""
+
+    def __init__(self, docs: IntensionalDocs, pattern: P, provider, strategy: str, budget: Budget, exact: bool, frames: bool = False):
+        self.docs, self.pattern, self.q, self.provider, self.budget, self.frames = docs, pattern, flatten(pattern), provider, budget, frames
+        self.plan = STRATEGIES[strategy]
+        self.began = time.time()
+        self.status = "complete"
+        self.targets: list[int] = []
+        self.measures = {"calls_fired": 0, "rounds": 0, "probe_evals": 0, "analysis_s": 0.0, "nodes_transferred": 0, "bytes_transferred": 0, "service_rounds": 0}
+        began = time.time()
+        schema: SignatureSchema | None = provider.schema if self.plan.types else None
+        self.elig = Eligibility(schema, self.q, "exact" if exact else "lenient", tuple(provider.schema.outputs) if self.plan.types else ())
+        table = self.elig.table if self.plan.types else None
+        targets = list(range(1, len(self.q.nodes)))
+        if self.plan.types:  # a node that no function can give is never probed
+            targets = [t for t in targets if any(m >> t & 1 for m in self.elig.table.values())]
+        self.groups = strata(self.q, targets, table) if self.plan.order == "strata" else [targets] if targets else []
+        self.probes = path_probes(self.q, merge=False)
+        if self.plan.how == "paths" and not self.plan.types:
+            self.probes = minimise(self.q, self.probes)
+        self.finished: set[int] = set()
+        self.guide = guides.Guide(docs.calls) if self.plan.guide else None
+        self.live: DataFrame | None = None  # top-level subtrees that had candidates
+        self.measures["analysis_s"] += time.time() - began
+
+    @property
+    def table(self) -> dict[str, int] | None:
+        return self.elig.table if self.plan.types else None
+
+    def document(self) -> DataFrame:
+        """What probes look at: data and open calls."""
+        return self.docs.nodes
+
+    def over(self) -> bool:
+        return self.docs.round >= self.budget.max_rounds or self.measures["calls_fired"] >= self.budget.max_calls or time.time() - self.began > self.budget.deadline_s
+
+    def wanted(self) -> list[Probe]:
+        return drop_finished(self.probes, self.finished)
 
-    def over() -> bool:
-        return docs.round >= budget.max_rounds or fired_total >= budget.max_calls or time.time() - began > budget.deadline_s
+    def placed(self) -> DataFrame:
+        """Calls where probes' positions are: ``doc_id, node_id, fn, mask``."""
+        if self.guide is not None:
+            return self.guide.candidates(self.docs.calls, self.wanted(), self.table)
+        return guides.candidates(guides.build(self.docs.calls), self.wanted(), self.table)
 
-    spec = STRATEGIES[strategy]
-    if spec is None:
-        while not docs.calls.isEmpty():
-            if over():
-                status = "truncated"
+    def evaluate(self) -> DataFrame:
+        """Candidates of all probes that aren't finished, on the documents as they are: ``doc_id, top, node_id, label, mask``."""
+        done = sum(1 << t for t in self.finished)
+        if self.plan.how == "paths":
+            return self.placed().select("doc_id", F.lit(None).cast("string").alias("top"), "node_id", F.col("fn").alias("label"), "mask")
+        nodes = self.document()
+        able = self.table if self.plan.typed else None
+        if self.live is not None:
+            nodes = nodes.withColumn("top", subtree.top()).join(F.broadcast(self.live) if self.live_n < 1 << 16 else self.live, ["doc_id", "top"], "left_semi").drop("top")
+        placed = None
+        if self.guide is not None:
+            placed = staged(self.placed().groupBy("doc_id", "node_id").agg(F.bit_or("mask").alias("placed")), "placed")
+            nodes = guides.around(nodes, self.docs.calls, placed)
+        if self.frames:
+            found = candidates_by_frames(nodes.filter("kind <> 'call'").unionByName(nodes.filter("kind = 'call'")), self.docs.calls, self.q, able, done, self.plan.ahead).withColumn("top", F.lit(None).cast("string"))
+        else:
+            found = subtree.candidates(nodes, self.q, able, done, self.plan.ahead)
+        root = self.q.nodes[0]
+        if root.label is not None and not self.frames:
+            found = found.join(self.docs.parts[0].filter("parent_id IS NULL").filter(label_test(root)).select("doc_id"), "doc_id", "left_semi")
+        if placed is not None:
+            found = found.join(placed, ["doc_id", "node_id"]).withColumn("mask", F.col("mask").bitwiseAND(F.col("placed"))).drop("placed").filter("mask <> 0")
+        elif self.plan.types and not self.plan.typed:
+            found = found.withColumn("mask", F.col("mask").bitwiseAND(call_bits(self.table, self.q))).filter("mask <> 0")
+        if self.plan.exact:
+            found = exact_candidates(self.docs.data, self.docs.calls, found, self.q, able, done)
+        return found
+
+    def turn(self, sizes: dict[int, int]) -> tuple[list[int], str] | None:
+        """The next targets to fire, and which of their calls: "all", those found by this probe "alone", or "one" a document. Strata before
+        are finished.
+
+        A call that stands in for a condition of another one's probe is found by the probe of that condition too. So calls found by one
+        probe alone are independent of each other, and so are those of a probe without conditions, which nothing makes irrelevant."""
+        for group in self.groups:
+            asked = [t for t in group if any(m >> t & 1 for m in sizes)]
+            if not asked:
+                self.finished |= set(group) if self.plan.order == "strata" else set()
+                continue
+            if self.plan.fire == "one":
+                return asked, "one"
+            if self.plan.how == "paths" or not self.plan.ahead:
+                return asked, "all"  # whatever is fired, positions stay
+            for t in asked:
+                if unconditional(self.q, t):
+                    return [t], "all"
+            for t in asked:
+                if 1 << t in sizes:
+                    return [t], "alone"
+            return asked, "one"
+        return None
+
+    def run(self) -> Result:
+        if self.plan.how == "all":
+            while not self.docs.calls.isEmpty():
+                if self.over():
+                    self.status = "truncated"
+                    break
+                self.fired(self.docs.calls, True)
+        while self.plan.how != "all" and self.groups:
+            began = time.time()
+            found = staged(self.evaluate(), "candidates")
+            self.measures["probe_evals"] += 1
+            sizes = {r["mask"]: r["count"] for r in found.groupBy("mask").count().collect()}
+            turn = self.turn(sizes)
+            if turn is not None and self.plan.how == "focused" and not self.frames and len(self.q.kids[0]) == 1:
+                self.live = staged(found.select("doc_id", "top").distinct(), "live")
+                self.live_n = self.live.count()
+            self.measures["analysis_s"] += time.time() - began
+            if turn is None:
                 break
-            docs, n = fire(docs, provider, docs.calls)
-            fired_total += n
-    else:
-        how, types, typed, by_strata, on_guide = spec
-        elig = Eligibility(provider.schema if types else None, q, "exact" if exact else "lenient", tuple(provider.schema.outputs))
-        targets = list(range(1, len(q.nodes)))
-        if types:  # a node that no function can give is never probed
-            targets = [t for t in targets if any(m >> t & 1 for m in elig.table.values())] or targets[:0]
-        groups = strata(q, targets) if by_strata else [targets] if targets else []
-        finished = 0
-        for group in groups:
-            # one call at a time only where the paper-style loop is asked for; otherwise a stratum's independent probes together
-            turns = [[t] for t in group] if strategy == "layered" else [group]
-            dry = False
-            while not dry and status == "complete":
-                dry = True
-                for turn in turns:
-                    t0 = time.time()
-                    found = staged(_chosen(docs, q, how, elig, types, typed, on_guide, turn, finished), "candidates")
-                    evals += 1
-                    single = strategy == "probe_loop" or strategy == "layered" and not independent(q, turn[0], group, elig.table if types else None)
-                    if single:
-                        found = _one_a_document(docs, found)
-                    analysis += time.time() - t0
-                    if found.isEmpty():
-                        continue
-                    if over():
-                        status = "truncated"
-                        break
-                    docs, n = fire(docs, provider, found)
-                    fired_total += n
-                    service_rounds += 1
-                    dry = dry and not n
-            finished |= sum(1 << t for t in group)
-    trace = reduce(DataFrame.unionByName, docs.trace) if docs.trace else _trace(docs.calls.limit(0), 0)
-    metrics = {"calls_fired": fired_total, "rounds": docs.round, "probe_evals": evals, "analysis_s": analysis, "total_s": time.time() - began}
-    return Result(docs.data, docs, trace, status, metrics)
+            if self.over():
+                self.status = "truncated"
+                break
+            self.targets, which = turn
+            mask = sum(1 << t for t in self.targets)
+            chosen = found.filter(F.col("mask") == mask if which == "alone" else F.col("mask").bitwiseAND(F.lit(mask)) != 0)
+            if which == "one":
+                rows = self.docs.calls.join(chosen.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_semi")
+                chosen = rows.groupBy("doc_id").agg(F.min(F.struct("ord", "node_id")).alias("first")).select("doc_id", F.col("first.node_id").alias("node_id"))
+            self.fired(chosen, which != "one")
+            dropped(found)
+        trace = reduce(DataFrame.unionByName, self.docs.trace) if self.docs.trace else _trace(self.docs.calls.limit(0), 0)
+        self.measures |= {"rounds": self.docs.round, "total_s": time.time() - self.began}
+        return Result(self.docs.data, self.docs, trace, self.status, self.measures)
+
+    def fired(self, chosen: DataFrame, together: bool) -> None:
+        left = self.budget.max_calls - self.measures["calls_fired"]
+        self.docs, seen = fire(self.docs, self.provider, chosen, left if self.budget.max_calls < 1 << 40 else None, self.pattern)
+        self.measures["calls_fired"] += seen["fired"]
+        self.measures["nodes_transferred"] += seen["nodes"]
+        self.measures["bytes_transferred"] += seen["bytes"]
+        # a walk waits for every call; a batch for its slowest
+        self.measures["service_rounds"] += 1 if together and self.plan.ahead else seen["fired"]
+        began = time.time()
+        if self.guide is not None:
+            self.guide.apply(seen["gone"], seen["new"])
+        if self.plan.types:
+            self.elig.extend(fn for _, fn, _ in seen["new"])
+        self.measures["analysis_s"] += time.time() - began
+
+
+def rewrite(docs: IntensionalDocs, pattern: P, provider, strategy: str = "typed", budget: Budget | None = None, exact: bool = False, frames: bool = False) -> Result:
+    """Fire calls by ``strategy`` until the documents are complete for the pattern or the budget is used up. ``exact``: types by the
+    exact test; ``frames``: masks by DataFrame joins, for documents whose top-level subtrees are too large for a task."""
+    return Rewriting(docs, pattern, provider, strategy, budget or Budget(), exact, frames).run()
 
 
 def answer(docs: IntensionalDocs, pattern: P, provider, strategy: str = "typed", budget: Budget | None = None, keys: bool = False, exact: bool = False) -> Result:
@@ -166,12 +269,27 @@ def answer(docs: IntensionalDocs, pattern: P, provider, strategy: str = "typed",
     return out
 
 
-def projection(pattern: P) -> frozenset[str] | None:
-    """What a document must keep for ``pattern``: the elements it names."""
+def is_complete(docs: IntensionalDocs, pattern: P, schema: SignatureSchema | None = None) -> bool:
+    """No probe finds a call any more (typed probes, with a schema)."""
+    q = flatten(pattern)
+    elig = Eligibility(schema, q, "lenient", tuple(schema.outputs)).table if schema else None
+    return subtree.candidates(docs.nodes, q, elig).isEmpty()
+
+
+def projection(pattern: P, schema: SignatureSchema | None = None) -> frozenset[str] | None:
+    """What a document must keep for ``pattern``: the elements it names and, with a schema, those that can hold them."""
     found = labels(pattern)
-    return None if found is None else frozenset(found)
+    if found is None or schema is None:
+        return None if found is None else frozenset(found)
+    return frozenset(found | {s for s in schema.elements if schema.reaches(s) & found})
+
+
+def produced_by(docs: IntensionalDocs, call_id: str, transitive: bool = False) -> DataFrame:
+    """Data nodes and calls that a call produced, itself or through the calls in its results."""
+    test = F.array_contains("call_chain", call_id) if transitive else F.col("produced_by") == call_id
+    return docs.nodes.filter(test)
 
 
-def service_seconds(result: Result, latency_s: float = 0.5, parallel: bool = False) -> float:
-    """Simulated time of services: each call's latency, or one latency a round if a round's calls run together."""
-    return latency_s * (result.metrics["rounds"] if parallel else result.metrics["calls_fired"])
+def service_seconds(result: Result, latency_s: float = 0.5, parallel: bool = True) -> float:
+    """Simulated time of services: a latency for each call that is waited for by itself, and one for each batch fired together."""
+    return latency_s * (result.metrics["service_rounds"] if parallel else result.metrics["calls_fired"])

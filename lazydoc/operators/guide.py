@@ -1,7 +1,13 @@
-"""The call guide: the distinct paths that lead to calls, with the calls at each; a small table beside the documents."""
+"""The call guide: the distinct paths that lead to calls, and the calls at each.
+
+The summary (path, function, number of calls) is small, as documents of one kind share their paths: the driver holds it and keeps it up
+to date by what each round removes and adds. The extents are the rows of the calls, which a path finds by equality; they are never
+gathered into one row.
+"""
 
 from __future__ import annotations
 
+from collections import Counter
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -9,22 +15,27 @@ from pyspark.sql import functions as F
 
 from ..plans.pattern import Flat
 from ..plans.probes import Probe
+from .subtree import top
+
+#: Paths beyond this number are matched on the rows instead of the driver.
+MAX_PATHS = 1 << 17
+
+
+def spot():
+    return F.concat(F.lit("/"), F.array_join("path", "/")).alias("path")
 
 
 def build(calls: DataFrame) -> DataFrame:
-    """``doc_id, path, fn, extent, n`` in one pass over the calls."""
-    spot = F.concat(F.lit("/"), F.array_join("path", "/"))
-    return calls.groupBy("doc_id", spot.alias("path"), F.col("label").alias("fn")).agg(F.array_sort(F.collect_set("node_id")).alias("extent"), F.count("*").alias("n"))
+    """Extents: ``doc_id, path, fn, node_id``, a row a call, in one pass."""
+    return calls.select("doc_id", spot(), F.col("label").alias("fn"), "node_id")
 
 
 def positions(calls: DataFrame) -> DataFrame:
-    """The guide without extents: partial aggregation keeps what is shuffled as small as the guide."""
-    return calls.groupBy("doc_id", F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.col("label").alias("fn")).agg(F.count("*").alias("n"))
+    """``doc_id, path, fn, n``: partial aggregation keeps what is shuffled as small as the guide."""
+    return calls.groupBy("doc_id", spot(), F.col("label").alias("fn")).agg(F.count("*").alias("n"))
 
 
-def candidates(guide: DataFrame, probes: list[Probe], elig: dict[str, int] | None = None) -> DataFrame:
-    """Calls that path probes find, matched on the guide's paths alone; with ``elig`` only functions that can give the
-    probed node. ``doc_id, node_id, fn, mask``."""
+def _mask(probes: list[Probe], elig: dict[str, int] | None):
     terms = []
     for p in probes:
         found = F.col("path").rlike(p.position)
@@ -32,32 +43,73 @@ def candidates(guide: DataFrame, probes: list[Probe], elig: dict[str, int] | Non
             able = [fn for fn, m in elig.items() if m >> p.target & 1]
             found = found & (F.col("fn").isin(*able) | ~F.col("fn").isin(*elig) if elig else F.lit(True))
         terms.append(F.when(found, F.lit(1 << p.target)).otherwise(F.lit(0)))
-    mask = reduce(lambda a, b: a.bitwiseOR(b), terms, F.lit(0).cast("bigint")).cast("bigint")
-    hit = guide.withColumn("mask", mask).filter("mask <> 0")
-    return hit.select("doc_id", F.explode("extent").alias("node_id"), "fn", "mask")
+    return reduce(lambda a, b: a.bitwiseOR(b), terms, F.lit(0).cast("bigint")).cast("bigint")
 
 
-def apply_delta(guide: DataFrame, removed: DataFrame, added: DataFrame) -> DataFrame:
-    """The guide after calls ``removed`` (doc_id, node_id) went and the call rows ``added`` came; equals a rebuild."""
-    kept = guide.select("doc_id", "path", "fn", F.explode("extent").alias("node_id")).join(removed.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_anti")
-    new = added.select("doc_id", F.concat(F.lit("/"), F.array_join("path", "/")).alias("path"), F.col("label").alias("fn"), "node_id")
-    return kept.select("doc_id", "path", "fn", "node_id").unionByName(new).groupBy("doc_id", "path", "fn").agg(F.array_sort(F.collect_set("node_id")).alias("extent"), F.count("*").alias("n"))
+def candidates(extents: DataFrame, probes: list[Probe], elig: dict[str, int] | None = None) -> DataFrame:
+    """Calls that path probes find, by their paths alone; with ``elig`` only functions that can give the
+    probed node. ``doc_id, node_id, fn, mask``."""
+    return extents.withColumn("mask", _mask(probes, elig)).filter("mask <> 0").select("doc_id", "node_id", "fn", "mask")
 
 
-def to_nodes(guide: DataFrame) -> DataFrame:
-    """The guide as a document of its own: one element for each distinct path prefix, calls as leaves."""
-    steps = guide.select("doc_id", F.split(F.substring("path", 2, 100000), "/").alias("parts"), "fn")
-    spot = steps.select("doc_id", F.explode(F.transform(F.sequence(F.lit(1), F.size("parts")), lambda k: F.slice("parts", 1, k))).alias("parts")).distinct()
-    elems = spot.select("doc_id", F.array_join("parts", "/").alias("node_id"), F.when(F.size("parts") > 1, F.array_join(F.slice("parts", F.lit(1), F.size("parts") - 1), "/")).alias("parent_id"), F.lit("elem").alias("kind"), F.element_at("parts", -1).alias("label"))
-    calls = steps.select("doc_id", F.concat_ws("/", F.array_join("parts", "/"), F.concat(F.lit("@"), "fn")).alias("node_id"), F.array_join("parts", "/").alias("parent_id"), F.lit("call").alias("kind"), F.col("fn").alias("label")).distinct()
-    return elems.unionByName(calls)
+def apply_delta(extents: DataFrame, removed: DataFrame, added: DataFrame) -> DataFrame:
+    """The extents after calls ``removed`` (doc_id, node_id) went and the call rows ``added`` came; equals a rebuild."""
+    kept = extents.join(removed.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_anti")
+    return kept.select("doc_id", "path", "fn", "node_id").unionByName(build(added))
 
 
-def residual(nodes: DataFrame, calls: DataFrame, found: DataFrame, q: Flat, elig: dict[str, int] | None) -> DataFrame:
-    """Of the guide's candidates, those whose probes' conditions hold too, looked at only in documents that have candidates."""
-    from .matcher import candidates as focused
+class Guide:
+    """The summary of the open calls of a rewriting, on the driver."""
 
-    touched = found.select("doc_id").distinct()
-    exact = focused(nodes.join(touched, "doc_id", "left_semi"), calls.join(found.select("doc_id", "node_id").distinct(), ["doc_id", "node_id"], "left_semi"), q, elig)
-    both = exact.withColumnRenamed("mask", "focused").join(found.groupBy("doc_id", "node_id").agg(F.bit_or("mask").alias("placed")), ["doc_id", "node_id"])
-    return both.withColumn("mask", F.col("focused").bitwiseAND(F.col("placed"))).filter("mask <> 0").select("doc_id", "node_id", "label", "mask")
+    def __init__(self, calls: DataFrame):
+        rows = calls.groupBy(spot(), F.col("label").alias("fn")).agg(F.count("*").alias("n")).limit(MAX_PATHS + 1).collect()
+        self.whole = len(rows) <= MAX_PATHS
+        self.n: Counter[tuple[str, str]] = Counter({(r["path"], r["fn"]): r["n"] for r in rows})
+
+    def apply(self, removed: list[tuple[str, str, int]], added: list[tuple[str, str, int]]) -> None:
+        """Numbers (negative for what went) by path and function, of one round."""
+        for path, fn, n in (*removed, *added):
+            self.n[path, fn] += n
+        self.n = +self.n
+        self.whole = self.whole and len(self.n) <= MAX_PATHS
+
+    def candidates(self, calls: DataFrame, probes: list[Probe], elig: dict[str, int] | None) -> DataFrame:
+        """As the function of that name: paths are matched on the summary, and calls found by equal path and function."""
+        if not self.whole:
+            return candidates(build(calls), probes, elig)
+        spark = calls.sparkSession
+        summary = spark.createDataFrame([(p, f) for p, f in self.n], "path string, fn string")
+        hit = summary.withColumn("mask", _mask(probes, elig)).filter("mask <> 0")
+        return build(calls).join(F.broadcast(hit), ["path", "fn"]).select("doc_id", "node_id", "fn", "mask")  # MAX_PATHS rows at most
+
+
+def around(nodes: DataFrame, calls: DataFrame, found: DataFrame) -> DataFrame:
+    """Nodes of the top-level subtrees that hold candidates (doc_id, node_id): all that a probe's conditions can be about."""
+    tops = calls.join(found.select("doc_id", "node_id"), ["doc_id", "node_id"], "left_semi").select("doc_id", top().alias("top")).distinct()
+    return nodes.withColumn("top", top()).join(tops, ["doc_id", "top"], "left_semi").drop("top")
+
+
+def residual(nodes: DataFrame, calls: DataFrame, found: DataFrame, q: Flat, elig: dict[str, int] | None) -> DataFrame:
+    """Of the guide's candidates, those whose probes' conditions hold too: ``doc_id, node_id, label, mask``."""
+    from . import subtree
+
+    near = around(nodes, calls, found) if len(q.kids[0]) == 1 else nodes.join(found.select("doc_id").distinct(), "doc_id", "left_semi")
+    placed = found.groupBy("doc_id", "node_id").agg(F.bit_or("mask").alias("placed"))
+    both = subtree.candidates(near, q, elig).join(placed, ["doc_id", "node_id"])
+    return both.withColumn("mask", F.col("mask").bitwiseAND(F.col("placed"))).filter("mask <> 0").select("doc_id", "node_id", "label", "mask")
+
+
+def to_nodes(summary: DataFrame) -> DataFrame:
+    """The guide (``doc_id, path, fn``) as a document of its own: one element for each distinct path prefix, calls as leaves."""
+    steps = summary.select("doc_id", F.split(F.expr("substring(path, 2)"), "/").alias("parts"), "fn").distinct()
+    prefix = F.explode(F.transform(F.sequence(F.lit(1), F.size("parts")), lambda k: F.slice("parts", 1, k)))
+    spots = steps.select("doc_id", prefix.alias("parts")).distinct()
+    name = lambda c: F.array_join(c, "/")
+    above = F.slice("parts", F.lit(1), F.size("parts") - 1)
+    ids = lambda c, n: F.transform(F.sequence(F.lit(1), n), lambda k: name(F.slice(c, 1, k)))
+    none = F.array().cast("array<string>")
+    elems = spots.select("doc_id", name("parts").alias("node_id"), F.when(F.size("parts") > 1, name(above)).alias("parent_id"), F.when(F.size("parts") > 1, ids("parts", F.size("parts") - 1)).otherwise(none).alias("anc"),
+                         above.alias("path"), F.lit("elem").alias("kind"), F.element_at("parts", -1).alias("label"))
+    calls = steps.select("doc_id", F.concat_ws("/", name("parts"), F.concat(F.lit("@"), "fn")).alias("node_id"), name("parts").alias("parent_id"), ids("parts", F.size("parts")).alias("anc"),
+                         F.col("parts").alias("path"), F.lit("call").alias("kind"), F.col("fn").alias("label"))
+    return elems.unionByName(calls).withColumn("depth", F.size("path"))

@@ -3,17 +3,18 @@
 Two ways: joins that enumerate embeddings (a child step is an equi-join on the parent's id, a descendant step on the
 exploded ancestors), and masks that carry all pattern nodes at once, one bit each: going up, which sub-patterns
 a node can meet; going down, which pattern nodes it is the image of while all other branches hold. The second answers every
-probe of a pattern in one pass, with as many aggregations as the pattern is high.
+probe of a pattern in one pass, with as many aggregations as the pattern is high; ``subtree`` does the same in one job.
 """
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.pattern import CHILD, DESC, Flat, P, flatten
+from ..plans.pattern import CHILD, DESC, Flat, P, flatten, walk
 from ..storage import staged
 
 KEY = ["doc_id", "node_id"]
@@ -54,9 +55,10 @@ def _gathered(sat: DataFrame, q: Flat) -> DataFrame:
     return both.groupBy("doc_id", "node_id").agg(F.bit_or("near").alias("near"), F.bit_or("far").alias("far"))
 
 
-def _needs(q: Flat, i: int, without: int = -1) -> Column:
-    near = sum(1 << c for c in q.kids[i] if c != without and q.nodes[c].edge == CHILD)
-    far = sum(1 << c for c in q.kids[i] if c != without and q.nodes[c].edge == DESC)
+def _needs(q: Flat, i: int, without: int = -1, ahead: bool = True) -> Column:
+    kids = [c for c in q.kids[i] if c != without and (ahead or without < 0 or c < without)]
+    near = sum(1 << c for c in kids if q.nodes[c].edge == CHILD)
+    far = sum(1 << c for c in kids if q.nodes[c].edge == DESC)
     return _has("near", near) & _has("far", far)
 
 
@@ -93,7 +95,7 @@ def up_masks(nodes: DataFrame, q: Flat, calls: Column | None = None) -> DataFram
     return sat if max(height) else sat.withColumn("near", F.lit(0).cast("bigint")).withColumn("far", F.lit(0).cast("bigint"))
 
 
-def down_masks(up: DataFrame, q: Flat) -> DataFrame:
+def down_masks(up: DataFrame, q: Flat, ahead: bool = True) -> DataFrame:
     """``doc_id, node_id, near_open, far_open``: bit c is set where a child (``near``) or any node below (``far``) may
     be the image of pattern node c: the node is the image of c's parent, all other branches of which hold."""
     depth = q.depth
@@ -107,8 +109,8 @@ def down_masks(up: DataFrame, q: Flat) -> DataFrame:
             at = seen.filter("parent_id IS NULL").filter(label_test(q.nodes[0])).withColumn("image", F.lit(1).cast("bigint"))
         else:
             at = current
-        near = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == CHILD] or [F.lit(0)], F.lit(0).cast("bigint"))
-        far = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == DESC] or [F.lit(0)], F.lit(0).cast("bigint"))
+        near = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c, ahead), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == CHILD] or [F.lit(0)], F.lit(0).cast("bigint"))
+        far = reduce(lambda a, b: a.bitwiseOR(b), [F.when(_has("image", 1 << i) & _needs(q, i, c, ahead), F.lit(1 << c)).otherwise(F.lit(0)) for i in here for c in q.kids[i] if q.nodes[c].edge == DESC] or [F.lit(0)], F.lit(0).cast("bigint"))
         step = at.select("doc_id", "node_id", near.cast("bigint").alias("near_open"), far.cast("bigint").alias("far_open")).filter("near_open <> 0 OR far_open <> 0")
         step = _kept(step)
         opened = step if opened is None else opened.unionByName(step)
@@ -132,11 +134,11 @@ def down_masks(up: DataFrame, q: Flat) -> DataFrame:
     return opened.groupBy("doc_id", "node_id").agg(F.bit_or("near_open").alias("near_open"), F.bit_or("far_open").alias("far_open"))
 
 
-def candidates(nodes: DataFrame, calls: DataFrame, q: Flat, elig: dict[str, int] | None, finished: int = 0) -> DataFrame:
+def candidates(nodes: DataFrame, calls: DataFrame, q: Flat, elig: dict[str, int] | None, finished: int = 0, ahead: bool = True) -> DataFrame:
     """Focused probes of all pattern nodes in one pass: ``doc_id, node_id, label, mask``, a row a call that some probe
     finds; bit i of mask: by the probe of node i. With ``elig``, typed probes."""
     able = call_bits(elig, q, finished)
-    opened = down_masks(up_masks(nodes, q, able), q)
+    opened = down_masks(up_masks(nodes, q, able), q, ahead)
     asked = calls.select("doc_id", "node_id", "label", "parent_id", "anc", able.alias("able")).filter("able <> 0")
     near = asked.join(opened.select("doc_id", F.col("node_id").alias("parent_id"), F.col("near_open").alias("open")).filter("open <> 0"), ["doc_id", "parent_id"])
     out = near.select("doc_id", "node_id", "label", F.col("able").bitwiseAND(F.col("open")).alias("mask"))
@@ -184,18 +186,85 @@ def embeddings(nodes: DataFrame, q: Flat) -> DataFrame:
     return out
 
 
-def snapshot(nodes: DataFrame, pattern: P, keys: bool = False) -> DataFrame:
+def _named(p: P, taken: dict[str, int]) -> P:
+    """The pattern with result columns numbered where a name comes up again (not across the options of one choice)."""
+    out = p.out
+    if out is not None:
+        taken[out] = taken.get(out, 0) + 1
+        out = out if taken[out] == 1 else f"{out}_{taken[out]}"
+    branches = [(dict(taken), o) for o in p.options]
+    options = tuple(_named(o, t) for t, o in branches)
+    for t, _ in branches:
+        for name, n in t.items():
+            taken[name] = max(taken.get(name, 0), n)
+    return replace(p, out=out, options=options, children=tuple(_named(c, taken) for c in p.children))
+
+
+def relation(nodes: DataFrame, p: P, what: str = "label", side: dict[P, DataFrame] | None = None) -> DataFrame:
+    """Images of ``p`` with all that hangs below it: ``doc_id, at, up`` (the places that a node above it may be at), a column for each
+    result (its ``what``) and for each variable (``$name``; null where a call may supply it). Branches without results or
+    variables are semi-joins; choices are the union of their options, one after the other and not multiplied out."""
+    if p.options:
+        parts = [relation(nodes, replace(o, edge=p.edge, children=(*o.children, *p.children)), what, side) for o in p.options]
+        return reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), parts)
+    columns = [F.col("doc_id"), F.col("node_id").alias("at"), F.col("parent_id" if p.edge == CHILD else "anc").alias("up")]
+    if p.out:
+        columns.append(F.col(what).alias(p.out))
+    if p.var:
+        columns.append(F.when(F.col("kind") != "call", F.col("label")).alias("$" + p.var))
+    out = nodes.filter(label_test(p)).select(*columns)
+    for c in p.children:
+        below = relation(nodes, c, what, side).drop("at").withColumnRenamed("up", "at").distinct()
+        more = [n for n in below.columns if n not in ("doc_id", "at")]
+        shared = [n for n in more if n.startswith("$") and n in out.columns]
+        if not more:
+            out = out.join(below, ["doc_id", "at"], "left_semi")
+            continue
+        for n in shared:
+            below = below.withColumnRenamed(n, n + "'")
+        out = out.join(below, ["doc_id", "at"])
+        for n in shared:
+            one, two = F.col(f"`{n}`"), F.col(f"`{n}'`")
+            out = out.filter((one == two) | one.isNull() | two.isNull()).withColumn(n, F.coalesce(one, two)).drop(n + "'")
+    if side and p in side:
+        out = out.unionByName(side[p], allowMissingColumns=True)
+    if p.edge == DESC:
+        out = out.withColumn("up", F.explode("up"))
+    return out
+
+
+def snapshot(nodes: DataFrame, pattern: P, keys: bool = False, side: dict[P, DataFrame] | None = None) -> DataFrame:
     """The pattern's answer on the documents as they are: one column a result node (its label; with ``keys`` its natural
-    key), distinct rows. Choices are the union over their options; calls are never matched by data nodes."""
-    from ..plans.pattern import expand_choices
-
-    answers = []
-    for p in expand_choices(pattern):
-        q = flatten(p)
-        found = embeddings(nodes, q)
-        columns = [F.col(f"{'k' if keys else 'l'}{i}").alias(n.out) for i, n in enumerate(q.nodes) if n.out]
-        answers.append(found.select("doc_id", *columns).distinct())
-    return reduce(DataFrame.unionByName, answers).distinct()
+    key), distinct rows; results of one name are numbered from the second on. Calls are never matched by data nodes. ``side``: binding
+    tuples kept beside the documents, by the pattern node that they stand for."""
+    named = _named(pattern, {})
+    if side:
+        side = {n: side[p] for p, n in zip(walk(pattern), walk(named), strict=True) if p in side}
+    found = relation(nodes, named, "ext_key" if keys else "label", side).filter("up IS NULL")
+    outs = list(dict.fromkeys(p.out for p in walk(named) if p.out))
+    return found.select("doc_id", *outs).distinct()
+
+
+def exact_candidates(data: DataFrame, calls: DataFrame, found: DataFrame, q: Flat, elig: dict[str, int] | None, finished: int = 0) -> DataFrame:
+    """Of the candidates of a pass without value joins, those that some embedding supports in which equal variables are equal too; a
+    variable that a call may supply is equal to anything. Looked at only in documents that have candidates."""
+    from ..plans.probes import focused_pattern
+
+    used = [p.var for p in q.nodes if p.var]
+    if len(used) == len(set(used)):
+        return found
+    touched = found.select("doc_id").distinct()
+    nodes = data.join(touched, "doc_id", "left_semi").unionByName(calls.join(touched, "doc_id", "left_semi"))
+    hits = []
+    for t in range(1, len(q.nodes)):
+        able = None if elig is None else {i: tuple(fn for fn, m in elig.items() if m >> i & 1 and not finished >> i & 1) or ("\0none",) for i in range(len(q.nodes))}
+        if elig is None and finished:
+            able = {i: ("\0none",) for i in range(len(q.nodes)) if finished >> i & 1}
+        probe = focused_pattern(q, t, able)
+        got = relation(nodes, probe, "node_id").filter("up IS NULL").select("doc_id", F.col("call").alias("node_id"))
+        hits.append(got.distinct().withColumn("exact", F.lit(1 << t).cast("bigint")))
+    real = reduce(DataFrame.unionByName, hits).groupBy(*KEY).agg(F.bit_or("exact").alias("exact"))
+    return found.join(real, KEY).withColumn("mask", F.col("mask").bitwiseAND(F.col("exact"))).drop("exact").filter("mask <> 0")
 
 
 def contributing(nodes: DataFrame, pattern: P) -> DataFrame:

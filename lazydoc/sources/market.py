@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..model import COLUMNS, IntensionalDocs
 from ..plans import schema as signatures
+from ..plans.pattern import P
 from ..storage import staged
 
 SIGNATURES = """
@@ -28,22 +29,36 @@ fetch_purchases : data -> purchase*
 fetch_vendors : data -> vendor*
 """
 SLOTS = {1: "fetch_grade", 2: "fetch_peers", 3: "fetch_purchases", 4: "fetch_vendors"}
-_INFO = "c_custkey, c_name, n_name, c_nationkey, c_mktsegment, n_regionkey, grade, kids"
+INFO = "c_custkey c_name n_name c_nationkey c_mktsegment n_regionkey grade kids".split()
 
 
 def is_call(slot: int, density: int) -> Column:
     return F.pmod(F.pmod(F.col("c_custkey") * 7919 + slot * 104729, F.lit(9973)), F.lit(100)) < density
 
 
+#: Keys of customers whose order one task settles.
+RANGE = 1 << 18
+
+
+def ranked(rows: DataFrame, group: list[str], key: str, width: int = RANGE) -> DataFrame:
+    """``rows`` with ``r``, their rank by ``key`` in their group. A group is counted range by range of the key and a running sum over the
+    ranges gives where each begins, so no task sorts a whole group."""
+    cut = rows.withColumn("range", F.floor(F.col(key) / width))
+    counts = cut.groupBy(*group, "range").agg(F.count("*").alias("n"))
+    before = counts.select(*group, "range", F.coalesce(F.sum("n").over(Window.partitionBy(*group).orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    inside = F.row_number().over(Window.partitionBy(*group, "range").orderBy(key))
+    return cut.withColumn("inside", inside).join(before, [*group, "range"]).withColumn("r", (F.col("before") + F.col("inside")).cast("int")).drop("range", "inside", "before")
+
+
 def accounts_info(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A row a customer: grade, nation and the keys of its two peers (heap order within nation and segment)."""
     customer, nation = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("customer", "nation"))
-    ranked = customer.withColumn("r", F.expr("row_number() OVER (PARTITION BY c_nationkey, c_mktsegment ORDER BY c_custkey)"))
-    kid = ranked.select(F.col("c_custkey").alias("kid"), "c_nationkey", "c_mktsegment", F.floor(F.col("r") / 2).alias("r")).filter("r >= 1")
+    placed = ranked(customer.select("c_custkey", "c_name", "c_nationkey", "c_mktsegment", "c_acctbal"), ["c_nationkey", "c_mktsegment"], "c_custkey")
+    kid = placed.select(F.col("c_custkey").alias("kid"), "c_nationkey", "c_mktsegment", F.floor(F.col("r") / 2).alias("r")).filter("r >= 1")
     kids = kid.groupBy("c_nationkey", "c_mktsegment", "r").agg(F.array_sort(F.collect_list("kid")).alias("kids"))  # two at most
     grade = 1 + F.floor(F.greatest(F.least(F.col("c_acctbal"), F.lit(9999.99)), F.lit(0.0)) / 2000)
     return (
-        ranked.join(kids, ["c_nationkey", "c_mktsegment", "r"], "left").join(F.broadcast(nation), F.col("c_nationkey") == F.col("n_nationkey"))
+        placed.join(kids, ["c_nationkey", "c_mktsegment", "r"], "left").join(F.broadcast(nation), F.col("c_nationkey") == F.col("n_nationkey"))
         .select("c_custkey", "c_name", "n_name", "c_nationkey", "c_mktsegment", "n_regionkey", grade.cast("string").alias("grade"), F.coalesce("kids", F.array().cast("array<bigint>")).alias("kids"))
     )
 
@@ -52,15 +67,34 @@ class Market:
     """Documents and services of the market at one density of calls."""
 
     schema = signatures.parse(SIGNATURES)
-
-    def __init__(self, spark: SparkSession, sf_dir: str, density: int):
-        self.spark, self.sf_dir, self.density = spark, sf_dir, density
+    #: What a function can do with a pushed subquery: these select and project, others return everything.
+    capability = {"fetch_purchases": "full", "fetch_vendors": "full", "fetch_grade": "none", "fetch_peers": "none"}
+    #: What a document stands for, as a column of its accounts.
+    ROOTS = {"all": "'all'", "region": "string(n_regionkey)", "nation": "string(c_nationkey)", "account": "string(c_custkey)"}
+
+    def __init__(self, spark: SparkSession, sf_dir: str, density: int, granularity: str = "region", accounts: int | None = None):
+        """``granularity``: what a document holds the accounts of; ``accounts``: only customers up to this key are listed at the top."""
+        self.spark, self.sf_dir, self.density, self.granularity, self.accounts = spark, sf_dir, density, granularity, accounts
         self.info = staged(accounts_info(spark, sf_dir), "accounts")
-        self.orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_orderkey", "o_custkey", F.substring("o_orderpriority", 1, 1).alias("priority"))
+        self.unfolded = staged(self._unfold(), "unfolded")
+        self.orders = spark.read.parquet(f"{sf_dir}/orders.parquet").select("o_orderkey", "o_custkey", "o_orderpriority", F.substring("o_orderpriority", 1, 1).alias("priority"))
         nation = spark.read.parquet(f"{sf_dir}/nation.parquet").select("n_nationkey", "n_name")
         supplier = spark.read.parquet(f"{sf_dir}/supplier.parquet").select("s_suppkey", "s_name", "s_nationkey")
         self.suppliers = supplier.join(F.broadcast(nation), F.col("s_nationkey") == F.col("n_nationkey"))
 
+    def _unfold(self) -> DataFrame:
+        """``seed, way, c_custkey`` and the account's columns: every account that stands inline below another (or is it), with the keys on
+        the way to it. A level of nesting is one join, and is done once for all documents and calls."""
+        level = self.info.select(F.col("c_custkey").alias("seed"), F.array("c_custkey").alias("way"), *INFO)
+        levels = []
+        while True:
+            level = staged(level, "unfolding")
+            if levels and level.isEmpty():
+                return reduce(DataFrame.unionByName, levels)
+            levels.append(level)
+            kids = level.filter(~is_call(2, self.density)).select("seed", "way", F.explode("kids").alias("c_custkey"))
+            level = kids.join(self.info, "c_custkey").select("seed", F.concat("way", F.array("c_custkey")).alias("way"), *INFO)
+
     # -- rows under a place: a "spot" is (doc_id, parent_id, anc, path, ord, produced_by, call_chain, round, ext_key)
 
     @staticmethod
@@ -126,25 +160,21 @@ class Market:
         return self._listed(joined, "vendor", F.col("s_suppkey"), {"name": F.col("s_name"), "nation": F.col("n_name")}, labels)
 
     def _accounts(self, seeds: DataFrame, labels: frozenset[str] | None) -> DataFrame:
-        """Nodes of the accounts at ``seeds`` (spots with c_custkey) and of all inline accounts around them; a level of
-        nesting is one join, and their number is the depth of nesting."""
-        frontier = staged(self._placed(seeds), "accounts")
-        levels = [frontier]
-        while True:
-            kids = frontier.filter(~is_call(2, self.density)).filter(F.size("kids") > 0)
-            around = F.concat("id", F.lit(".a"))
-            spots = kids.select(
-                "doc_id", around.alias("parent_id"), F.concat("anc", F.array("parent_id", "id")).alias("anc"), F.concat("path", F.array(F.lit("account"), F.lit("around"))).alias("path"),
-                F.concat("ord", F.array(F.col("c_custkey"), F.lit(3).cast("bigint"))).alias("ord"), "produced_by", "call_chain", "round", "ext_key", F.explode("kids").alias("c_custkey"))
-            frontier = staged(self._placed(spots), "accounts")
-            if frontier.isEmpty():
-                break
-            levels.append(frontier)
-        return self._union(self._account_rows(reduce(DataFrame.unionByName, levels), labels))
-
-    def _placed(self, spots: DataFrame) -> DataFrame:
-        ext = F.concat_ws("/", "ext_key", F.col("c_custkey").cast("string"))
-        return spots.join(self.info, "c_custkey").withColumn("ext_key", ext).withColumn("id", F.concat("parent_id", F.lit("/"), F.col("c_custkey").cast("string")))
+        """Nodes of the accounts at ``seeds`` (spots with c_custkey) and of all inline accounts around them: one join."""
+        placed = seeds.withColumnRenamed("c_custkey", "seed").join(self.unfolded, "seed")
+        above = F.size("way") - 1
+        near = F.transform(F.sequence(F.lit(1), above), lambda k: F.concat(F.col("parent_id"), F.lit("/"), F.array_join(F.slice("way", F.lit(1), k), ".a/")))
+        lists = F.flatten(F.transform(near, lambda x: F.array(x, F.concat(x, F.lit(".a")))))
+        deep = above > 0
+        anc = F.when(deep, F.concat("anc", F.array("parent_id"), F.slice(lists, F.lit(1), F.size(lists) - 1))).otherwise(F.col("anc"))
+        steps = F.flatten(F.transform(F.slice("way", F.lit(1), above), lambda k: F.array(k, F.lit(3).cast("bigint"))))
+        spots = placed.select(
+            "doc_id", anc.alias("anc"), F.when(deep, F.element_at(lists, -1)).otherwise(F.col("parent_id")).alias("parent_id"),
+            F.when(deep, F.concat("path", F.flatten(F.array_repeat(F.array(F.lit("account"), F.lit("around")), above)))).otherwise(F.col("path")).alias("path"),
+            F.when(deep, F.concat("ord", steps)).otherwise(F.col("ord")).alias("ord"), "produced_by", "call_chain", "round",
+            F.concat_ws("/", "ext_key", F.array_join("way", "/")).alias("ext_key"), *INFO)
+        spots = spots.withColumn("id", F.concat("parent_id", F.lit("/"), F.col("c_custkey").cast("string")))
+        return self._union(self._account_rows(spots, labels))
 
     @staticmethod
     def _union(rows: list[DataFrame | None]) -> DataFrame:
@@ -154,23 +184,57 @@ class Market:
 
     def documents(self, labels: frozenset[str] | None = None) -> IntensionalDocs:
         """One document a region, with its customers as accounts."""
-        region = self.spark.read.parquet(f"{self.sf_dir}/region.parquet")
-        empty = F.array().cast("array<string>")
-        doc = F.col("n_regionkey").cast("string")
-        root = region.select(F.col("r_regionkey").cast("string").alias("doc_id"), F.concat(F.lit("r"), F.col("r_regionkey").cast("string")).alias("node_id"), F.lit(None).cast("string").alias("parent_id"), empty.alias("anc"), empty.alias("path"), F.lit(0).alias("depth"), F.array().cast("array<bigint>").alias("ord"), F.lit("elem").alias("kind"), F.lit("market").alias("label"), F.lit("market").alias("tag"), F.lit(None).cast("string").alias("key"), F.lit("lazy").alias("mode"), F.lit("data").alias("role"), F.lit(None).cast("string").alias("produced_by"), empty.alias("call_chain"), F.lit(0).alias("round"), F.lit(None).cast("string").alias("ext_key"))
-        seeds = self.info.select(doc.alias("doc_id"), F.concat(F.lit("r"), doc).alias("parent_id"), empty.alias("anc"), F.array(F.lit("market")).alias("path"), F.array().cast("array<bigint>").alias("ord"), F.lit(None).cast("string").alias("produced_by"), empty.alias("call_chain"), F.lit(0).alias("round"), F.lit(None).cast("string").alias("ext_key"), "c_custkey")
-        made = staged(root.select(*COLUMNS).unionByName(self._accounts(seeds, labels)), "nodes")
+        empty, none = F.array().cast("array<string>"), F.lit(None).cast("string")
+        place = F.expr(self.ROOTS[self.granularity])
+        listed = self.info if self.accounts is None else self.info.filter(F.col("c_custkey") <= self.accounts)
+        docs = listed.select(place.alias("doc_id")).distinct()
+        given = {"doc_id": F.col("doc_id"), "node_id": F.concat(F.lit("r"), "doc_id"), "parent_id": none, "anc": empty, "path": empty, "depth": F.lit(0), "ord": F.array().cast("array<bigint>"), "kind": F.lit("elem"),
+                 "label": F.lit("market"), "tag": F.lit("market"), "key": none, "mode": F.lit("lazy"), "role": F.lit("data"), "produced_by": none, "call_chain": empty, "round": F.lit(0), "ext_key": none}
+        root = docs.select(*[given[c].alias(c) for c in COLUMNS])
+        seeds = listed.select(place.alias("doc_id"), F.concat(F.lit("r"), place).alias("parent_id"), empty.alias("anc"), F.array(F.lit("market")).alias("path"), given["ord"].alias("ord"), none.alias("produced_by"), empty.alias("call_chain"), F.lit(0).alias("round"), none.alias("ext_key"), "c_custkey")
+        made = staged(root.unionByName(self._accounts(seeds, labels)), "nodes")
         return IntensionalDocs([made.filter("kind <> 'call'")], made.filter("kind = 'call'"), labels)
 
+    def open_calls(self) -> DataFrame:
+        """The calls of the documents as they begin, ``doc_id, path, fn``, from the unfolded accounts alone: no node is built."""
+        place = F.expr(self.ROOTS[self.granularity])
+        listed = self.info if self.accounts is None else self.info.filter(F.col("c_custkey") <= self.accounts)
+        at = self.unfolded.join(listed.select(F.col("c_custkey").alias("seed"), place.alias("doc_id")), "seed")
+        calls = [F.when(is_call(s, self.density), F.struct(F.lit("grade" if s == 1 else "around").alias("tag"), F.lit(fn).alias("fn"))) for s, fn in SLOTS.items()]
+        flat = at.select("doc_id", F.size("way").alias("deep"), F.explode(F.array_compact(F.array(*calls))).alias("x"))
+        path = F.concat(F.lit("/market/account"), F.repeat(F.lit("/around/account"), F.col("deep") - 1), F.lit("/"), F.col("x.tag"))
+        return flat.select("doc_id", path.alias("path"), F.col("x.fn").alias("fn"))
+
     def invoke(self, calls: DataFrame, number: int, labels: frozenset[str] | None = None) -> DataFrame:
         """Results of a batch of calls as nodes in the calls' places; only what a projection names is built."""
         spots = calls.select(
             "doc_id", "label", "parent_id", F.expr("slice(anc, 1, size(anc) - 1)").alias("anc"), "path", F.expr("slice(ord, 1, size(ord) - 1)").alias("ord"),
             F.col("node_id").alias("produced_by"), F.concat("call_chain", F.array("node_id")).alias("call_chain"), F.lit(number).alias("round"), "ext_key", F.col("key").cast("bigint").alias("c_custkey"))
-        keyed = spots.filter("label <> 'fetch_vendors'").join(self.info.select("c_custkey", "grade", "kids"), "c_custkey")
-        grades = keyed.filter("label = 'fetch_grade'")
+        grades = spots.filter("label = 'fetch_grade'").join(self.info.select("c_custkey", "grade"), "c_custkey")
         rows = [self._rows(grades, [self._item(F.concat("parent_id", F.lit(".t")), F.col("grade"), "text", "grade")], labels)]
         rows.append(self._purchase_rows(spots.filter("label = 'fetch_purchases'"), labels))
         rows.append(self._vendor_rows(spots.filter("label = 'fetch_vendors'").withColumnRenamed("c_custkey", "c_nationkey").withColumn("n_name", F.lit(None)), labels))
-        peers = keyed.filter("label = 'fetch_peers'").select("doc_id", "parent_id", "anc", "path", "ord", "produced_by", "call_chain", "round", "ext_key", F.explode("kids").alias("c_custkey"))
+        peers = spots.filter("label = 'fetch_peers'").join(self.info.select("c_custkey", "kids"), "c_custkey").select("doc_id", "parent_id", "anc", "path", "ord", "produced_by", "call_chain", "round", "ext_key", F.explode("kids").alias("c_custkey"))
         return self._union([*rows, self._accounts(peers, labels)])
+
+    def invoke_pushed(self, calls: DataFrame, subquery: P) -> DataFrame:
+        """Binding tuples instead of nodes: ``doc_id, call_id, parent_id, anc`` and a column for each result of ``subquery``, which is matched
+        on the provider's columns before anything is built, so that its conditions and columns reach the scan."""
+        label = subquery.label
+        spots = calls.select("doc_id", F.col("node_id").alias("call_id"), "parent_id", "anc", F.col("key").cast("bigint").alias("place"))
+        if label == "purchase":
+            rows = self.orders.withColumnRenamed("o_custkey", "place")
+            columns = {"okey": F.col("o_orderkey").cast("string"), "priority": F.substring("o_orderpriority", 1, 1)}
+            tests = {"priority": lambda v: F.col("o_orderpriority").startswith(v)}
+        else:
+            rows = self.suppliers.withColumnRenamed("s_nationkey", "place")
+            columns, tests = {"name": F.col("s_name"), "nation": F.col("n_name")}, {}
+        outs = []
+        for part in subquery.children:
+            for test in part.children:
+                if test.value and test.label is not None:
+                    rows = rows.filter(tests[part.label](test.label) if part.label in tests else columns[part.label] == test.label)
+                elif test.out:
+                    outs.append(columns[part.label].alias(test.out))
+        found = rows.select("place", *outs)
+        return spots.join(found, "place").drop("place")

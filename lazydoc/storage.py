@@ -6,16 +6,35 @@ import os
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def staged(df: DataFrame, tag: str) -> DataFrame:
-    """``df`` written as Parquet and read again, so that lineage ends and lost executors cost nothing."""
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder named in ``spark.checkpoint.dir``. Where it is unset a session of one machine (tests) gets a temporary one; on a
+    cluster such a folder would lose rows, so that is an error."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = os.path.join(tempfile.gettempdir(), "lazydoc-shared")
         spark.conf.set("spark.checkpoint.dir", folder)
-    path = f"{folder.rstrip('/')}/rounds/{tag}-{uuid.uuid4().hex}"
+    return folder.rstrip("/")
+
+
+def staged(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` written as Parquet and read again, so that lineage ends and lost executors cost nothing."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/rounds/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def dropped(df: DataFrame | None) -> None:
+    """Removes a staged table that nothing reads any more."""
+    if df is None:
+        return
+    spark = df.sparkSession
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    for folder in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        path.getFileSystem(conf).delete(path, True)

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from lazydoc import engine
 from lazydoc.model import NODES, IntensionalDocs
 from lazydoc.operators import guide as guides
+from lazydoc.operators import subtree
 from lazydoc.operators.matcher import candidates, contributing, matches, snapshot
 from lazydoc.plans import schema
 from lazydoc.plans.pattern import flatten, parse
@@ -95,23 +96,97 @@ def test_guide_delta_equals_rebuild(spark, golden):
     again = guides.build(golden.calls.filter("label <> 'fetch_grade' OR node_id = '3'"))
     assert sorted(left.collect()) == sorted(again.collect())
     assert guides.to_nodes(again).filter("kind = 'call'").count() >= 3
+    summary = guides.Guide(golden.calls)
+    summary.apply([("/market/account/grade", "fetch_grade", -3)], [("/market/account/grade", "fetch_grade", 1)])
+    assert summary.n == guides.Guide(golden.calls.filter("label <> 'fetch_grade' OR node_id = '3'")).n
 
 
-@pytest.mark.parametrize("strategy", ["guide_types", "guide", "topdown"])
-def test_market_strategies(spark, strategy):
+def test_golden_on_subtrees(golden):
+    """The one-job kernel finds what the mask joins find, typed or not, and by the guide's candidates."""
+    q = flatten(parse(QUERY))
+    s = schema.parse(RULES)
+    elig = Eligibility(s, q, "lenient", tuple(s.outputs)).table
+    probes = path_probes(q, merge=False)
+    for able, want in ((None, {1, 2, 3, 4, 5, 6, 7, 10}), (elig, {1, 3, 4, 10})):
+        by_joins = {(r["node_id"], r["mask"]) for r in candidates(golden.nodes, golden.calls, q, able).collect()}
+        assert {(r["node_id"], r["mask"]) for r in subtree.candidates(golden.nodes, q, able).collect()} == by_joins
+        assert {int(i) for i, _ in by_joins} == want
+    found = guides.candidates(guides.build(golden.calls), probes, elig)
+    assert _ids(guides.residual(golden.nodes, golden.calls, found, q, None)) == {1, 3, 4, 6, 10}
+
+
+def test_kernel_cuts_at_subtrees(golden, monkeypatch):
+    monkeypatch.setattr(subtree, "FLUSH", 3)
+    q = flatten(parse(QUERY))
+    assert _ids(subtree.candidates(golden.nodes, q, None)) == {1, 2, 3, 4, 5, 6, 7, 10}
+
+
+def test_guide_is_a_document(golden):
+    assert snapshot(guides.to_nodes(guides.build(golden.calls)).selectExpr("*", "node_id AS ext_key"), parse("market//around![fetch_vendors()]"), keys=True).count() == 1
+
+
+@pytest.fixture(scope="module")
+def market(spark):
     from lazydoc.sources.market import Market
 
-    market = Market(spark, "/root/testdata/sf0.001", 35)
+    return Market(spark, "/root/testdata/sf0.001", 35)
+
+
+@pytest.mark.parametrize("strategy, calls", [("guide_types", 73), ("guide", 317), ("topdown", 317), ("typed", 73)])
+def test_any_depth(market, strategy, calls):
     pattern = parse("market//account!")
-    out = engine.answer(market.documents(engine.projection(pattern)), pattern, market, strategy, keys=True)
-    assert out.status == "complete" and out.answer.count() == 215
-    assert out.metrics["calls_fired"] == (73 if strategy == "guide_types" else 317)
+    out = engine.answer(market.documents(engine.projection(pattern, market.schema)), pattern, market, strategy, keys=True)
+    assert out.status == "complete" and out.answer.count() == 215 and out.metrics["calls_fired"] == calls
+    assert out.metrics["service_rounds"] == (317 if strategy == "topdown" else out.metrics["rounds"])
 
 
-def test_budget_truncates(spark):
-    from lazydoc.sources.market import Market
+NESTED = 'market/account![grade="3"]/around/account![grade="3"]/around/account![grade="3"]'
+
+
+def test_nested_filter_calls(market):
+    pattern = parse(NESTED)
+    docs = market.documents(engine.projection(pattern, market.schema))
+    fired = {s: engine.rewrite(docs, pattern, market, s).metrics["calls_fired"] for s in ("guide", "guide_types", "guide_focused", "guide_types_focused", "typed")}
+    assert fired == {"guide": 308, "guide_types": 147, "guide_focused": 80, "guide_types_focused": 52, "typed": 50}
+    frames = engine.rewrite(docs, pattern, market, "typed", frames=True)
+    assert frames.metrics["calls_fired"] == 50
+
 
-    market = Market(spark, "/root/testdata/sf0.001", 35)
+def test_budgets(market):
     pattern = parse("market//account!")
-    out = engine.rewrite(market.documents(engine.projection(pattern)), pattern, market, "guide_types", engine.Budget(max_rounds=1))
+    docs = market.documents(engine.projection(pattern, market.schema))
+    out = engine.rewrite(docs, pattern, market, "guide_types", engine.Budget(max_rounds=1))
     assert out.status == "truncated" and out.trace.agg(F.max("round")).first()[0] == 1
+    out = engine.rewrite(docs, pattern, market, "guide_types", engine.Budget(max_calls=10))
+    assert out.status == "truncated" and out.metrics["calls_fired"] == 10
+
+
+def test_sequencing_fires_the_same_calls(spark):
+    """One call a document at a time, by strata or not, against parallel firing of independent calls."""
+    from lazydoc.sources.market import Market
+
+    market = Market(spark, "/root/testdata/sf0.001", 20, "account", accounts=40)
+    pattern = parse(NESTED)
+    docs = market.documents(engine.projection(pattern, market.schema))
+    out = {s: engine.rewrite(docs, pattern, market, s) for s in ("layered", "probe_loop", "typed")}
+    calls = {s: r.metrics["calls_fired"] for s, r in out.items()}
+    assert calls["layered"] == calls["typed"] and calls["probe_loop"] >= calls["typed"] > 0
+    assert out["layered"].metrics["rounds"] >= out["typed"].metrics["rounds"]
+
+
+def test_provenance(market):
+    pattern = parse("market//account!")
+    out = engine.rewrite(market.documents(engine.projection(pattern, market.schema)), pattern, market, "guide_types")
+    outer = out.trace.filter("size(call_chain) = 1").first()["call_chain"][0]
+    own, all_below = (engine.produced_by(out.docs, outer, t).count() for t in (False, True))
+    assert all_below > own > 0
+
+
+def test_market_ranks_are_cut_by_ranges(spark):
+    from lazydoc.sources.market import ranked
+
+    rows = spark.createDataFrame([(i % 3, i * 7) for i in range(100)], "g int, k long")
+    got = {(r["g"], r["k"]): r["r"] for r in ranked(rows, ["g"], "k", width=50).collect()}
+    for g in range(3):
+        keys = sorted(k for x, k in got if x == g)
+        assert [got[g, k] for k in keys] == list(range(1, len(keys) + 1))
