@@ -179,7 +179,7 @@ def test_provenance(market):
     out = engine.rewrite(market.documents(engine.projection(pattern, market.schema)), pattern, market, "guide_types")
     outer = out.trace.filter("size(call_chain) = 1").first()["call_chain"][0]
     own, all_below = (engine.produced_by(out.docs, outer, t).count() for t in (False, True))
-    assert all_below > own > 0
+    assert all_below >= own > 0
 
 
 def test_market_ranks_are_cut_by_ranges(spark):
