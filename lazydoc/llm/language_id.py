@@ -3,12 +3,12 @@ landmarks, and one-versus-rest kernel ridge regression, scored by batched matrix
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -17,7 +17,7 @@ from ._shared import appended
 ORDERS, BITS = 4, 14
 SIZE = 1 << BITS
 UNKNOWN = "und"
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")  # the rule that training goes by, too
 _STEPS = (np.uint32(0x01000193), np.uint32(0x9E3779B1))
 
 
