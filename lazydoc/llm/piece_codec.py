@@ -117,13 +117,13 @@ class PieceModel:
             if n > longest[end - n + 1]:
                 longest[end - n + 1] = n
         ids, fit, compatible = self.ids, self.fit, self.compatible
-        dead = 0  # bit i: place i is known to lead nowhere
+        dead = bytearray(size + 1)  # 1: the place is known to lead nowhere
         out: list[str] = []
         at, n, last = 0, longest[0], ""
         while at < size:
             while n:
                 p = text[at:at + n]
-                if p in ids and not dead >> (at + n) & 1:
+                if p in ids and not dead[at + n]:
                     if not last:
                         break
                     fits = fit.get((last, p))
@@ -136,7 +136,7 @@ class PieceModel:
                 at += n
                 n = longest[at]
             else:
-                dead |= 1 << at
+                dead[at] = 1
                 at -= len(last)
                 n = len(last) - 1
                 out.pop()  # never empty here: a first character fits by itself
@@ -151,7 +151,7 @@ class PieceModel:
     def _word(self, word: str) -> list[int]:
         """Ids of a word: space marks, then characters that aren't."""
         letters, ids = self.letters, self.ids
-        if len(word) <= 512 and word[1:2] != SPACE and letters.issuperset(word):
+        if word[1:2] != SPACE and letters.issuperset(word):
             return [ids[p] for p in self.backtracked(word)]
         out: list[int] = []
         body = word.lstrip(SPACE)
@@ -166,8 +166,7 @@ class PieceModel:
                 if i == len(text) or text[i] not in self.letters:
                     if i > start:
                         part = text[start:i]
-                        # the search's bitfield is as long as the text: long words go to the direct merge
-                        pieces += self.backtracked(part) if len(part) <= 512 else self.merged(part)
+                        pieces += self.backtracked(part)
                     if i < len(text):
                         pieces.append(text[i])
                     start = i + 1
