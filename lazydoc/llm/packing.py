@@ -72,7 +72,7 @@ class _Stream:
         n, step = len(stream), 64
         cost = np.full(n + 1, -1, np.int8)
         marks = np.flatnonzero(self.ends[stream]) + 1
-        cost[marks[np.concatenate(([True], marks[1:] // 16 != marks[:-1] // 16))] if len(marks) else marks] = SENTENCE_CUT
+        cost[marks] = SENTENCE_CUT
         cost[doc_ends] = DOC_CUT
         edges = np.concatenate(([0], np.flatnonzero(cost >= 0), [n]))
         gaps = np.diff(edges)
