@@ -221,7 +221,7 @@ def _tops(vectors: DataFrame, segment_rows: int) -> dict[int, Forest]:
     return found
 
 
-def nearest(vectors: DataFrame, every: int = 100, k: int = 10, segment_rows: int = 32768, trees: int = 8, leaf: int = 48, slack: float = 0.6, route: float = 2.0) -> DataFrame:
+def nearest(vectors: DataFrame, every: int = 100, k: int = 10, segment_rows: int = 32768, trees: int = 8, leaf: int = 48, slack: float = 0.75, route: float = 2.0) -> DataFrame:
     """``vectors(vec_id, embedding)`` -> ``query_id, rank, vec_id, score, ranked``: the ``k`` nearest rows found for each row
     whose vec_id is divisible by ``every``, by Euclidean distance in double precision, ties to the smaller vec_id.
     ``ranked``: how many distinct vectors were compared with the query.

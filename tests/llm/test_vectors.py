@@ -101,7 +101,7 @@ def test_forest_ranks_few_rows_where_there_is_structure(spark):
     rng = np.random.default_rng(2)
     x = np.repeat(rng.standard_normal((800, 64)), 25, axis=0) + 0.25 * rng.standard_normal((20000, 64))
     recall, share = _recall(_frame(spark, x), every=500)
-    assert recall >= 0.95 and share <= 0.1
+    assert recall >= 0.95 and share <= 0.15
     recall, share = _recall(_frame(spark, x), every=500, segment_rows=4096)  # small segments each open a leaf a tree at least
     assert recall >= 0.95 and share <= 0.5
 
