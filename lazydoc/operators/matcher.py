@@ -253,16 +253,22 @@ def exact_candidates(data: DataFrame, calls: DataFrame, found: DataFrame, q: Fla
     used = [p.var for p in q.nodes if p.var]
     if len(used) == len(set(used)):
         return found
+    found = staged(found, "loose")
+    asked = 0
+    for r in found.select("mask").distinct().collect():
+        asked |= r["mask"]
     touched = found.select("doc_id").distinct()
     nodes = data.join(touched, "doc_id", "left_semi").unionByName(calls.join(touched, "doc_id", "left_semi"))
     hits = []
-    for t in range(1, len(q.nodes)):
+    for t in (i for i in range(1, len(q.nodes)) if asked >> i & 1):
         able = None if elig is None else {i: tuple(fn for fn, m in elig.items() if m >> i & 1 and not finished >> i & 1) or ("\0none",) for i in range(len(q.nodes))}
         if elig is None and finished:
             able = {i: ("\0none",) for i in range(len(q.nodes)) if finished >> i & 1}
         probe = focused_pattern(q, t, able)
         got = relation(nodes, probe, "node_id").filter("up IS NULL").select("doc_id", F.col("call").alias("node_id"))
         hits.append(got.distinct().withColumn("exact", F.lit(1 << t).cast("bigint")))
+    if not hits:
+        return found
     real = reduce(DataFrame.unionByName, hits).groupBy(*KEY).agg(F.bit_or("exact").alias("exact"))
     return found.join(real, KEY).withColumn("mask", F.col("mask").bitwiseAND(F.col("exact"))).drop("exact").filter("mask <> 0")
 

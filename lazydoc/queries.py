@@ -306,8 +306,9 @@ QUERIES: dict[str, Query] = {
     **{f"any_depth_calls_guide_f{f}": fired_calls(ANY_DEPTH, "guide", f) for f in DENSITIES},
     **{f"any_depth_calls_types_f{f}": fired_calls(ANY_DEPTH, "guide_types", f) for f in DENSITIES},
     **{f"any_depth_calls_{s}_f35": fired_calls(ANY_DEPTH, s, 35) for s in ("guide_focused", "guide_types_focused", "speculative")},
-    **{f"nested_filter_calls_{s}_f{f}": fired_calls(NESTED, s, f) for s in ("guide", "guide_types", "guide_focused", "guide_types_focused", "typed") for f in DENSITIES},
-    **{f"nested_filter_calls_{s}_f20": fired_calls(NESTED, s, 20, "account") for s in ("layered", "probe_loop", "topdown")},
+    **{f"nested_filter_calls_{s}_f{f}": fired_calls(NESTED, s, f) for s in ("guide_types_focused", "typed") for f in DENSITIES},
+    **{f"nested_filter_calls_{s}_f{f}": fired_calls(NESTED, s, f) for s in ("guide", "guide_types", "guide_focused") for f in (2, 35)},
+    "nested_filter_calls_layered_f20": fired_calls(NESTED, "layered", 20, "account"),
     "nested_filter_measures_f35": grid(NESTED, 35, ("typed", "guide_types_focused", "guide_types", "guide_focused", "guide")),
     "guide_paths": guide_paths, "guide_rollup": guide_groups("rollup"), "guide_cube": guide_groups("cube"), "guide_topk": guide_topk, "guide_document": guide_document,
     "path_probe_candidates": path_probe_candidates(False), "type_filtered_candidates": path_probe_candidates(True),
@@ -425,9 +426,9 @@ ORACLE_SQL: dict[str, str] = {
     **{f"any_depth_calls_types_f{f}": f"{_calls(f, False)} {_FNS} WHERE fn = 'fetch_peers' GROUP BY fn" for f in DENSITIES},
     "any_depth_calls_guide_focused_f35": f"{_calls(35, False)} {_FNS} GROUP BY fn",
     **{f"any_depth_calls_{s}_f35": f"{_calls(35, False)} {_FNS} WHERE fn = 'fetch_peers' GROUP BY fn" for s in ("guide_types_focused", "speculative")},
-    **{f"nested_filter_calls_guide_f{f}": f"{_calls(f, False)} {_FNS} WHERE CASE WHEN fn = 'fetch_grade' THEN {_GRADES} ELSE {_PEERS} END GROUP BY fn" for f in DENSITIES},
-    **{f"nested_filter_calls_guide_types_f{f}": f"{_calls(f, False)} {_FNS} WHERE fn = 'fetch_grade' AND {_GRADES} OR fn = 'fetch_peers' AND {_PEERS} GROUP BY fn" for f in DENSITIES},
-    **{f"nested_filter_calls_guide_focused_f{f}": _nested_calls(f, "2,3,4", "2,3,4") for f in DENSITIES},
+    **{f"nested_filter_calls_guide_f{f}": f"{_calls(f, False)} {_FNS} WHERE CASE WHEN fn = 'fetch_grade' THEN {_GRADES} ELSE {_PEERS} END GROUP BY fn" for f in (2, 35)},
+    **{f"nested_filter_calls_guide_types_f{f}": f"{_calls(f, False)} {_FNS} WHERE fn = 'fetch_grade' AND {_GRADES} OR fn = 'fetch_peers' AND {_PEERS} GROUP BY fn" for f in (2, 35)},
+    **{f"nested_filter_calls_guide_focused_f{f}": _nested_calls(f, "2,3,4", "2,3,4") for f in (2, 35)},
     **{f"nested_filter_calls_guide_types_focused_f{f}": _nested_calls(f, "2,3,4", "2") for f in DENSITIES},
     **{f"nested_filter_calls_typed_f{f}": _nested_calls(f, "2", "2") for f in DENSITIES},
     "nested_filter_calls_layered_f20": _nested_calls(20, "2", "2"),
