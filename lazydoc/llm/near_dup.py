@@ -27,6 +27,7 @@ SET = ["n_shingles", "set_a", "set_b"]  # what names a set of shingles
 DIGEST = [f"d{i}" for i in range(PLACES // 8)]  # the low bytes of the places, eight to a long
 STAR_ROUNDS = 4
 SMALL_BUCKET, BUCKET_BLOCK = 256, 2048  # rows of a bucket whose pairs one join tests, and of a part of a larger one
+SENT_IDS = 1 << 21  # ids of loose groups that are broadcast at most, 16 MB
 BLOCK_DOCS, BLOCK_SHINGLES = 4096, 1 << 20  # a block of full sets
 DENSE = 16  # a shingle of so many sets of a unit is counted by matrix products
 _U = np.uint64
@@ -248,7 +249,10 @@ def _links(loose: DataFrame, reps: DataFrame, docs: DataFrame, words: int, perce
     units = max(1, -(-total[0] // BLOCK_DOCS), -(-total[1] // BLOCK_SHINGLES))
     groups = groups.select("component", F.greatest(F.ceil(F.col("docs") / BLOCK_DOCS), F.ceil(F.col("shingles") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     ids = staged(sized.join(groups, "component").select("id", "doc_id", *SET, "component", "blocks"), "grouped")
-    held = staged(docs.join(ids.select("doc_id"), "doc_id", "left_semi").select("text").mapInArrow(_sets(words), "n_shingles long, set_a long, set_b long, items array<long>"), "shingle-sets")
+    wanted = ids.select("doc_id")
+    # a checked number of ids goes to the texts; beyond it the texts are shuffled once
+    wanted = F.broadcast(wanted) if total[0] <= SENT_IDS else wanted
+    held = staged(docs.join(wanted, "doc_id", "left_semi").select("text").mapInArrow(_sets(words), "n_shingles long, set_a long, set_b long, items array<long>"), "shingle-sets")
     small = F.col("blocks") == 1
     own = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
     dealt = (
