@@ -130,6 +130,9 @@ def conversation_digests(turns: DataFrame, vocabulary: str, learn_from: str = "a
 
     A conversation's turns stream through running digests in order, a few thousand at a time, so memory
     doesn't grow with its length.
+
+    A conversation is one key and is read by one task, as its digests run over its turns in order; it is streamed, so its length
+    costs time and no memory.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
