@@ -93,3 +93,22 @@ def test_parts_of_a_bucket_find_the_pairs_of_the_whole(spark):
 
 def test_empty_table(spark):
     assert near_dup.near_duplicates(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_keys_are_spread_once_however_many_rounds(spark, monkeypatch):
+    """Crowded buckets of sets that aren't near stay open to the last round; later rounds start from the rows that were open before."""
+    rng = np.random.default_rng(7)
+    base = _words(rng, 60)
+    rows = [(i, f"{base} {_words(rng, 40)}") for i in range(400)]
+    rows += [(1000 + i, rows[i][1] + " more") for i in range(5)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    spread, explode = [], near_dup.F.explode
+
+    def counted(column):
+        spread.append(column)
+        return explode(column)
+
+    monkeypatch.setattr(near_dup.F, "explode", counted)
+    got = _got(frame, words=2)
+    assert got == _brute(rows, 2)
+    assert sum(isinstance(c, str) and c == "keys" for c in spread) == 2
