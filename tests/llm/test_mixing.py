@@ -153,3 +153,14 @@ def test_hashes_that_meet_do_no_harm():
     words_n = asked.words_n[asked.word_at]
     cost = lm._costs(block, asked, words_n, asked.keys_n, int(words_n.sum()), 1)
     assert np.isfinite(cost).all() and (cost > 0).all()
+
+
+def test_places_are_those_of_a_plain_sort():
+    random = np.random.default_rng(5)
+    for high in (1 << 20, 1 << 32):  # few halves, and so many that the table is too large
+        met = random.integers(0, high, 20_000).astype(np.uint64)
+        for found, asked in zip(lm._distinct(met), np.unique(met, return_inverse=True), strict=True):
+            assert (found == asked).all()
+    for high in (50, 1 << 62):
+        key = random.integers(0, high, 5_000)
+        assert (lm._ranked(key) == np.argsort(key, kind="stable")).all()
