@@ -164,3 +164,17 @@ def test_places_are_those_of_a_plain_sort():
     for high in (50, 1 << 62):
         key = random.integers(0, high, 5_000)
         assert (lm._ranked(key) == np.argsort(key, kind="stable")).all()
+
+
+def test_bytes_met_take_half_the_room():
+    """Four bytes a byte, the same as a plain reading of every word after a space."""
+    words = [b" ", b"a ", b"bc ", "\u00e9t\u00e9 ".encode(), b"x ", b"long-word ", b"z "]
+    for some in (words, words[1:], words[:1]):
+        block = lm.Block([0], np.array([False]), np.array([0, len(some)]), np.arange(len(some)), some)
+        met = block.bytes_met()
+        want = []
+        for w in some:
+            padded = b"\0\0 " + w
+            want += [int.from_bytes(padded[j:j + 4], "big") for j in range(len(w))]
+        assert met.tolist() == want
+        assert met.dtype == np.uint32
