@@ -3,7 +3,8 @@
 A sequence of pieces is the model's encoding if and only if every two neighbours are what re-merging their joined
 text gives. So the encoder walks a word with the longest match at each place, keeps a piece only if it is
 compatible with the one before it, and otherwise tries the next shorter match or steps back; a bitfield of places
-known to lead nowhere keeps the walk short. No piece holds a space mark after another character, so words
+known to lead nowhere keeps the walk short. The longest matches come in one scan, and most words need no step back.
+Two pieces are compatible if no merge across their border comes before those that make them. No piece holds a space mark after another character, so words
 (cut before a space mark that follows something else) are encoded one by one and remembered.
 """
 
@@ -11,9 +12,11 @@ from __future__ import annotations
 
 import hashlib
 import heapq
+import math
 from array import array
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import lru_cache
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -26,6 +29,30 @@ SPACE = "▁"
 _KEPT = 500_000
 
 
+class _Fits(dict):
+    """Whether two pieces are compatible, kept for the pairs that were asked for."""
+
+    def __init__(self, test: Callable[[str, str], bool]):
+        self.test = test
+
+    def __missing__(self, pair: tuple[str, str]) -> bool:
+        if len(self) > _KEPT:
+            self.clear()
+        self[pair] = found = self.test(*pair)
+        return found
+
+
+class _Heads(dict):
+    """The longest piece that a text begins with (none: empty), kept for the beginnings of pieces that were asked for."""
+
+    def __init__(self, pieces: dict[str, int]):
+        self.pieces = pieces
+
+    def __missing__(self, text: str) -> str:
+        self[text] = found = text if text in self.pieces or not text else self[text[:-1]]
+        return found
+
+
 class PieceModel:
     """The pieces of a model file; ``encode`` and ``decode`` agree with the library's, without begin and end ids."""
 
@@ -50,6 +77,9 @@ class PieceModel:
         raw = {int(p.piece[3:5], 16): i for i, p in enumerate(model.pieces) if p.type == kind.BYTE}
         self.byte_ids = [raw[b] for b in range(256)]
         self.letters = {p for p in self.ids if len(p) == 1}
+        self.widest = max(map(len, self.ids))
+        self.heads = _Heads(self.ids)
+        self.shorter = {p: self.heads[p[:-1]] for p in self.ids}
         runs = [len(p) for p in self.ids if not p.strip(SPACE)]
         self.run = max(runs)
         self.plain_runs = sorted(runs) == list(range(1, self.run + 1)) and len({self.rank[SPACE * n] for n in runs if n > 1}) <= 1
@@ -58,9 +88,10 @@ class PieceModel:
         self.mixed_runs = any(p.startswith(SPACE * 2) and p.strip(SPACE) for p in self.ids)
         self.matcher = ahocorasick.Automaton()
         for p in self.ids:
-            self.matcher.add_word(p, len(p))
+            self.matcher.add_word(p, p)
         self.matcher.make_automaton()
-        self.fit: dict[tuple[str, str], bool] = {}
+        self.histories: dict[str, tuple[list[float], list[str], list[str]] | None] = {}
+        self.fit = _Fits(self.compatible)
         self.known: dict[str, bytes] = {}
         control = {i for i, p in enumerate(model.pieces) if p.type == kind.CONTROL}
         self.shown = [b"" if i in control else p.replace(SPACE, " ").encode() for i, p in enumerate(self.pieces)]
@@ -101,47 +132,73 @@ class PieceModel:
             offer(i)
         return [p for p in part if p]
 
+    def grown(self, piece: str) -> tuple[list[float], list[str], list[str]] | None:
+        """How merging makes ``piece`` of its characters: the ranks of its merges in their order, then infinity, and what stands first and
+        what last before each of them. None if merging doesn't make it."""
+        if piece in self.histories:
+            return self.histories[piece]
+        part, rank = list(piece), self.rank
+        ranks, first, last = [], [part[0]], [part[-1]]
+        while len(part) > 1:
+            found = [(rank[p], i) for i, p in enumerate(map(str.__add__, part, part[1:])) if p in rank]
+            if not found:
+                break
+            best, i = min(found)
+            part[i:i + 2] = [part[i] + part[i + 1]]
+            ranks.append(best)
+            first.append(part[0])
+            last.append(part[-1])
+        out = self.histories[piece] = ([*ranks, math.inf], first, last) if len(part) == 1 else None
+        return out
+
     def compatible(self, left: str, right: str) -> bool:
-        found = self.fit.get((left, right))
-        if found is None:
-            if len(self.fit) > _KEPT:
-                self.fit.clear()
-            found = self.fit[left, right] = self.merged(left + right) == [left, right]
-        return found
+        """Does merging the joined text give these two pieces? The merges of both go on in turn, the lower rank first and the left one
+        among equals, unless at some time a merge across their border comes before the next of either."""
+        one, two = self.grown(left), self.grown(right)
+        if one is None or two is None:
+            return False
+        (own, _, ends), (other, begins, _), rank = one, two, self.rank
+        i = j = 0
+        while True:
+            across = rank.get(ends[i] + begins[j], math.inf)
+            if across < own[i] and across <= other[j]:
+                return False
+            if own[i] <= other[j]:
+                if own[i] == math.inf:
+                    return True
+                i += 1
+            else:
+                j += 1
 
     def backtracked(self, text: str) -> list[str]:
         """The encoding of a text whose characters are all pieces."""
-        size = len(text)
-        longest = [0] * (size + 1)  # longest piece that begins at each place
-        for end, n in self.matcher.iter(text):
-            if n > longest[end - n + 1]:
-                longest[end - n + 1] = n
-        ids, fit, compatible = self.ids, self.fit, self.compatible
-        dead = bytearray(size + 1)  # 1: the place is known to lead nowhere
-        out: list[str] = []
-        at, n, last = 0, longest[0], ""
-        while at < size:
-            while n:
-                p = text[at:at + n]
-                if p in ids and not dead[at + n]:
-                    if not last:
-                        break
-                    fits = fit.get((last, p))
-                    if compatible(last, p) if fits is None else fits:
-                        break
-                n -= 1
-            if n:
+        fit = self.fit
+        out = [p for _, p in self.matcher.iter_long(text)]
+        if all(map(fit.__getitem__, pairwise(out))):  # no step back is needed
+            return out
+        keep = next(k for k, pair in enumerate(pairwise(out), 1) if not fit[pair])
+        size, widest, reach, heads, shorter = len(text), self.widest, self.matcher.longest_prefix, self.heads, self.shorter
+        dead: set[int] = set()  # places known to lead nowhere
+        p = shorter[out[keep]]
+        del out[keep:]
+        at, last = sum(map(len, out)), out[-1]
+        while True:
+            while p and (last and not fit[last, p] or dead and at + len(p) in dead):
+                p = shorter[p]
+            if p:
                 out.append(p)
                 last = p
-                at += n
-                n = longest[at]
+                at += len(p)
+                if at == size:
+                    return out
+                near = text[at:at + widest]
+                p = heads[near[:reach(near)]]
             else:
-                dead[at] = 1
+                dead.add(at)
                 at -= len(last)
-                n = len(last) - 1
+                p = shorter[last]
                 out.pop()  # never empty here: a first character fits by itself
                 last = out[-1] if out else ""
-        return out
 
     def _marks(self, n: int) -> list[str]:
         if not self.plain_runs:

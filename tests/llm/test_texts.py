@@ -20,6 +20,19 @@ def test_long_words_are_encoded_by_the_same_search():
         assert codec.encode(t) == library.encode(t)
 
 
+def test_borders_of_pieces_are_tested_without_merging_again(monkeypatch):
+    codec = piece_codec.PieceModel(public_path("piece_bpe_32k.model"))
+    rng = np.random.default_rng(3)
+    pieces = sorted(codec.ids)
+    pairs = [(pieces[i], pieces[j]) for i, j in rng.integers(0, len(pieces), (4000, 2))]
+    expected = [codec.merged(a + b) == [a, b] for a, b in pairs]
+    words = ["".join(rng.choice(["er", "on", "th", "e", "a", "ver", "x"], 5)) for _ in range(300)]
+    whole = [codec.merged("▁" + w) for w in words]
+    monkeypatch.setattr(piece_codec.PieceModel, "merged", None)
+    assert [codec.compatible(a, b) for a, b in pairs] == expected
+    assert [codec.backtracked("▁" + w) for w in words] == whole
+
+
 @pytest.mark.parametrize("text, letter", [("²", False), ("½ ①", False), ("Ⅷ", False), ("123 _", False), ("é", True), ("字", True), ("ª", True)])
 def test_what_is_a_letter(text, letter):
     assert bool(language_id._LETTER.search(text)) == letter
