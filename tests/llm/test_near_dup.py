@@ -112,3 +112,23 @@ def test_keys_are_spread_once_however_many_rounds(spark, monkeypatch):
     got = _got(frame, words=2)
     assert got == _brute(rows, 2)
     assert sum(isinstance(c, str) and c == "keys" for c in spread) == 2
+
+
+def test_a_unit_holds_one_matrix_of_pairs():
+    import tracemalloc
+
+    import pyarrow as pa
+
+    rng = np.random.default_rng(5)
+    n = 2048
+    items = [np.unique(np.append(rng.integers(0, 4096, 40), k // 2)).astype(np.int64) for k in range(n)]
+    items[7] = items[3]
+    rows = pa.table({"id": np.arange(n), "side": np.zeros(n, np.int64), "items": pa.array([x.tolist() for x in items], pa.list_(pa.int64()))})
+    tracemalloc.start()
+    found = near_dup._linked_in_unit(80)(rows).to_pylist()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    sets = [set(x.tolist()) for x in items]
+    assert {"a": 3, "b": 7} in found
+    assert all(100 * len(sets[r["a"]] & sets[r["b"]]) >= 80 * len(sets[r["a"]] | sets[r["b"]]) for r in found)
+    assert peak < 3 * n * n * 4, peak
